@@ -1,0 +1,45 @@
+"""Connected components of a link table, by alternating large-star and small-star contraction.
+
+Both steps are a minimum per node and an equi-join, so links never leave the executors and no list of a
+node's neighbours is built; a node with very many links is a skewed join key, which the adaptive planner splits.
+Rounds are written to the shared folder and grow with the logarithm of the longest path.
+"""
+
+from __future__ import annotations
+
+from pyspark.sql import DataFrame
+from pyspark.sql import functions as F
+
+from pairjoin.llm.scratch import materialise
+
+
+def components(links: DataFrame, max_rounds: int = 60) -> DataFrame:
+    """``id, root`` for every node of ``links(a, b)`` but the roots; root is the smallest node reachable.
+
+    Self-links and links with a null end are ignored; no links give an empty table.
+    """
+    now = links.filter("a <> b").select(F.greatest("a", "b").alias("u"), F.least("a", "b").alias("v")).distinct()
+    now = materialise(now, "links")
+    mark = _mark(now)
+    for _ in range(max_rounds):
+        now = materialise(_small_star(_large_star(now)), "links")
+        before, mark = mark, _mark(now)
+        if mark == before:
+            return now.select(F.col("u").alias("id"), F.col("v").alias("root"))
+    raise RuntimeError(f"components did not settle in {max_rounds} rounds")
+
+
+def _mark(links: DataFrame) -> tuple:
+    return tuple(links.agg(F.count(F.lit(1)), F.bit_xor(F.xxhash64("u", "v"))).first())
+
+
+def _large_star(links: DataFrame) -> DataFrame:
+    both = links.unionByName(links.select(F.col("v").alias("u"), F.col("u").alias("v")))
+    least = both.groupBy("u").agg(F.min(F.least("u", "v")).alias("m"))
+    return both.join(least, "u").filter("v > u").select(F.col("v").alias("u"), F.col("m").alias("v")).filter("u <> v").distinct()
+
+
+def _small_star(links: DataFrame) -> DataFrame:
+    least = links.groupBy("u").agg(F.min("v").alias("m"))
+    moved = links.join(least, "u").filter("v <> m").select(F.col("v").alias("u"), F.col("m").alias("v"))
+    return moved.unionByName(least.select("u", F.col("m").alias("v"))).distinct()
