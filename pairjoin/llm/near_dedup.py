@@ -6,9 +6,10 @@ therefore one contiguous window of the table.  Signatures are cut into 32 bands
 0.75 a pair shares a band with probability 1 - 5e-6.
 
 Texts with the same words form one class, and only a class's smallest identifier is banded.  Every member of a band
-is compared with the band's smallest one; pairs of a band that are then still in different components are
-compared as well, so no link is given up for a star.  Pairs whose one-bit signatures differ in
-over 44 of 128 places (seven standard deviations at the threshold) are not verified; all others are, on their full shingle sets.
+is compared with the band's smallest one, then with the one that has the fewest shingles of its own; pairs of a band that are then still in
+different components are compared as well, so no link is given up for a star.  Not verified are only pairs that cannot
+reach the threshold, as too few of their shingles occur in any other document of an open band, and pairs whose one-bit signatures differ in
+over 44 of 128 places (seven standard deviations at the threshold); all others are, on their full shingle sets.
 
 Defined cases: null or blank texts have an empty set, are linked with nothing and are their own component; a
 text of fewer than five words has its whole sequence as its only shingle; a row with a null identifier gets a null component
@@ -121,6 +122,13 @@ def _confirmed(pairs: DataFrame, sets: DataFrame, percent: int) -> DataFrame:
     return both.filter(F.col("shared") * 100 >= F.col("all") * percent).select("a", "b").distinct()
 
 
+def _open_bands(bands: DataFrame, roots: DataFrame) -> DataFrame:
+    """Rows of the bands whose members are of several components, with their root."""
+    rooted = bands.join(roots, "id", "left").withColumn("root", F.coalesce("root", "id"))
+    mixed = rooted.groupBy("band").agg(F.min("root").alias("r0"), F.max("root").alias("r1")).filter("r0 < r1").select("band")
+    return rooted.join(mixed, "band", "left_semi")
+
+
 def near_groups(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", percent: int = 75) -> DataFrame:
     """One row per input row: ``doc_id, n_shingles, class_id, component_id, kept``."""
     source = docs.select(F.col(id_col).cast("long").alias("id"), F.col(text_col).alias("text"))
@@ -145,16 +153,34 @@ def near_groups(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text",
     links = materialise(_confirmed(star, sets, percent), "star-links")
     roots = components(links)
 
-    # Bands that still hold several components: compare across them.
-    rooted = bands.drop("least").join(roots, "id", "left").withColumn("root", F.coalesce("root", "id"))
-    mixed = rooted.groupBy("band").agg(F.min("root").alias("r0"), F.max("root").alias("r1")).filter("r0 < r1").select("band")
-    open_rows = materialise(rooted.join(mixed, "band", "left_semi"), "open-bands")
-    cols = ["id", "root", "low", "high", "bits_a", "bits_b"]
-    x, y = (open_rows.select("band", *[F.col(c).alias(f"{s}_{c}") for c in cols]) for s in "xy")
-    across = x.join(y, "band").filter((F.col("x_id") < F.col("y_id")) & (F.col("x_root") != F.col("y_root")) & fits("x_", "y_"))
-    across = across.select(F.col("x_id").alias("a"), F.col("y_id").alias("b")).distinct().join(star, ["a", "b"], "left_anti")
-    more = materialise(_confirmed(materialise(across, "across-pairs"), sets, percent), "across-links")
-    roots = components(links.unionByName(more)) if more.take(1) else roots
+    # Bands that still hold several components. A shingle that only one of their documents has is in no intersection, which
+    # bounds the similarity of all its pairs; the band's document with the fewest of them is the next centre.
+    rooted = _open_bands(bands.drop("least"), roots)
+    items = sets.join(rooted.select("id").distinct(), "id", "left_semi").select("id", F.explode("items").alias("item"))
+    alone = items.groupBy("item").agg(F.min("id").alias("id"), F.max("id").alias("last")).filter("id = last").groupBy("id").agg(F.count(F.lit(1)).alias("own"))
+    rooted = rooted.join(alone, "id", "left").withColumn("common", F.col("high") - F.when(F.col("bits_a").isNull(), F.lit(0)).otherwise(F.coalesce("own", F.lit(0))))
+    rooted = materialise(rooted.filter(F.col("common") * 100 >= F.col("low") * percent).drop("own", "root"), "open-bands")
+    most = F.least("x_common", "y_common")
+    near = fits("x_", "y_") & (most * 100 >= (F.col("x_low") + F.col("y_low") - most) * percent) & (F.col("x_root") != F.col("y_root"))
+    cols = ["id", "root", "low", "high", "bits_a", "bits_b", "common"]
+    seen = star
+    for step in ("centre", "rest"):
+        rows = materialise(_open_bands(rooted, roots), f"{step}-bands")
+        y = rows.select("band", *[F.col(c).alias(f"y_{c}") for c in cols])
+        x = rows.select("band", *[F.col(c).alias(f"x_{c}") for c in cols])
+        if step == "centre":
+            first = F.struct((F.col("x_high") - F.col("x_common")).alias("own"), *[F.col(f"x_{c}") for c in cols])
+            x = x.groupBy("band").agg(F.min(first).alias("c")).select("band", *[F.col(f"c.x_{c}").alias(f"x_{c}") for c in cols])
+            pairs = x.join(y, "band").filter(near)
+        else:
+            pairs = x.join(y, "band").filter((F.col("x_id") < F.col("y_id")) & near)
+        pairs = pairs.select(F.least("x_id", "y_id").alias("a"), F.greatest("x_id", "y_id").alias("b")).distinct().join(seen, ["a", "b"], "left_anti")
+        pairs = materialise(pairs, f"{step}-pairs")
+        seen = seen.unionByName(pairs)
+        more = materialise(_confirmed(pairs, sets, percent), f"{step}-links")
+        if more.take(1):
+            links = links.unionByName(more)
+            roots = components(links)
 
     out = member.join(roots.select(F.col("id").alias("class_id"), "root"), "class_id", "left")
     component = F.coalesce("root", "class_id", "id")
