@@ -7,7 +7,7 @@ source.  Documents are ranked by their random odds u / (1 - u) over their inclus
 seed and identifier, and taken in rank order up to the rest of the target.  What the next document would
 overshoot is filled from the following ranks by documents that still fit, in a fixed number of passes.
 
-The cut of a pass is a rank per source, found from a histogram of 65,536 bins of u per source and an exact
+The cut of a pass is a rank per source, found from a histogram of 1,024 bins of u per source and an exact
 running sum inside one bin only, so a source that holds a third of all rows needs no large group anywhere.
 
 Defined cases: a null or blank text has size 0 and is never taken; a null source is a source of its own,
@@ -24,7 +24,7 @@ from pyspark.sql.window import Window
 from pairjoin.llm.scratch import materialise
 
 WORD = r"[^\x20\x09-\x0D]+"
-BINS = 65536
+BINS = 1024
 WEIGHTS = (5, 2, 1)
 PASSES = 4
 _KEY = "__key"
@@ -65,8 +65,8 @@ def source_targets(sizes: DataFrame, weights: tuple[int, ...] = WEIGHTS, most: f
     )
     level = (F.col("total") - F.col("words_before") * most) / F.col("weight_left")
     capped = level >= F.col("source_size") * most / F.col("weight")
-    # The level at the first uncapped source holds for all after it.
-    shared = F.min(F.when(~capped, level)).over(everything)
+    # The level at the first uncapped source holds for all after it; the levels computed further on are lower.
+    shared = F.max(F.when(~capped, level)).over(everything)
     return ranked.select(
         _KEY,
         "source",
@@ -170,7 +170,7 @@ ranked as (select *, (sum(source_size) over ())::bigint as total,
     (sum(weight) over () - coalesce(sum(weight) over w, 0))::bigint as weight_left, coalesce(sum(source_size) over w, 0)::bigint as words_before
   from weighted window w as (order by source_size * 3.0::double / weight, source asc nulls last rows between unbounded preceding and 1 preceding)),
 levels as (select *, (total - words_before * 3.0::double) / weight_left as level from ranked),
-shared as (select min(level) as level from levels where level < source_size * 3.0::double / weight),
+shared as (select max(level) as level from levels where level < source_size * 3.0::double / weight),
 targets as (select k, source, source_size, case when l.level >= source_size * 3.0::double / weight then source_size * 3.0::double else weight * s.level end as target
   from levels l, shared s),
 base as (select *, case when source_size > 0 then floor(target / source_size) else 0 end::bigint as copies from targets),
