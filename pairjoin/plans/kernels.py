@@ -137,6 +137,7 @@ class _Lists:
         self.free = np.flatnonzero(b.left > 0)
         self.rows: list[list] = [[] for _ in range(len(a))]
         self.size = np.full(len(a), k)
+        self.near, self.calls = None, 0
         self._first()
 
     def _first(self) -> None:
@@ -194,23 +195,40 @@ class _Lists:
             if own:
                 d2, j = own[-1]
                 return d2, int(a.ids[i]), int(b.ids[j]), i, j
-            still = left[self.free] > 0
-            if still.sum() * 2 < len(self.free):
-                self.free = self.free[still]
-                still = np.ones(len(self.free), bool)
-            free = self.free[still]
-            if not len(free):
+            if not self._more(i):
                 return None
-            dx, dy = b.x[free] - a.x[i], b.y[free] - a.y[i]
-            d2 = dx * dx + dy * dy
-            self.work.distances += len(d2)
-            self.size[i] = k = min(self.size[i] * 4, 4096)
-            if k < len(free):
-                edge = np.partition(d2, k)[k]
-                near = d2 <= edge
-                free, d2 = free[near], d2[near]
-            order = np.lexsort((b.ids[free], d2))
-            self.rows[i] = list(zip(d2[order].tolist(), free[order].tolist(), strict=True))[::-1]
+
+    def _more(self, i: int) -> bool:
+        """A longer list for row ``i`` from all opponents still free; the cut is read off a sample of the distances."""
+        a, b = self.a, self.b
+        self.calls += 1
+        if self.near is None or self.calls > 256:
+            free = self.free = self.free[b.left[self.free] > 0]
+            self.near, self.calls = (b.x[free], b.y[free]), 0
+        free = self.free
+        if not len(free):
+            return False
+        dx, dy = self.near[0] - a.x[i], self.near[1] - a.y[i]
+        d2 = dx * dx + dy * dy
+        self.work.distances += len(d2)
+        self.size[i] = k = min(self.size[i] * 4, 256)
+        if k * 4 < len(free):
+            sample = d2[:: max(1, len(free) // 1024)]
+            at = max(1, k * len(sample) // len(free))
+            hit = np.flatnonzero(d2 <= np.partition(sample, at)[at])
+        else:
+            hit = np.arange(len(free))
+        rows = free[hit]
+        alive = b.left[rows] > 0
+        hit, rows = hit[alive], rows[alive]
+        if not len(rows):
+            if self.calls:
+                self.calls = 1 << 30  # drop what is gone, then look again
+                return self._more(i)
+            return False
+        order = np.lexsort((b.ids[rows], d2[hit]))
+        self.rows[i] = list(zip(d2[hit][order].tolist(), rows[order].tolist(), strict=True))[::-1]
+        return True
 
 
 def assign(a: Side, b: Side, k: int = 16, work: Work | None = None) -> list[tuple[int, int, int, int, int]]:
