@@ -26,7 +26,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from pairjoin.llm import words
-from pairjoin.llm.components import components
+from pairjoin.plans.components import components
 from pairjoin.llm.scratch import materialise
 
 K_WORDS = 5
