@@ -10,7 +10,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from pairjoin.llm.scratch import materialise
+from pairjoin.plans.scratch import materialise
 
 
 def components(links: DataFrame, max_rounds: int = 60) -> DataFrame:
