@@ -390,4 +390,5 @@ def partitioned_pairs(a: DataFrame, b: DataFrame, by: str) -> DataFrame:
 
 
 def transpose(pairs: DataFrame) -> DataFrame:
-    return pairs.withColumnsRenamed({"a_id": "b_id", "b_id": "a_id"})
+    turned = {"a_id": "b_id", "b_id": "a_id"}
+    return pairs.select(*[F.col(turned.get(c, c)).alias(c) for c in pairs.columns])

@@ -46,7 +46,7 @@ def parts_natural(spark: SparkSession, sf: str) -> DataFrame:
 PARTS_NATURAL_SQL = "select p_partkey as id, p_size::bigint * 1000 as x, round(p_retailprice * 100)::bigint as y, 1 as cap from part"
 
 
-def lines_natural(spark: SparkSession, sf: str, orders_below: int = 100) -> DataFrame:
+def lines_natural(spark: SparkSession, sf: str, orders_below: int = 40) -> DataFrame:
     """Line items of the first orders by quantity and unit price; ids are numbered in the order of a unique key."""
     df = load(spark, sf, "lineitem", ["l_orderkey", "l_linenumber", "l_partkey", "l_suppkey", "l_extendedprice", "l_quantity"]).filter(F.col("l_orderkey") < orders_below)
     from pyspark.sql.window import Window
@@ -56,7 +56,7 @@ def lines_natural(spark: SparkSession, sf: str, orders_below: int = 100) -> Data
 
 
 LINES_NATURAL_SQL = """select row_number() over (order by l_orderkey, l_linenumber, l_partkey, l_suppkey, l_extendedprice) as id, (l_quantity * 1000)::bigint as x,
-  round(l_extendedprice * 100 / l_quantity)::bigint as y, 1 as cap from lineitem where l_orderkey < 100"""
+  round(l_extendedprice * 100 / l_quantity)::bigint as y, 1 as cap from lineitem where l_orderkey < 40"""
 
 
 def order_halves(spark: SparkSession, sf: str, total: int, dist_a: str = "uni", dist_b: str = "uni", ratio: float = 1.0) -> tuple[DataFrame, DataFrame]:

@@ -76,7 +76,7 @@ def progress(spark: SparkSession, sf: str, total: int = 150_000, method: str = "
     """Share of the output after each round."""
     a, b = order_halves(spark, sf, total)
     run = asg.start(a, b)
-    for _ in asg.iter_exclusive_pairs(a, b, method, SPREAD, run):
+    for _ in asg.iter_exclusive_pairs(a, b, method, SPREAD.but(tail_rows=total // 50), run):
         pass
     done, rows = 0, []
     for r in run.rounds:

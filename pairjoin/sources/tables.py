@@ -11,6 +11,9 @@ from pairjoin.functions.gridding import Grid, morton, with_cells
 
 def load(spark: SparkSession, sf_dir: str, name: str, columns: list[str] | None = None) -> DataFrame:
     df = spark.read.parquet(f"{sf_dir}/{name}.parquet")
+    if name == "events" and dict(df.dtypes).get("ts") == "timestamp_ntz":
+        # Wall-clock times are taken as UTC, whatever the session's zone.
+        df = df.withColumn("ts", F.to_utc_timestamp(F.col("ts").cast("timestamp"), F.current_timezone()))
     return df.select(*columns) if columns else df
 
 
