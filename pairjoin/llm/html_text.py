@@ -23,8 +23,11 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from pairjoin.llm import words
+
 # Element names and attribute words by the role they speak for.
 BLOCK_TAGS = frozenset("address article aside blockquote body button caption center dd details dialog dir div dl dt fieldset figcaption figure footer form h1 h2 h3 h4 h5 h6 head header hr html legend li main menu nav ol optgroup option p pre section select summary table tbody td tfoot th thead tr ul".split())
+LEAF_TAGS = frozenset("p h1 h2 h3 h4 h5 h6 li dt dd td th pre figcaption caption legend".split())
 UNREAD_TAGS = frozenset("script style noscript template title textarea svg math iframe object audio video canvas noframes".split())
 VOID_TAGS = frozenset("area base br col embed hr img input link meta param source track wbr".split())
 CHROME_TAGS = frozenset("nav footer aside form button select menu dialog fieldset option optgroup".split())
@@ -93,7 +96,7 @@ def blocks_of(page: str) -> list[Block]:
         nonlocal parts, linked, total, heading
         text = " ".join("".join(parts).split())
         if text:
-            holder = next(x for x in reversed(stack) if x.tag in BLOCK_TAGS or not x.tag)
+            around = [x for x in stack if (x.tag in BLOCK_TAGS and x.tag not in LEAF_TAGS) or not x.tag]
             n = text.count(" ") + 1
             cost = stack[-1].cost + COSTS["start"] + COSTS["links"] * linked / max(total, 1)
             if n >= 8 and any(c in text for c in ".,;:!?"):
@@ -102,7 +105,7 @@ def blocks_of(page: str) -> list[Block]:
                 cost += COSTS["stub"]
             if heading:
                 cost += COSTS["heading"]
-            out.append(Block(text, cost, holder.node))
+            out.append(Block(text, cost, around[-1].node))
         parts, linked, total, heading = [], 0, 0, False
 
     def add(raw: str) -> None:
@@ -251,4 +254,4 @@ def _extract(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
 def page_texts(pages: DataFrame, id_col: str = "page_id", url_col: str = "url", html_col: str = "html") -> DataFrame:
     """``page_id, url, text, n_chars`` of each row."""
     rows = pages.select(F.col(id_col).cast("long").alias("page_id"), F.col(url_col).alias("url"), F.col(html_col).alias("html"))
-    return rows.mapInArrow(_extract, "page_id long, url string, text string, n_chars long")
+    return rows.mapInArrow(words.released(_extract), "page_id long, url string, text string, n_chars long")
