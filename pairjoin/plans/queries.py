@@ -255,6 +255,7 @@ register("w4_ratios", lambda s, d: wl.ratio_sweep(s, d, 4_000, (0.1, 0.5, 1.0)))
 register("w5_omega", lambda s, d: wl.omega_sweep(s, d, 4_000, (0.0, 0.7, 0.9, 1.0)))
 register("w6_progress", lambda s, d: wl.progress(s, d, 12_000))
 register("w7_capacities", lambda s, d: wl.capacity_sweep(s, d, (1, 4, 16), ("hybrid", "grid_chain")))
+register("w8_capacity_ratios", lambda s, d: wl.capacity_ratio_sweep(s, d, (0.1, 1.0), methods=("ring", "hybrid")))
 register("w9_optimal", lambda s, d: wl.optimal_comparison(s, d, 150))
 for _k, _what in ((10, "request"), (11, "unpark"), (12, "velocity"), (13, "method"), (14, "bound")):
     register(f"w{_k}_stream_{_what}", lambda s, d, what=_what: wl.stream_sweep(s, what))
@@ -366,6 +367,25 @@ register(
 )
 register("late_counts", lambda s, d: ticked(s, d).withColumn("late", F.col("event_id") % 97 == 0).groupBy((F.col("tick") + F.col("late").cast("long")).alias("tick")).agg(F.count(F.lit(1)).alias("events"), F.count_if("late").alias("late")), "select epoch_us(ts) // 86400000000 + (event_id % 97 = 0)::bigint as tick, count(*) as events, count(*) filter (event_id % 97 = 0) as late from events group by 1")
 
+
+
+@query(
+    """with e as (select user_id, event_type = 'signup' as asks, row_number() over (partition by user_id order by ts, event_id) as n from events where event_type in ('signup', 'error')),
+f as (select *, lag(asks) over (partition by user_id order by n) as before from e)
+select user_id, sum(case when coalesce(before, false) = asks then 0 else 1 end)::bigint as legal, sum(case when coalesce(before, false) = asks then 1 else 0 end)::bigint as illegal,
+  (sum(case when coalesce(before, false) = asks then 0 else 1 end) % 2)::int as waiting from f group by user_id"""
+)
+def stream_stateful(spark: SparkSession, sf: str) -> DataFrame:
+    """The request machine of each car, kept in the state store."""
+    key, store = "spark.sql.streaming.stateStore.providerClass", "org.apache.spark.sql.execution.streaming.state.RocksDBStateStoreProvider"
+    before = spark.conf.get(key)
+    spark.conf.set(key, store)  # the only store with this operator's state types; read when the query starts
+    try:
+        return _to_table(windows.car_machine(_stream(spark, sf)), "update").select("user_id", "waiting", "legal", "illegal")
+    finally:
+        spark.conf.set(key, before)
+
+
 # --- relational operators
 
 _T = src.load

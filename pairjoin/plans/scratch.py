@@ -13,6 +13,7 @@ import tempfile
 import uuid
 
 from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import functions as F
 
 _LOCAL: list[str] = []
 
@@ -40,6 +41,12 @@ def materialise(df: DataFrame, tag: str) -> DataFrame:
     return df.sparkSession.read.schema(df.schema).parquet(path)
 
 
+def broadcast_if_small(df: DataFrame, rows: int = 2_000_000) -> DataFrame:
+    """``df``, a written table of identifiers, marked for broadcast if it is counted to be within ``rows`` (some tens of MB);
+    beyond that the planner shuffles it. The result of a join is the same either way."""
+    return F.broadcast(df) if df.count() <= rows else df
+
+
 def _remove(spark: SparkSession, path: str) -> None:
     with contextlib.suppress(Exception):  # at exit the session may be gone already
         jvm = spark.sparkContext._jvm

@@ -91,6 +91,13 @@ def capacity_sweep(spark: SparkSession, sf: str, caps=(1, 2, 4, 8, 16), methods=
     return table(spark, (measured(spark, f"cap={c}", a, hashed_view(spark, sf, "supplier", side="B", cap=lambda k, c=c: F.lit(c)), m, JoinOptions(tail_rows=500)) for c in caps for m in methods))
 
 
+def capacity_ratio_sweep(spark: SparkSession, sf: str, ratios=(0.1, 0.5, 1.0), cap: int = 16, methods=("ring", "stripes", "hybrid")) -> DataFrame:
+    """Cardinality ratio at one capacity of B."""
+    b = hashed_view(spark, sf, "supplier", side="B", cap=lambda k: F.lit(cap))
+    n = b.count()
+    return table(spark, (measured(spark, f"ratio={r}", hashed_view(spark, sf, "customer", below=max(1, int(r * n * cap))), b, m, JoinOptions(tail_rows=200)) for r in ratios for m in methods))
+
+
 def optimal_comparison(spark: SparkSession, sf: str, n: int = 200, pairs=(("uni", "uni"), ("gau", "gau"), ("uni", "zipf"))) -> DataFrame:
     """Average distance and time against the optimal matching."""
     views = [(f"{p},{q}", hashed_view(spark, sf, "customer", p, "A", n), hashed_view(spark, sf, "part", q, "B", n)) for p, q in pairs]
