@@ -33,6 +33,7 @@ K_WORDS = 5
 RING = 1 << 20
 COORDS, BANDS = 128, 32
 BIT_GAP = 44
+RARE = 64  # holders of a rare shingle, and rare shingles carried with a document, at most
 _BLOCK = 1 << 15
 _SIGNED = "id long, class_a long, class_b long, n_shingles long, bits_a long, bits_b long, bands array<long>"
 
@@ -132,7 +133,7 @@ def _open_bands(bands: DataFrame, roots: DataFrame) -> DataFrame:
 def near_groups(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", percent: int = 75) -> DataFrame:
     """One row per input row: ``doc_id, n_shingles, class_id, component_id, kept``."""
     source = docs.select(F.col(id_col).cast("long").alias("id"), F.col(text_col).alias("text"))
-    signed = materialise(source.mapInArrow(_sign, _SIGNED), "signatures")
+    signed = materialise(source.mapInArrow(words.released(_sign), _SIGNED), "signatures")
     classes = signed.filter("n_shingles > 0").groupBy("class_a", "class_b").agg(F.min("id").alias("class_id"))
     member = materialise(signed.select("id", "class_a", "class_b", "n_shingles").join(classes, ["class_a", "class_b"], "left").drop("class_a", "class_b"), "classes")
     heads = member.filter("class_id is not null").select(F.col("class_id").alias("id")).distinct()
@@ -149,20 +150,29 @@ def near_groups(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text",
     star = star.join(center, "least").filter(fits("", "c_")).select(F.col("least").alias("a"), F.col("id").alias("b")).distinct()
     star = materialise(star, "star-pairs")
     wanted = bands.select("id").distinct()
-    sets = materialise(source.join(wanted, "id", "left_semi").mapInArrow(_sets, "id long, items array<long>"), "sets")
+    sets = materialise(source.join(wanted, "id", "left_semi").mapInArrow(words.released(_sets), "id long, items array<long>"), "sets")
     links = materialise(_confirmed(star, sets, percent), "star-links")
     roots = components(links)
 
-    # Bands that still hold several components. A shingle that only one of their documents has is in no intersection, which
-    # bounds the similarity of all its pairs; the band's document with the fewest of them is the next centre.
+    # Bands that still hold several components. Shingles that few of their documents have bound the similarity of all pairs:
+    # one that no other has is in no intersection, and short lists of rare ones can be intersected while pairs are formed.
     rooted = _open_bands(bands.drop("least"), roots)
     items = sets.join(rooted.select("id").distinct(), "id", "left_semi").select("id", F.explode("items").alias("item"))
-    alone = items.groupBy("item").agg(F.min("id").alias("id"), F.max("id").alias("last")).filter("id = last").groupBy("id").agg(F.count(F.lit(1)).alias("own"))
-    rooted = rooted.join(alone, "id", "left").withColumn("common", F.col("high") - F.when(F.col("bits_a").isNull(), F.lit(0)).otherwise(F.coalesce("own", F.lit(0))))
-    rooted = materialise(rooted.filter(F.col("common") * 100 >= F.col("low") * percent).drop("own", "root"), "open-bands")
-    most = F.least("x_common", "y_common")
-    near = fits("x_", "y_") & (most * 100 >= (F.col("x_low") + F.col("y_low") - most) * percent) & (F.col("x_root") != F.col("y_root"))
-    cols = ["id", "root", "low", "high", "bits_a", "bits_b", "common"]
+    few = items.groupBy("item").agg(F.count(F.lit(1)).alias("holders")).filter(F.col("holders") <= RARE)
+    rare = items.join(few, "item").groupBy("id").agg(F.count_if(F.col("holders") == 1).alias("own"), F.count(F.lit(1)).alias("n_rare"), F.collect_list("item").alias("rare"))
+    single = F.col("bits_a").isNotNull()  # one text under this identifier
+    rooted = rooted.join(rare, "id", "left").withColumns(
+        {
+            "common": F.col("high") - F.when(single, F.coalesce("own", F.lit(0))).otherwise(F.lit(0)),
+            "often": F.when(single & (F.coalesce("n_rare", F.lit(0)) <= RARE), F.col("high") - F.coalesce("n_rare", F.lit(0))),
+            "rare": F.when(single & (F.coalesce("n_rare", F.lit(0)) <= RARE), F.coalesce("rare", F.array().cast("array<bigint>"))),
+        }
+    )
+    rooted = materialise(rooted.filter(F.col("common") * 100 >= F.col("low") * percent).drop("own", "n_rare", "root"), "open-bands")
+    reach = lambda most: most * 100 >= (F.col("x_low") + F.col("y_low") - most) * percent
+    shared_rare = F.least("x_often", "y_often") + F.size(F.array_intersect("x_rare", "y_rare"))
+    near = (F.col("x_root") != F.col("y_root")) & reach(F.least("x_common", "y_common")) & fits("x_", "y_") & F.coalesce(reach(shared_rare), F.lit(True))
+    cols = ["id", "root", "low", "high", "bits_a", "bits_b", "common", "often", "rare"]
     seen = star
     for step in ("centre", "rest"):
         rows = materialise(_open_bands(rooted, roots), f"{step}-bands")
