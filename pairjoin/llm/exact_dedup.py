@@ -22,6 +22,7 @@ import pyarrow.compute as pc
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
+from pairjoin.llm import words
 from pairjoin.llm.scratch import materialise
 from pairjoin.llm.words import byte_view
 
@@ -47,7 +48,7 @@ def exact_groups(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text"
     rows = docs.select(F.col(id_col).cast("long").alias("id"), ascii_lower(F.col(text_col)).alias("norm"))
     rows = rows.withColumns({"start": F.substring("norm", 1, 32), "digest": F.xxhash64("norm")})
     ordered = rows.repartitionByRange(parts, "start", "digest", "id").sortWithinPartitions("start", "digest", "norm", "id")
-    runs = materialise(ordered.select("id", "norm").mapInArrow(_run_kernel(keep == "largest"), _RUNS), "runs")
+    runs = materialise(ordered.select("id", "norm").mapInArrow(words.released(_run_kernel(keep == "largest")), _RUNS), "runs")
     best = F.max if keep == "largest" else F.min
     # Two runs for each partition at most, so the broadcast is bounded by the number of partitions.
     edges = runs.filter("edge and head").groupBy("text_sha256").agg(best("run_id").alias("edge_id"), F.sum("run_rows").alias("edge_rows"))

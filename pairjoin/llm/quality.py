@@ -108,7 +108,7 @@ def _measure(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
 
 def document_statistics(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
     """``id, stats`` of each row: all a model ever sees of a document."""
-    return docs.select(F.col(id_col).cast("long").alias("id"), F.col(text_col).alias("text")).mapInArrow(_measure, "id long, stats array<double>")
+    return docs.select(F.col(id_col).cast("long").alias("id"), F.col(text_col).alias("text")).mapInArrow(words.released(_measure), "id long, stats array<double>")
 
 
 def _matrix(column: pa.Array) -> np.ndarray:
@@ -151,7 +151,7 @@ class Discriminant:
 
 def fit(labelled: DataFrame) -> Discriminant | None:
     """From ``stats, label`` rows; None if a class is missing."""
-    parts = labelled.filter("label in (0, 1)").select("stats", F.col("label").cast("int")).mapInArrow(_sums, "sums array<double>")
+    parts = labelled.filter("label in (0, 1)").select("stats", F.col("label").cast("int")).mapInArrow(words.released(_sums), "sums array<double>")
     rows = parts.select(F.posexplode("sums").alias("k", "v")).groupBy("k").agg(F.sum("v").alias("v")).orderBy("k").collect()  # fixed number of rows
     if not rows:
         return None
@@ -191,7 +191,7 @@ def quality_scores(docs: DataFrame, labels: DataFrame, folds: int = 3, held_out:
     stats = materialise(document_statistics(docs, id_col, text_col), "quality-stats")
     known = labels.select(F.col(id_col).cast("long").alias("id"), F.col(label_col).alias("label")).filter(remainder(F.col("id"), folds) != held_out)
     model = fit(stats.join(known, "id").select("stats", "label"))
-    scored = stats.mapInArrow(_scorer(model), "doc_id long, score double, predicted int")
+    scored = stats.mapInArrow(words.released(_scorer(model)), "doc_id long, score double, predicted int")
     return scored.select("doc_id", (remainder(F.col("doc_id"), folds) == held_out).alias("held_out"), "score", "predicted")
 
 
@@ -210,4 +210,4 @@ def good_documents(docs: DataFrame, labels: DataFrame, folds: int = 3, held_out:
     stats = document_statistics(docs, id_col, text_col)
     known = labels.select(F.col(id_col).cast("long").alias("id"), F.col(label_col).alias("label")).filter(remainder(F.col("id"), folds) != held_out)
     model = fit(stats.join(known, "id").select("stats", "label"))
-    return docs.mapInArrow(_keeper(model, docs.columns.index(text_col)), docs.schema)
+    return docs.mapInArrow(words.released(_keeper(model, docs.columns.index(text_col))), docs.schema)

@@ -1,5 +1,5 @@
 """The shared folder of the session, as the engine's plans use it."""
 
-from pairjoin.plans.scratch import materialise, shared_folder
+from pairjoin.plans.scratch import broadcast_if_small, materialise, shared_folder
 
-__all__ = ["materialise", "shared_folder"]
+__all__ = ["broadcast_if_small", "materialise", "shared_folder"]

@@ -24,6 +24,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql.window import Window
 
+from pairjoin.llm import words
 from pairjoin.llm.scratch import materialise
 from pairjoin.llm.words import mix64
 
@@ -88,7 +89,7 @@ def _tokenise(vocabulary: str):
 
 def token_table(docs: DataFrame, text_col: str = "text", vocabulary: str = VOCABULARY) -> DataFrame:
     """``part, at, n, tokens`` of each row: where its tokens start in its partition, and the tokens as little-endian uint16."""
-    return docs.select(F.col(text_col).alias("text")).mapInArrow(_tokenise(vocabulary), "part int, at long, n long, tokens binary")
+    return docs.select(F.col(text_col).alias("text")).mapInArrow(words.released(_tokenise(vocabulary)), "part int, at long, n long, tokens binary")
 
 
 def _cut(n_sequences: int, length: int, key: int, total: int):
@@ -159,9 +160,9 @@ def training_shards(docs: DataFrame, text_col: str = "text", vocabulary: str = V
         return spark.createDataFrame([], _SHARDS)
     parts = min(shards, int(spark.conf.get("spark.sql.shuffle.partitions")))
     placed = tokens.join(F.broadcast(base.select("part", "base")), "part").select((F.col("base") + F.col("at")).alias("start"), "n", "tokens")
-    cut = placed.mapInArrow(_cut(n, length, key, total), "slot long, place int, piece binary")
+    cut = placed.mapInArrow(words.released(_cut(n, length, key, total)), "slot long, place int, piece binary")
     where = F.floor(F.floor(F.col("slot") / shard_rows) * parts / shards).cast("int")
-    return cut.repartitionById(parts, where).sortWithinPartitions("slot", "place").mapInArrow(_fill(length, shard_rows), _SHARDS)
+    return cut.repartitionById(parts, where).sortWithinPartitions("slot", "place").mapInArrow(words.released(_fill(length, shard_rows)), _SHARDS)
 
 
 def write_shards(docs: DataFrame, path: str, **options) -> DataFrame:

@@ -7,7 +7,9 @@ whole piece by one prefix sum, so no Python object is made per word.
 
 from __future__ import annotations
 
-from collections.abc import Iterator
+import contextlib
+import ctypes
+from collections.abc import Callable, Iterator
 from dataclasses import dataclass
 
 import numpy as np
@@ -172,3 +174,15 @@ def column(batch: pa.RecordBatch, name: str) -> pa.Array:
 
 def list_array(values: np.ndarray, borders: np.ndarray, kind: pa.DataType) -> pa.ListArray:
     return pa.ListArray.from_arrays(pa.array(borders, pa.int32()), pa.array(values, kind))
+
+
+def released(kernel: Callable) -> Callable:
+    """A batch kernel that gives its task's memory back at the end: reused workers would hold on to it for the executor's life."""
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        yield from kernel(batches)
+        pa.default_memory_pool().release_unused()
+        with contextlib.suppress(OSError, AttributeError):  # not every C library can trim
+            ctypes.CDLL(None).malloc_trim(0)
+
+    return run
