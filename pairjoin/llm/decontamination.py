@@ -32,7 +32,7 @@ from pairjoin.llm.scratch import materialise
 SCALES = ((32, 8), (64, 16), (160, 40))  # window words, stride
 MAX_SHARE, ALWAYS = 0.02, 8
 RANK, EXTRA, SAMPLE = 128, 16, 4000
-MIN_COSINE = 0.4
+MIN_COSINE = 0.5
 STRICT, LOOSE = 0.75, 0.6
 BLOCK_ITEMS = 20_000
 _FOUND = "doc_id long, item_id long, cosine double, common int, item_words int, first_word long, last_word long"
@@ -45,6 +45,7 @@ class Items:
     own: list[np.ndarray]  # word hashes of each item
     answers: list[np.ndarray]
     vocabulary: np.ndarray  # sorted distinct word hashes
+    kinds: list[np.ndarray]  # those of each item
 
 
 @dataclass
@@ -68,7 +69,7 @@ def read_items(rows: list) -> Items:
     own = _hashes([r[1] for r in rows])
     given = _hashes([r[2] for r in rows])
     answers = [g if len(g) else w[-max(3, len(w) // 4) :] for g, w in zip(given, own, strict=True)]
-    return Items(np.array([r[0] for r in rows], np.int64), own, answers, np.unique(np.concatenate([np.zeros(0, np.uint64), *own])))
+    return Items(np.array([r[0] for r in rows], np.int64), own, answers, np.unique(np.concatenate([np.zeros(0, np.uint64), *own])), [np.unique(w) for w in own])
 
 
 class _Finder:
@@ -105,30 +106,28 @@ def _frequencies(known: np.ndarray):
 
 def document_frequencies(texts: DataFrame, known: np.ndarray) -> tuple[np.ndarray, int]:
     """Documents with each known word, and all documents; the result is of the vocabulary's size."""
-    rows = texts.select("text").mapInArrow(_frequencies(known), "term int, n long").groupBy("term").agg(F.sum("n").alias("n")).toArrow()
+    rows = texts.select("text").mapInArrow(words.released(_frequencies(known)), "term int, n long").groupBy("term").agg(F.sum("n").alias("n")).toArrow()
     term, n = rows["term"].to_numpy(), rows["n"].to_numpy()
     out = np.zeros(len(known), np.int64)
     out[term[term >= 0]] = n[term >= 0]
     return out, int(n[term < 0].sum())
 
 
-def _windows(at: np.ndarray, width: int, stride: int) -> tuple[np.ndarray, np.ndarray]:
-    """For hits at word positions: which hit, and the number of a window that covers it, in window order."""
-    window = (at // stride)[:, None] - np.arange(width // stride)[None, :]
-    hit = np.broadcast_to(np.arange(len(at))[:, None], window.shape)[window >= 0]
-    window = window[window >= 0]
-    order = np.argsort(window, kind="stable")
-    return hit[order], window[order]
-
-
 def _passages(p: words.Piece, at: np.ndarray, term: np.ndarray, width: int, stride: int):
     """Windows with two hits or more: first word of each, its text, and borders into the list of their terms."""
     text = np.searchsorted(p.first_word, at, "right") - 1
-    lap = int(np.diff(p.first_word).max(initial=0)) // stride + width // stride + 2  # window numbers per text
-    hit, window = _windows(at - p.first_word[text], width, stride)
-    key = text[hit] * lap + window
-    order = np.argsort(key, kind="stable")
-    hit, key = hit[order], key[order]
+    laps = width // stride
+    lap = int(np.diff(p.first_word).max(initial=0)) // stride + laps + 2  # window numbers per text
+    window = ((at - p.first_word[text]) // stride)[:, None] - np.arange(laps)[None, :]
+    key = (text * lap)[:, None] + window
+    hit = np.broadcast_to(np.arange(len(at))[:, None], window.shape)
+    if laps > 1:
+        inside = window >= 0
+        key, hit = key[inside], hit[inside]
+        order = np.argsort(key, kind="stable")
+        key, hit = key[order], hit[order]
+    else:
+        key, hit = key[:, 0], hit[:, 0]
     heads = np.flatnonzero(np.r_[True, key[1:] != key[:-1]]) if len(key) else np.zeros(0, np.int64)
     sizes = np.diff(np.r_[heads, len(key)])
     use = np.repeat(sizes >= 2, sizes)
@@ -161,7 +160,7 @@ def _range_part(terms: np.ndarray, basis: np.ndarray, gram: bool):
 
 
 def _summed(sample: DataFrame, terms: np.ndarray, basis: np.ndarray, gram: bool) -> np.ndarray:
-    parts = sample.mapInArrow(_range_part(terms, basis, gram), "part array<double>").toArrow()["part"]
+    parts = sample.mapInArrow(words.released(_range_part(terms, basis, gram)), "part array<double>").toArrow()["part"]
     flat = sum(np.asarray(p.values) for p in parts)
     return flat.reshape(-1, basis.shape[1])
 
@@ -241,11 +240,16 @@ def _search(p: words.Piece, model: Latent, find: _Finder) -> dict[tuple[int, int
                 own = model.items.own[item]
                 lo = max(p.first_word[t], p.first_word[t] + first[a + w] - stride)
                 hi = min(p.first_word[t + 1], p.first_word[t] + first[a + w] + max(width, len(own)) + stride)
-                common = common_words(own, p.hashes[lo:hi])
+                near = p.hashes[lo:hi]
+                kinds = model.items.kinds[item]
+                # No subsequence is longer than the number of the window's words that the item has at all.
+                if (kinds[np.minimum(np.searchsorted(kinds, near), len(kinds) - 1)] == near).sum() < LOOSE * len(own):
+                    continue
+                common = common_words(own, near)
                 if common < LOOSE * len(own):
                     continue
                 answer = model.items.answers[item]
-                if common < STRICT * len(own) and common_words(answer, p.hashes[lo:hi]) < len(answer):
+                if common < STRICT * len(own) and common_words(answer, near) < len(answer):
                     continue
                 best = found.get((t, item))
                 new = (common, float(cosine[w, i]), -int(first[a + w]), len(own), int(lo - p.first_word[t]), int(hi - p.first_word[t]))
@@ -301,7 +305,7 @@ def _models(texts: DataFrame, benchmark: DataFrame, rank: int, sample_docs: int)
 def contaminated(docs: DataFrame, benchmark: DataFrame, id_col: str = "doc_id", text_col: str = "text", rank: int = RANK, sample_docs: int = SAMPLE) -> DataFrame:
     """One row per (row of ``docs``, item) confirmed: identifiers, cosine, common words, item words, window."""
     texts = docs.select(F.col(id_col).cast("long").alias("id"), F.col(text_col).alias("text"))
-    out = [texts.mapInArrow(_finding(m), _FOUND) for m in _models(texts, benchmark, rank, sample_docs)]
+    out = [texts.mapInArrow(words.released(_finding(m)), _FOUND) for m in _models(texts, benchmark, rank, sample_docs)]
     if not out:
         return docs.sparkSession.createDataFrame([], _FOUND)
     result = out[0]
@@ -314,5 +318,5 @@ def clean_documents(docs: DataFrame, benchmark: DataFrame, id_col: str = "doc_id
     """The rows of ``docs`` that hold no item, all columns kept; nothing is shuffled to decide."""
     texts = docs.select(F.col(id_col).cast("long").alias("id"), F.col(text_col).alias("text"))
     for m in _models(texts, benchmark, rank, sample_docs):
-        docs = docs.mapInArrow(_clean(m, docs.columns.index(text_col)), docs.schema)
+        docs = docs.mapInArrow(words.released(_clean(m, docs.columns.index(text_col))), docs.schema)
     return docs
