@@ -2,7 +2,6 @@
 
 from __future__ import annotations
 
-import time
 from collections.abc import Iterable
 
 from pyspark.sql import DataFrame, SparkSession
@@ -11,16 +10,22 @@ from pyspark.sql import functions as F
 from pairjoin.operators import assignment as asg
 from pairjoin.operators import baselines
 from pairjoin.plans.fixtures import hashed_view, order_halves
+from pairjoin.plans.metrics import counted
 from pairjoin.plans.options import JoinOptions
 from pairjoin.streaming.simulator import Parameters, averages, simulations
 
-MEASURES = "run string, method string, n_a long, n_b long, pairs long, rounds int, distances_share double, false_share double, list_mb double, avg_distance double, seconds double"
+MEASURES = "run string, method string, n_a long, n_b long, pairs long, rounds int, distances_share double, false_share double, list_mb double, avg_distance double, seconds double, cpu_s double, shuffle_mb double, peak_mb double"
 DISTRIBUTIONS = ("uni", "gau", "zipf")
 
 
 def measured(spark: SparkSession, name: str, a: DataFrame, b: DataFrame, method: str, opts: JoinOptions | None = None) -> tuple:
     """One run, planning and index building included."""
-    began = time.time()
+    with counted(spark) as cost:
+        row = _one_run(name, a, b, method, opts)
+    return (*row, cost["seconds"], cost["cpu_s"], cost["shuffle_mb"], cost["peak_mb"])
+
+
+def _one_run(name: str, a: DataFrame, b: DataFrame, method: str, opts: JoinOptions | None) -> tuple:
     if method in ("chain", "grid_chain"):
         pairs, run = baselines.chain_pairs(a, b, fresh=method == "chain"), None
         n_a, n_b = a.count(), b.count()
@@ -34,7 +39,7 @@ def measured(spark: SparkSession, name: str, a: DataFrame, b: DataFrame, method:
     rounds = run.rounds if run else []
     total = sum(x.get("distances") or 0 for x in rounds)
     candidates, found = sum(x.get("candidates") or 0 for x in rounds), sum(x["pairs"] for x in rounds if x.get("candidates"))
-    return (name, method, n_a, n_b, r["n"], len(rounds), total / max(n_a * n_b, 1), 1 - found / candidates if candidates else None, sum(x.get("list_bytes") or 0 for x in rounds) / 1e6, r["d"], time.time() - began)
+    return (name, method, n_a, n_b, r["n"], len(rounds), total / max(n_a * n_b, 1), 1 - found / candidates if candidates else None, sum(x.get("list_bytes") or 0 for x in rounds) / 1e6, r["d"])
 
 
 def table(spark: SparkSession, rows: Iterable[tuple]) -> DataFrame:
