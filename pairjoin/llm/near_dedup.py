@@ -27,7 +27,7 @@ from pyspark.sql import functions as F
 
 from pairjoin.llm import words
 from pairjoin.plans.components import components
-from pairjoin.llm.scratch import materialise
+from pairjoin.llm.scratch import broadcast_if_small, materialise
 
 K_WORDS = 5
 RING = 1 << 20
@@ -149,8 +149,8 @@ def near_groups(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text",
     center = short.select(F.col("id").alias("least"), *[F.col(c).alias(f"c_{c}") for c in ("low", "high", "bits_a", "bits_b")])
     star = star.join(center, "least").filter(fits("", "c_")).select(F.col("least").alias("a"), F.col("id").alias("b")).distinct()
     star = materialise(star, "star-pairs")
-    wanted = bands.select("id").distinct()
-    sets = materialise(source.join(wanted, "id", "left_semi").mapInArrow(words.released(_sets), "id long, items array<long>"), "sets")
+    wanted = materialise(bands.select("id").distinct(), "band-ids")
+    sets = materialise(source.join(broadcast_if_small(wanted), "id", "left_semi").mapInArrow(words.released(_sets), "id long, items array<long>"), "sets")
     links = materialise(_confirmed(star, sets, percent), "star-links")
     roots = components(links)
 
@@ -200,4 +200,5 @@ def near_groups(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text",
 def deduplicate(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", percent: int = 75) -> DataFrame:
     """One document of each component, with all its columns; rows with a null identifier stay."""
     out = near_groups(docs, id_col, text_col, percent).filter("not kept").select(F.col("doc_id").alias("__gone")).distinct()
-    return docs.join(out, docs[id_col] == out["__gone"], "left_anti")
+    out = materialise(out, "near-copies")
+    return docs.join(broadcast_if_small(out), docs[id_col] == out["__gone"], "left_anti")

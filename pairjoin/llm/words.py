@@ -1,6 +1,6 @@
 """Vectorised word scanning over the raw UTF-8 bytes of Arrow string columns.
 
-A batch of texts is scanned in pieces of about one megabyte of whole texts; a single longer text is a
+A batch of texts is scanned in pieces of about a quarter megabyte of whole texts; a single longer text is a
 piece of its own.  Every word gets a 64-bit polynomial hash over randomised byte values, computed for the
 whole piece by one prefix sum, so no Python object is made per word.
 """
@@ -15,8 +15,9 @@ from dataclasses import dataclass
 import numpy as np
 import pyarrow as pa
 import pyarrow.compute as pc
+from pyspark.sql import SparkSession
 
-PIECE_BYTES = 1 << 20
+PIECE_BYTES = 1 << 18
 _BASE = np.uint64(0x9E3779B97F4A7C15)
 _INVERSE = np.uint64(pow(0x9E3779B97F4A7C15, -1, 1 << 64))
 _SPACE = [32, *range(9, 14)]
@@ -176,8 +177,26 @@ def list_array(values: np.ndarray, borders: np.ndarray, kind: pa.DataType) -> pa
     return pa.ListArray.from_arrays(pa.array(borders, pa.int32()), pa.array(values, kind))
 
 
+#: Whole texts travel in batches of so many rows, and bytes where Spark has a bound for them: the default of 10,000
+#: rows makes batches of any size when texts are long, several at once on either side of the pipe.
+BATCH_ROWS, BATCH_BYTES = 1000, 8 << 20
+
+
+def bound_batches(spark: SparkSession) -> None:
+    """Set the session's Arrow batch bounds, unless it has smaller ones in plain numbers."""
+    for key, most in (("spark.sql.execution.arrow.maxRecordsPerBatch", BATCH_ROWS), ("spark.sql.execution.arrow.maxBytesPerBatch", BATCH_BYTES)):
+        now = spark.conf.get(key, "1000000000")
+        if not (now.isdigit() and 0 < int(now) <= most):
+            spark.conf.set(key, str(most))
+
+
 def released(kernel: Callable) -> Callable:
-    """A batch kernel that gives its task's memory back at the end: reused workers would hold on to it for the executor's life."""
+    """A batch kernel that gives its task's memory back at the end: reused workers would hold on to it for the executor's life.
+
+    Bounds the batches of the active session as well.
+    """
+    if session := SparkSession.getActiveSession():
+        bound_batches(session)
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         yield from kernel(batches)

@@ -71,10 +71,10 @@ def test_cholesky_score_is_the_density_ratio():
 
 def test_network_learns_a_word_and_its_gradient_is_right():
     rng = np.random.default_rng(2)
-    ids = [rng.integers(0, toxicity.BUCKETS, (30, 3)).astype(np.uint16) for _ in range(300)]
+    ids = [rng.integers(0, toxicity.BUCKETS, (30, toxicity.TABLES)).astype(np.uint16) for _ in range(300)]
     labels = np.arange(300) % 2
     for i in np.flatnonzero(labels):
-        ids[i][rng.integers(0, 30)] = (7, 8, 9)
+        ids[i][rng.integers(0, 30)] = 7
     net = toxicity.train(ids, labels, epochs=6)
     z = np.concatenate([net.logits(x.astype(np.int32), np.array([0, 30])) for x in ids])
     assert ((z > toxicity.best_threshold(z, labels, np.ones(300))) == labels).mean() > 0.98
