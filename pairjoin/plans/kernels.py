@@ -138,27 +138,30 @@ class _Lists:
         self.rows: list[list] = [[] for _ in range(len(a))]
         self.size = np.full(len(a), k)
         self.near, self.calls = None, 0
-        self._first()
+        if len(self.free) and len(a):
+            self._first(np.arange(len(a)), max(1, int(np.sqrt(len(self.free) / max(k / 2, 4)))))
 
-    def _first(self) -> None:
+    def _first(self, wanted: np.ndarray, per_axis: int) -> None:
+        """Lists of the ``wanted`` rows from a grid; those around crowded cells are left to a grid four times as fine."""
         a, b, k = self.a, self.b, self.k
         free = self.free
-        if not len(free) or not len(a):
-            return
         lo = np.array([b.x[free].min(), b.y[free].min()])
         span = max(int(b.x[free].max() - lo[0]), int(b.y[free].max() - lo[1])) + 1
-        per_axis = max(1, int(np.sqrt(len(free) / max(k / 2, 4))))
         side = -(-span // per_axis)
         cx, cy = (b.x[free] - lo[0]) // side, (b.y[free] - lo[1]) // side
         key = cy * (per_axis + 2) + cx
         order = np.argsort(key, kind="stable")
         free_by_key, key = free[order], key[order]
         ax, ay = (a.x - lo[0]) // side, (a.y - lo[1]) // side
-        inside = np.flatnonzero((ax >= -1) & (ax <= per_axis) & (ay >= -1) & (ay <= per_axis))
+        inside = wanted[(ax[wanted] >= -1) & (ax[wanted] <= per_axis) & (ay[wanted] >= -1) & (ay[wanted] <= per_axis)]
         begin = np.stack([np.searchsorted(key, (ay[inside] + d) * (per_axis + 2) + np.maximum(ax[inside] - 1, 0)) for d in (-1, 0, 1)], 1)
         end = np.stack([np.searchsorted(key, (ay[inside] + d) * (per_axis + 2) + np.minimum(ax[inside] + 1, per_axis), "right") for d in (-1, 0, 1)], 1)
         end = np.maximum(begin, end)
         counts = (end - begin).sum(1)
+        crowded = counts > 40 * k
+        if side > 1 and crowded.any():
+            self._first(inside[crowded], per_axis * 4)
+            inside, begin, end, counts = (v[~crowded] for v in (inside, begin, end, counts))
         gap = np.minimum.reduce([a.x[inside] - lo[0] - ax[inside] * side, (ax[inside] + 1) * side - (a.x[inside] - lo[0]), a.y[inside] - lo[1] - ay[inside] * side, (ay[inside] + 1) * side - (a.y[inside] - lo[1])])
         sure = (gap + side) ** 2
         done = 0
@@ -183,7 +186,7 @@ class _Lists:
                 t = min(t, h + k)
                 self.rows[inside[r]] = list(zip(d2[h:t].tolist(), cand[h:t].tolist(), strict=True))[::-1]
             done = rows[-1] + 1
-        self.work.list_bytes = sum(map(len, self.rows)) * 16
+        self.work.list_bytes = sum(map(len, self.rows)) * 16  # the outermost call sets the final value
 
     def head(self, i: int):
         """The nearest opponent of row ``i`` that is still free, as (d2, id of a, id of b, i, row of b), or None."""
