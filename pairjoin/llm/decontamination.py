@@ -32,7 +32,7 @@ from pairjoin.llm.scratch import materialise
 SCALES = ((32, 8), (64, 16), (160, 40))  # window words, stride
 MAX_SHARE, ALWAYS = 0.02, 8
 RANK, EXTRA, SAMPLE = 128, 16, 4000
-MIN_COSINE = 0.5
+MIN_COSINE = 0.4
 STRICT, LOOSE = 0.75, 0.6
 BLOCK_ITEMS = 20_000
 _FOUND = "doc_id long, item_id long, cosine double, common int, item_words int, first_word long, last_word long"

@@ -77,3 +77,20 @@ def test_longest_common_subsequence():
         for i, j in np.ndindex(len(a), len(b)):
             t[i + 1, j + 1] = t[i, j] + 1 if a[i] == b[j] else max(t[i, j + 1], t[i + 1, j])
         assert dec.common_words(a, b) == t[-1, -1]
+
+
+def test_paraphrases_among_other_weighing_words_are_candidates(spark, make_docs):
+    """Three fifths of an item's words and its answer, mixed with the words of two other items: confirmed, so it has to be a candidate."""
+    items = [[f"w{i}x{k}" for k in range(50)] for i in range(30)]
+    rows, truth = [], set()
+    for d in range(10):
+        own = items[d]
+        kept = [w for k, w in enumerate(own) if k >= 37 or k % 2 == 0]  # 32 of 50, the last quarter whole
+        others = items[10 + d] + items[20 + d][:35]
+        text = [w for _, w in sorted([(k / len(part), w) for part in (kept, others) for k, w in enumerate(part)], key=lambda x: x[0])]
+        rows.append((d, " ".join(["plain"] * 80 + text + ["plain"] * 80)))
+        truth.add((d, d))
+    rows += [(1000 + k, "plain text") for k in range(1500)]  # or the words of a few documents would weigh nothing
+    benchmark = spark.createDataFrame([(i, " ".join(w)) for i, w in enumerate(items)], "item_id long, text string")
+    got = {(x["doc_id"], x["item_id"]) for x in dec.contaminated(make_docs(rows), benchmark).collect()}
+    assert truth <= got
