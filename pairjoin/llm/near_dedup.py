@@ -138,7 +138,7 @@ def near_groups(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text",
     member = materialise(signed.select("id", "class_a", "class_b", "n_shingles").join(classes, ["class_a", "class_b"], "left").drop("class_a", "class_b"), "classes")
     heads = member.filter("class_id is not null").select(F.col("class_id").alias("id")).distinct()
     banded = signed.filter("n_shingles > 0").join(heads, "id", "left_semi")
-    short = banded.groupBy("id").agg(F.min("n_shingles").alias("low"), F.max("n_shingles").alias("high"), *[F.when(F.min(c) == F.max(c), F.min(c)).alias(c) for c in ("bits_a", "bits_b")])
+    short = banded.groupBy("id").agg(F.min("n_shingles").alias("low"), F.max("n_shingles").alias("high"), F.count(F.lit(1)).alias("n_rows"), *[F.when(F.min(c) == F.max(c), F.min(c)).alias(c) for c in ("bits_a", "bits_b")])
     spread = banded.select("id", F.explode("bands").alias("band"))
     shared = spread.groupBy("band").agg(F.min("id").alias("least"), F.max("id").alias("most")).filter("least < most").drop("most")
     bands = materialise(spread.join(shared, "band").join(short, "id"), "bands")
@@ -160,7 +160,7 @@ def near_groups(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text",
     items = sets.join(rooted.select("id").distinct(), "id", "left_semi").select("id", F.explode("items").alias("item"))
     few = items.groupBy("item").agg(F.count(F.lit(1)).alias("holders")).filter(F.col("holders") <= RARE)
     rare = items.join(few, "item").groupBy("id").agg(F.count_if(F.col("holders") == 1).alias("own"), F.count(F.lit(1)).alias("n_rare"), F.collect_list("item").alias("rare"))
-    single = F.col("bits_a").isNotNull()  # one text under this identifier
+    single = F.col("n_rows") == 1  # the shingles of repeated rows count repeatedly as rare ones
     rooted = rooted.join(rare, "id", "left").withColumns(
         {
             "common": F.col("high") - F.when(single, F.coalesce("own", F.lit(0))).otherwise(F.lit(0)),
@@ -168,7 +168,7 @@ def near_groups(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text",
             "rare": F.when(single & (F.coalesce("n_rare", F.lit(0)) <= RARE), F.coalesce("rare", F.array().cast("array<bigint>"))),
         }
     )
-    rooted = materialise(rooted.filter(F.col("common") * 100 >= F.col("low") * percent).drop("own", "n_rare", "root"), "open-bands")
+    rooted = materialise(rooted.filter(F.col("common") * 100 >= F.col("low") * percent).drop("own", "n_rare", "n_rows", "root"), "open-bands")
     reach = lambda most: most * 100 >= (F.col("x_low") + F.col("y_low") - most) * percent
     shared_rare = F.least("x_often", "y_often") + F.size(F.array_intersect("x_rare", "y_rare"))
     near = (F.col("x_root") != F.col("y_root")) & reach(F.least("x_common", "y_common")) & fits("x_", "y_") & F.coalesce(reach(shared_rare), F.lit(True))

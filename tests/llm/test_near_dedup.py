@@ -52,6 +52,18 @@ def test_components_equal_brute_force(make_docs):
     assert sorted(map(tuple, got)) == brute(rows)
 
 
+def test_repeated_rows_keep_links_that_no_star_has(make_docs):
+    """Every band of the pair has a lesser, dissimilar member, and a third of the repeated row's shingles are rare."""
+    often, rare = [f"f{k}" for k in range(74)], [f"r{k}" for k in range(24)]
+    own = lambda name, n: [f"{name}x{k}" for k in range(n)]
+    rows = [(i, " ".join(often + own(f"b{i}", 10) + rare + own(f"c{i}", 10))) for i in range(60)]
+    rows += [(100 + i, " ".join(own(f"d{i}", 30) + often + own(f"e{i}", 30))) for i in range(20)]
+    rows += [(500, " ".join(often + own("g", 6) + rare))] * 2 + [(501, " ".join(often + own("h", 6) + rare))]
+    got = near_dedup.near_groups(make_docs(rows)).select("doc_id", "n_shingles", "component_id", "kept").collect()
+    assert sorted(map(tuple, got)) == brute(rows)
+    assert {r["component_id"] for r in got if r["doc_id"] == 501} == {500}
+
+
 def test_one_document_of_each_group_stays(make_docs):
     docs = make_docs([(5, "a b c d e f"), (3, "A B c d e f"), (9, "other words in this one here"), (None, "null id")])
     kept = near_dedup.deduplicate(docs)
