@@ -2,10 +2,10 @@
 
 Words of the benchmark's items are the terms; their document frequencies are counted over the whole corpus, and
 terms in over two percent of the documents weigh nothing (but every item keeps its eight rarest).  A randomised singular value
-decomposition of the TF-IDF matrix of all items and of passages of a bounded sample of documents (``SAMPLE`` documents expected,
-chosen by a hash of the identifier) gives the latent space: a random range finder and a Gram matrix are summed over partitions.
+decomposition of the TF-IDF matrix of all items and of the passages of all documents gives the latent space: a random range finder and
+a Gram matrix are summed over partitions, and the partial sums over groups of their rows.
 
-Then every document is searched whole: overlapping windows of two sizes are projected, and windows whose cosine to an item reaches
+Then every document is searched whole: overlapping windows of three sizes are projected, and windows whose cosine to an item reaches
 ``MIN_COSINE`` are candidates.  A candidate is confirmed by its longest common word subsequence with the item: at least 75 % of
 the item's words, or at least 60 % if the window also holds the item's answer (its own column, else the item's last quarter).
 Only the model travels: no document, link or candidate is shuffled.
@@ -27,14 +27,14 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from pairjoin.llm import words
-from pairjoin.llm.scratch import materialise
 
-SCALES = ((32, 8), (64, 16), (160, 40))  # window words, stride
+SCALES, LAPS = ((32, 8), (64, 16), (160, 40)), 4  # window words and stride, windows over each word
 MAX_SHARE, ALWAYS = 0.02, 8
-RANK, EXTRA, SAMPLE = 128, 16, 4000
+RANK, EXTRA = 128, 16
 MIN_COSINE = 0.4
 STRICT, LOOSE = 0.75, 0.6
 BLOCK_ITEMS = 20_000
+PASSAGE, PART_ROWS = 64, 256  # words of a passage that shapes the latent space, rows of a partial sum that travel together
 _FOUND = "doc_id long, item_id long, cosine double, common int, item_words int, first_word long, last_word long"
 _FILTER_BITS = 20
 
@@ -113,30 +113,32 @@ def document_frequencies(texts: DataFrame, known: np.ndarray) -> tuple[np.ndarra
     return out, int(n[term < 0].sum())
 
 
-def _passages(p: words.Piece, at: np.ndarray, term: np.ndarray, width: int, stride: int):
-    """Windows with two hits or more: first word of each, its text, and borders into the list of their terms."""
+def _passages(p: words.Piece, at: np.ndarray, term: np.ndarray, stride: int, laps: int, basis: np.ndarray, least: int):
+    """Windows of ``laps`` strides with ``least`` hits or more: first word of each, its text, and the sum of its terms' rows."""
     text = np.searchsorted(p.first_word, at, "right") - 1
-    laps = width // stride
     lap = int(np.diff(p.first_word).max(initial=0)) // stride + laps + 2  # window numbers per text
-    window = ((at - p.first_word[text]) // stride)[:, None] - np.arange(laps)[None, :]
-    key = (text * lap)[:, None] + window
-    hit = np.broadcast_to(np.arange(len(at))[:, None], window.shape)
+    block = text * lap + (at - p.first_word[text]) // stride  # in order, as the hits are
+    heads = np.flatnonzero(np.r_[True, block[1:] != block[:-1]]) if len(block) else np.zeros(0, np.int64)
+    low, hits, key = _sums(basis[term], heads), np.diff(np.r_[heads, len(block)]), block[heads]
     if laps > 1:
-        inside = window >= 0
-        key, hit = key[inside], hit[inside]
+        window = key[:, None] - np.arange(laps)[None, :]
+        inside = window >= (key // lap * lap)[:, None]
+        which = np.broadcast_to(np.arange(len(key))[:, None], window.shape)[inside]
+        key = window[inside]
         order = np.argsort(key, kind="stable")
-        key, hit = key[order], hit[order]
-    else:
-        key, hit = key[:, 0], hit[:, 0]
-    heads = np.flatnonzero(np.r_[True, key[1:] != key[:-1]]) if len(key) else np.zeros(0, np.int64)
-    sizes = np.diff(np.r_[heads, len(key)])
-    use = np.repeat(sizes >= 2, sizes)
-    keys, sizes = key[heads][sizes >= 2], sizes[sizes >= 2]
-    return keys // lap, (keys % lap) * stride, np.concatenate([[0], np.cumsum(sizes)]), term[hit[use]]
+        key, which = key[order], which[order]
+        heads = np.flatnonzero(np.r_[True, key[1:] != key[:-1]]) if len(key) else np.zeros(0, np.int64)
+        hits = _sums(hits[which], heads)
+        use = np.repeat(hits >= least, np.diff(np.r_[heads, len(key)]))
+        key, which = key[use], which[use]
+        heads = np.flatnonzero(np.r_[True, key[1:] != key[:-1]]) if len(key) else np.zeros(0, np.int64)
+        return key[heads] // lap, key[heads] % lap * stride, _sums(low[which], heads)
+    use = hits >= least
+    return key[use] // lap, key[use] % lap * stride, low[use]
 
 
-def _latent_sums(rows: np.ndarray, borders: np.ndarray, basis: np.ndarray) -> np.ndarray:
-    return np.add.reduceat(basis[rows], borders[:-1], axis=0) if len(rows) else np.zeros((0, basis.shape[1]))
+def _sums(rows: np.ndarray, heads: np.ndarray) -> np.ndarray:
+    return np.add.reduceat(rows, heads, axis=0) if len(rows) else rows
 
 
 def _range_part(terms: np.ndarray, basis: np.ndarray, gram: bool):
@@ -148,25 +150,49 @@ def _range_part(terms: np.ndarray, basis: np.ndarray, gram: bool):
         for batch in batches:
             for p in words.pieces(batch.column(0), words.letter_words()):
                 at, term = find(p.hashes)
-                _, _, borders, rows = _passages(p, at, term, 64, 64)
-                low = _latent_sums(rows, borders, basis)
+                text = np.searchsorted(p.first_word, at, "right") - 1
+                passage = text * (len(p.hashes) // PASSAGE + 1) + (at - p.first_word[text]) // PASSAGE
+                heads = np.flatnonzero(np.r_[True, passage[1:] != passage[:-1]]) if len(at) else np.zeros(0, np.int64)
+                low = _sums(basis[term], heads)
                 if gram:
                     total += low.T @ low
-                elif len(rows):
-                    np.add.at(total, rows, np.repeat(low, np.diff(borders), axis=0))
-        yield pa.RecordBatch.from_arrays([words.list_array(total.ravel(), np.array([0, total.size]), pa.float64())], names=["part"])
+                elif len(at):
+                    counts = np.diff(np.r_[heads, len(at)])
+                    order = np.argsort(term, kind="stable")
+                    first = np.flatnonzero(np.r_[True, term[order][1:] != term[order][:-1]])
+                    total[term[order][first]] += np.add.reduceat(np.repeat(low, counts, axis=0)[order], first, axis=0)
+        for a in range(0, len(total), PART_ROWS):
+            part = total[a : a + PART_ROWS]
+            if part.any():
+                yield pa.RecordBatch.from_arrays([pa.array([a], pa.int32()), words.list_array(part.ravel(), np.array([0, part.size]), pa.float64())], names=["row", "part"])
 
     return kernel
 
 
-def _summed(sample: DataFrame, terms: np.ndarray, basis: np.ndarray, gram: bool) -> np.ndarray:
-    parts = sample.mapInArrow(words.released(_range_part(terms, basis, gram)), "part array<double>").toArrow()["part"]
-    flat = sum(np.asarray(p.values) for p in parts)
-    return flat.reshape(-1, basis.shape[1])
+def _added(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    """Sums of the parts of equal rows."""
+    totals: dict[int, np.ndarray] = {}
+    for batch in batches:
+        for row, part in zip(batch.column(0).to_pylist(), batch.column(1), strict=True):
+            values = part.values.to_numpy()
+            totals[row] = totals[row] + values if row in totals else values.copy()
+    for row, values in totals.items():
+        yield pa.RecordBatch.from_arrays([pa.array([row], pa.int32()), words.list_array(values, np.array([0, len(values)]), pa.float64())], names=["row", "part"])
+
+
+def _summed(texts: DataFrame, terms: np.ndarray, basis: np.ndarray, gram: bool) -> np.ndarray:
+    kind = "row int, part array<double>"
+    parts = texts.select("text").mapInArrow(words.released(_range_part(terms, basis, gram)), kind).repartition("row").mapInArrow(_added, kind).toArrow()
+    width = basis.shape[1]
+    out = np.zeros((width if gram else len(terms), width))
+    for row, part in zip(parts["row"].to_pylist(), parts["part"], strict=True):
+        values = part.values.to_numpy().reshape(-1, width)
+        out[row : row + len(values)] = values
+    return out
 
 
-def fit(texts: DataFrame, items: Items, rank: int = RANK, sample_docs: int = SAMPLE) -> Latent:
-    """``texts(id, text)``; all of it is counted, ``sample_docs`` of it (expected) shape the latent space."""
+def fit(texts: DataFrame, items: Items, rank: int = RANK) -> Latent:
+    """``texts(id, text)``; all of it is counted and shapes the latent space."""
     seen, n = document_frequencies(texts, items.vocabulary)
     weigh = seen <= MAX_SHARE * n
     for own in items.own:
@@ -184,17 +210,14 @@ def fit(texts: DataFrame, items: Items, rank: int = RANK, sample_docs: int = SAM
     width = min(rank + EXTRA, max(len(terms), 1))
     start = rng.standard_normal((len(terms), width))
     if len(terms):
-        share = min(1.0, sample_docs / max(n, 1))
-        sample = texts.filter(F.pmod(F.xxhash64("id", F.lit(29)), F.lit(1 << 20)) < int(share * (1 << 20))).select("text")
-        sample = materialise(sample.repartition(8), "lsa-sample")  # eight partial matrices, whatever the input
         weighted = start * idf[:, None]
-        reach = _summed(sample, terms, weighted, False)
+        reach = _summed(texts, terms, weighted, False)
         for t, low in zip(by_item, project(start), strict=True):
             np.add.at(reach, t, low)
         reach *= idf[:, None]
         q, _ = np.linalg.qr(reach)
         low = project(q)
-        values, turn = np.linalg.eigh(_summed(sample, terms, q * idf[:, None], True) + low.T @ low)
+        values, turn = np.linalg.eigh(_summed(texts, terms, q * idf[:, None], True) + low.T @ low)
         basis = q @ turn[:, np.argsort(-values)[:rank]]
     else:
         basis = start
@@ -228,10 +251,7 @@ def _search(p: words.Piece, model: Latent, find: _Finder) -> dict[tuple[int, int
         mine = np.flatnonzero(model.scale_of == k)
         if not len(mine) or not len(at):
             continue
-        text, first, borders, rows = _passages(p, at, term, width, stride)
-        if not len(rows):
-            continue
-        low = _latent_sums(rows, borders, model.table)
+        text, first, low = _passages(p, at, term, stride, LAPS, model.table, 2)
         low /= np.maximum(np.linalg.norm(low, axis=1, keepdims=True), 1e-12)
         for a in range(0, len(low), 4096):
             cosine = low[a : a + 4096] @ model.vectors[mine].T
@@ -288,7 +308,7 @@ def _clean(model, text_at: int):
     return kernel
 
 
-def _models(texts: DataFrame, benchmark: DataFrame, rank: int, sample_docs: int) -> Iterator:
+def _models(texts: DataFrame, benchmark: DataFrame, rank: int) -> Iterator:
     """A broadcast model for each block of items."""
     answer = F.col("answer").cast("string") if "answer" in benchmark.columns else F.lit(None).cast("string")
     rows, context = [], texts.sparkSession.sparkContext
@@ -296,16 +316,16 @@ def _models(texts: DataFrame, benchmark: DataFrame, rank: int, sample_docs: int)
     for r in stream:
         rows.append(tuple(r))
         if len(rows) == BLOCK_ITEMS:
-            yield context.broadcast(fit(texts, read_items(rows), rank, sample_docs))
+            yield context.broadcast(fit(texts, read_items(rows), rank))
             rows = []
     if rows:
-        yield context.broadcast(fit(texts, read_items(rows), rank, sample_docs))
+        yield context.broadcast(fit(texts, read_items(rows), rank))
 
 
-def contaminated(docs: DataFrame, benchmark: DataFrame, id_col: str = "doc_id", text_col: str = "text", rank: int = RANK, sample_docs: int = SAMPLE) -> DataFrame:
+def contaminated(docs: DataFrame, benchmark: DataFrame, id_col: str = "doc_id", text_col: str = "text", rank: int = RANK) -> DataFrame:
     """One row per (row of ``docs``, item) confirmed: identifiers, cosine, common words, item words, window."""
     texts = docs.select(F.col(id_col).cast("long").alias("id"), F.col(text_col).alias("text"))
-    out = [texts.mapInArrow(words.released(_finding(m)), _FOUND) for m in _models(texts, benchmark, rank, sample_docs)]
+    out = [texts.mapInArrow(words.released(_finding(m)), _FOUND) for m in _models(texts, benchmark, rank)]
     if not out:
         return docs.sparkSession.createDataFrame([], _FOUND)
     result = out[0]
@@ -314,9 +334,9 @@ def contaminated(docs: DataFrame, benchmark: DataFrame, id_col: str = "doc_id",
     return result
 
 
-def clean_documents(docs: DataFrame, benchmark: DataFrame, id_col: str = "doc_id", text_col: str = "text", rank: int = RANK, sample_docs: int = SAMPLE) -> DataFrame:
+def clean_documents(docs: DataFrame, benchmark: DataFrame, id_col: str = "doc_id", text_col: str = "text", rank: int = RANK) -> DataFrame:
     """The rows of ``docs`` that hold no item, all columns kept; nothing is shuffled to decide."""
     texts = docs.select(F.col(id_col).cast("long").alias("id"), F.col(text_col).alias("text"))
-    for m in _models(texts, benchmark, rank, sample_docs):
+    for m in _models(texts, benchmark, rank):
         docs = docs.mapInArrow(words.released(_clean(m, docs.columns.index(text_col))), docs.schema)
     return docs

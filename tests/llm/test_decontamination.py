@@ -94,3 +94,26 @@ def test_paraphrases_among_other_weighing_words_are_candidates(spark, make_docs)
     benchmark = spark.createDataFrame([(i, " ".join(w)) for i, w in enumerate(items)], "item_id long, text string")
     got = {(x["doc_id"], x["item_id"]) for x in dec.contaminated(make_docs(rows), benchmark).collect()}
     assert truth <= got
+
+
+def test_all_documents_shape_the_latent_space(spark, monkeypatch):
+    items = dec.read_items([(i, f"a{i} b{i} c{i}", None) for i in range(100)])
+    texts = spark.range(6000).selectExpr("id", "concat('a', id % 100, ' b', id * 7 % 100, ' plain') as text").repartition(5)
+    summed, seen = dec._summed, []
+
+    def counted(docs, terms, basis, gram):
+        out = summed(docs, terms, basis, gram)
+        seen.append((docs.count(), terms, basis, gram, out.copy()))
+        return out
+
+    monkeypatch.setattr(dec, "_summed", counted)
+    dec.fit(texts, items, rank=8)
+    assert [s[0] for s in seen] == [6000, 6000]
+    (_, terms, start, _, reach), (_, _, basis, _, gram) = seen
+    place = {int(h): k for k, h in enumerate(terms)}
+    a = np.zeros((6000, len(terms)))
+    for i in range(6000):
+        for h in dec._hashes([f"a{i % 100} b{i * 7 % 100} plain"])[0].tolist():
+            if h in place:
+                a[i, place[h]] += 1
+    assert np.allclose(reach, a.T @ (a @ start)) and np.allclose(gram, (a @ basis).T @ (a @ basis))
