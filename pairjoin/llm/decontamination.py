@@ -5,7 +5,8 @@ terms in over two percent of the documents weigh nothing (but every item keeps i
 decomposition of the TF-IDF matrix of all items and of the passages of all documents gives the latent space: a random range finder and
 a Gram matrix are summed over partitions, and the partial sums over groups of their rows.
 
-Then every document is searched whole: overlapping windows of three sizes are projected, and windows whose cosine to an item reaches
+Then every document is searched whole: overlapping windows of growing sizes are projected, each item compared with those of at most
+about twice its words (four at least), and windows whose cosine to an item reaches
 ``MIN_COSINE`` are candidates.  A candidate is confirmed by its longest common word subsequence with the item: at least 75 % of
 the item's words, or at least 60 % if the window also holds the item's answer (its own column, else the item's last quarter).
 Only the model travels: no document, link or candidate is shuffled.
@@ -28,10 +29,11 @@ from pyspark.sql import functions as F
 
 from pairjoin.llm import words
 
-SCALES, LAPS = ((32, 8), (64, 16), (160, 40)), 4  # window words and stride, windows over each word
+LEAST_WINDOW, LAPS = 4, 4  # words of the least window, windows over each word
+FEW_WORDS = 16  # windows up to this are kept with one word that weighs
 MAX_SHARE, ALWAYS = 0.02, 8
 RANK, EXTRA = 128, 16
-MIN_COSINE = 0.4
+MIN_COSINE = 0.35
 STRICT, LOOSE = 0.75, 0.6
 BLOCK_ITEMS = 20_000
 PASSAGE, PART_ROWS = 64, 256  # words of a passage that shapes the latent space, rows of a partial sum that travel together
@@ -54,6 +56,7 @@ class Latent:
     terms: np.ndarray  # sorted hashes of the terms that weigh
     table: np.ndarray  # terms x rank, weights applied
     vectors: np.ndarray  # items x rank, of length one or zero
+    scales: list[tuple[int, int]]  # window words, stride
     scale_of: np.ndarray
 
 
@@ -113,6 +116,16 @@ def document_frequencies(texts: DataFrame, known: np.ndarray) -> tuple[np.ndarra
     return out, int(n[term < 0].sum())
 
 
+def scales_for(longest: int) -> list[tuple[int, int]]:
+    """Window words and strides up to the first that covers ``longest`` words wherever they stand; 4, 8, 12, 16, 24, 32, 48, ..."""
+    out = [(LEAST_WINDOW, LEAST_WINDOW // LAPS)]
+    while out[-1][0] - out[-1][1] < longest:
+        width = out[-1][0]
+        width = width * 3 // 2 if width & (width - 1) == 0 and width > LEAST_WINDOW else 2 * width if width == LEAST_WINDOW else width * 4 // 3
+        out.append((width, width // LAPS))
+    return out
+
+
 def _passages(p: words.Piece, at: np.ndarray, term: np.ndarray, stride: int, laps: int, basis: np.ndarray, least: int):
     """Windows of ``laps`` strides with ``least`` hits or more: first word of each, its text, and the sum of its terms' rows."""
     text = np.searchsorted(p.first_word, at, "right") - 1
@@ -225,8 +238,9 @@ def fit(texts: DataFrame, items: Items, rank: int = RANK) -> Latent:
     length = np.linalg.norm(vectors, axis=1, keepdims=True)
     vectors = np.divide(vectors, length, out=np.zeros_like(vectors), where=length > 0)
     sizes = np.array([len(w) for w in items.own])
-    scale_of = np.minimum(np.searchsorted([s[0] - s[1] for s in SCALES], sizes), len(SCALES) - 1)
-    return Latent(items, terms, (basis * idf[:, None]).astype(np.float32), vectors.astype(np.float32), scale_of)
+    scales = scales_for(int(sizes.max(initial=0)))
+    scale_of = np.searchsorted([s[0] - s[1] for s in scales], sizes)
+    return Latent(items, terms, (basis * idf[:, None]).astype(np.float32), vectors.astype(np.float32), scales, scale_of)
 
 
 def common_words(item: np.ndarray, text: np.ndarray) -> int:
@@ -247,11 +261,12 @@ def _search(p: words.Piece, model: Latent, find: _Finder) -> dict[tuple[int, int
     """Confirmed (text of the piece, item) pairs with their best window."""
     found: dict[tuple[int, int], tuple] = {}
     at, term = find(p.hashes)
-    for k, (width, stride) in enumerate(SCALES):
+    for k, (width, stride) in enumerate(model.scales):
         mine = np.flatnonzero(model.scale_of == k)
         if not len(mine) or not len(at):
             continue
-        text, first, low = _passages(p, at, term, stride, LAPS, model.table, 2)
+        # Only items of few words can be confirmed by a single word that weighs.
+        text, first, low = _passages(p, at, term, stride, LAPS, model.table, 1 if width <= FEW_WORDS else 2)
         low /= np.maximum(np.linalg.norm(low, axis=1, keepdims=True), 1e-12)
         for a in range(0, len(low), 4096):
             cosine = low[a : a + 4096] @ model.vectors[mine].T

@@ -117,3 +117,21 @@ def test_all_documents_shape_the_latent_space(spark, monkeypatch):
             if h in place:
                 a[i, place[h]] += 1
     assert np.allclose(reach, a.T @ (a @ start)) and np.allclose(gram, (a @ basis).T @ (a @ basis))
+
+
+def test_items_of_three_and_a_thousand_words(spark, make_docs):
+    r = random.Random(17)
+    pool = [f"v{k}" for k in range(3000)]
+    items = [" ".join(r.sample(pool, n)) for n in (1, 2, 3, 3, 5, 7, 700, 1000, 1000, 1500)]
+    rows = [(d, " ".join(r.choices(pool, k=200) + items[d].upper().split() + r.choices(pool, k=200))) for d in range(len(items))]
+    rows += [(100 + k, "plain text") for k in range(1500)]
+    benchmark = spark.createDataFrame(list(enumerate(items)), "item_id long, text string")
+    got = {(x["doc_id"], x["item_id"]) for x in dec.contaminated(make_docs(rows), benchmark).collect()}
+    assert {(d, d) for d in range(len(items))} <= got
+
+
+def test_every_item_has_windows_of_about_twice_its_words():
+    scales = dec.scales_for(5000)
+    for n in range(1, 5000):
+        width = next(w for w, s in scales if w - s >= n)
+        assert width <= max(2 * n + 2, dec.LEAST_WINDOW)
