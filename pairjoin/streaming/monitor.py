@@ -131,6 +131,8 @@ class Lot:
     """All cars and slots of one history; the sequential form of ``step``."""
 
     def __init__(self, slot_id, sx, sy, bound: str = "both", method: str = "one_task"):
+        if method not in ("one_task", "sweep"):
+            raise ValueError(f"no method {method!r} within one task; step runs the others")
         self.slot_id, self.sx, self.sy = slot_id, sx, sy
         self.held = np.zeros(len(slot_id), bool)
         self.car_id = np.zeros(0, np.int64)

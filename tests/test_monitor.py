@@ -119,3 +119,15 @@ def test_simulation_repeats_and_methods_agree():
 def test_more_requests_mean_more_work():
     few, many = (simulator.simulate(simulator.Parameters(request=q)) for q in (0.005, 0.08))
     assert sum(r["requesting"] for r in few) < sum(r["requesting"] for r in many)
+
+
+def test_a_lot_refuses_methods_it_does_not_run():
+    import numpy as np
+    import pytest
+
+    from pairjoin.streaming.monitor import Lot
+
+    none = np.zeros(0, np.int64)
+    for method in ("ring", "stripes", "hybrid"):
+        with pytest.raises(ValueError, match=method):
+            Lot(none, none, none, method=method)
