@@ -1,111 +1,146 @@
 """Main text of HTML pages by minimum-cut labelling of their text blocks.
 
-A page is cut into blocks at block-level tags.  A linear classifier over a block's ancestors, attribute words, link
-share and wording gives the cost of calling it content and of calling it boilerplate; these are the capacities from
+A page is cut into blocks at block-level tags.  A linear classifier over the nearest telling elements around a block, its link
+share and its wording gives the log-odds of its being boilerplate; these are the capacities from
 and to the terminals of a graph.  Blocks next to each other in page order, and consecutive blocks under one DOM parent,
 are joined by smoothness edges.  The minimum cut of that graph is the labelling of least total cost; the blocks on the source's side are the text.
 
+What is boilerplate by its element - navigation, footers, forms, asides, hidden parts, threads of comments - is tied to the sink whatever
+stands around it, however deep it lies.  An element or a class word that speaks for boilerplate says nothing if it wraps the page: if two fifths of the
+page's sentences and its main, article or first-level heading are inside.  The classifier's weights are learnt by ``html_training``
+from generated pages.
+
 Defined cases: null and empty pages, and pages of markup only, give the empty text; unclosed and stray tags are
 repaired as browsers do for paragraphs and list items and otherwise ignored; text without any tag is one block; columns other than the
-three named are never read; an empty table gives an empty result.
+three named are never read; repeated rows are extracted each; an empty table gives an empty result.  Work per tag is bounded, whatever the depth.
 """
 
 from __future__ import annotations
 
 import html
+import math
 import re
-from collections import deque
+from collections import Counter, deque
 from collections.abc import Iterator
 from dataclasses import dataclass
 
 import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame
-from pyspark.sql import functions as F
 
 from pairjoin.llm import words
+from pairjoin.llm.scratch import column
 
 # Element names and attribute words by the role they speak for.
 BLOCK_TAGS = frozenset("address article aside blockquote body button caption center dd details dialog dir div dl dt fieldset figcaption figure footer form h1 h2 h3 h4 h5 h6 head header hr html legend li main menu nav ol optgroup option p pre section select summary table tbody td tfoot th thead tr ul".split())
 LEAF_TAGS = frozenset("p h1 h2 h3 h4 h5 h6 li dt dd td th pre figcaption caption legend".split())
-UNREAD_TAGS = frozenset("script style noscript template title textarea svg math iframe object audio video canvas noframes".split())
+RAW_TAGS = frozenset("script style title textarea iframe noframes".split())
+UNREAD_TAGS = frozenset("noscript template svg math object audio video canvas".split())
 VOID_TAGS = frozenset("area base br col embed hr img input link meta param source track wbr".split())
-CHROME_TAGS = frozenset("nav footer aside form button select menu dialog fieldset option optgroup".split())
-CHROME_ROLES = frozenset("navigation banner contentinfo complementary search dialog alertdialog alert menu menubar toolbar form".split())
-CHROME_WORDS = frozenset("ad ads adv advert adverts advertisement advertising sponsor sponsored promo promotion banner nav navbar navigation menu menubar sidebar aside rail footer foot comment comments commentlist respond replies reply disqus cookie cookies consent gdpr notice notices alert warning popup modal overlay newsletter subscribe subscription signup login social share sharing sharebar related recommended recommendations breadcrumb breadcrumbs pagination pager widget toolbar search copyright legal masthead topbar skip hidden".split())
+HARD_TAGS = frozenset("nav footer aside form button select menu dialog fieldset option optgroup".split())
+HARD_ROLES = frozenset("navigation banner contentinfo complementary search dialog alertdialog alert menu menubar toolbar form".split())
+THREAD_WORDS = frozenset("comment comments commentlist respond replies reply disqus".split())
+CHROME_WORDS = frozenset("ad ads adv advert adverts advertisement advertising sponsor sponsored promo promotion banner nav navbar navigation menu menubar sidebar aside rail footer foot cookie cookies consent gdpr notice notices alert warning popup modal overlay newsletter subscribe subscription signup login social share sharing sharebar related recommended recommendations breadcrumb breadcrumbs pagination pager widget toolbar search copyright legal masthead topbar skip hidden".split())
 MIDDLE_WORDS = frozenset("header head".split())
 TEXT_WORDS = frozenset("article content post entry story body text main".split())
+STATE_WORDS = frozenset("has with without no not is js hide show closed open enabled disabled active".split())
 
-COSTS = {"chrome": 10.0, "article": -3.0, "main": -2.0, "text_word": -1.0, "links": 3.0, "sentence": -1.5, "stub": 0.5, "heading": -0.5, "start": 0.2}
+FEATURES = ("bias", "chrome 1", "content 1", "chrome 2", "content 2", "chrome 3", "content 3", "links", "sentence", "stub", "heading", "item", "length", "bare", "bare, told page", "links, bare")
+#: Log-odds of boilerplate, learnt by ``html_training``.
+WEIGHTS = np.array([0.77, 3.74, -1.59, 2.78, 0.08, 1.06, 0.44, 2.23, 1.37, -0.60, 0.57, -0.03, -1.06, -1.38, 1.37, 1.56])
+MOST = 8.0  # of a capacity learnt
+HARD = 1000.0
 NEXT_EDGE, SIBLING_EDGE = 0.5, 0.6
+WIDE_SHARE = 0.4
 _UNIT = 1000
 
 _TOKEN = re.compile(r"""<!--.*?(?:-->|\Z)|<!\[CDATA\[.*?(?:\]\]>|\Z)|<[!?][^>]*>|<(/?)([a-zA-Z][^\s/>]*)((?:"[^"]*"|'[^']*'|[^>"'])*+)>|<(/?)([a-zA-Z][^\s/>]*)([^>]*)>""", re.S)
 _ATTR = re.compile(r"""(class|id|role|hidden|aria-hidden|style)\s*(?:=\s*("[^"]*"|'[^']*'|[^\s"'>]+))?""", re.I)
 _WORDS = re.compile(r"[A-Z]?[a-z]+|[A-Z]+|[0-9]+")
+_HIDDEN = re.compile(r"display\s*:\s*none", re.I)
 
 
 @dataclass
 class Block:
     text: str
-    cost: float  # of calling it content, less that of calling it boilerplate
+    node: int  # innermost element
+    parent: int  # innermost container
+    linked: float
+    heading: bool
+    item: bool
+
+
+@dataclass
+class Node:
+    """An element: its parent, what it says of the text in it, and what lies in it."""
+
     parent: int
+    tag: str
+    hard: bool = False  # boilerplate unless it wraps the page
+    thread: bool = False  # of comments
+    chrome: bool = False
+    content: bool = False
+    inside: bool = False  # in an article or main element, or in one called so
+    mass: int = 0  # letters of sentences
+    title: bool = False  # holds a main or first-level heading
+    article: bool = False  # holds an article
+
+
+def _read_attributes(node: Node, attrs: str) -> None:
+    for name, value in _ATTR.findall(attrs):
+        name, value = name.lower(), value.strip("\"'")
+        if name in ("class", "id"):
+            for token in value.split():
+                own = {w.lower() for w in _WORDS.findall(token)}
+                if not own.isdisjoint(STATE_WORDS):
+                    continue  # of a state, not of a part
+                node.thread |= not own.isdisjoint(THREAD_WORDS)
+                node.chrome |= not own.isdisjoint(CHROME_WORDS) or (not node.inside and not own.isdisjoint(MIDDLE_WORDS))
+                node.content |= not own.isdisjoint(TEXT_WORDS)
+        elif name == "role":
+            node.hard |= value.lower() in HARD_ROLES
+            node.content |= value.lower() in ("main", "article")
+        elif name == "hidden" or (name == "aria-hidden" and value.lower() == "true") or (name == "style" and _HIDDEN.search(value)):
+            node.hard = True
+
+
+def _node(tag: str, attrs: str, parent: int, around: Node) -> Node:
+    out = Node(parent, tag, inside=around.inside)
+    out.hard = tag in HARD_TAGS or (tag == "header" and not around.inside)
+    out.content = tag in ("article", "main")
+    if attrs and tag not in ("html", "body"):
+        _read_attributes(out, attrs)
+    out.title, out.article = tag in ("main", "h1"), tag == "article" and not out.thread
+    if out.thread or out.hard:
+        out.chrome = True
+    out.content &= not out.chrome or tag in ("article", "main")
+    out.inside |= out.content
+    return out
 
 
 @dataclass
 class _Open:
     tag: str
-    cost: float  # of the element and all around it
-    inside: bool  # in an article or main element
     node: int
+    block: int  # place on the stack of the innermost block element, itself included
+    container: int  # node of the innermost block element that is not a leaf
 
 
-def _element_cost(tag: str, attrs: str, around: _Open) -> float:
-    cost = 0.0
-    if tag in CHROME_TAGS or (tag == "header" and not around.inside):
-        cost += COSTS["chrome"]
-    elif tag == "article":
-        cost += COSTS["article"]
-    elif tag == "main":
-        cost += COSTS["main"]
-    if attrs and tag not in ("html", "body"):
-        chrome = text = False
-        for name, value in _ATTR.findall(attrs):
-            name, value = name.lower(), value.strip("\"'")
-            if name in ("class", "id"):
-                own = {w.lower() for w in _WORDS.findall(value)}
-                chrome |= not own.isdisjoint(CHROME_WORDS) or (not around.inside and not own.isdisjoint(MIDDLE_WORDS))
-                text |= not own.isdisjoint(TEXT_WORDS)
-            elif name == "role":
-                chrome |= value.lower() in CHROME_ROLES
-            elif name == "hidden" or (name == "aria-hidden" and value.lower() == "true") or (name == "style" and re.search(r"display\s*:\s*none", value, re.I)):
-                chrome = True
-        cost += COSTS["chrome"] if chrome else COSTS["text_word"] if text and not tag == "article" else 0.0
-    return cost
-
-
-def blocks_of(page: str) -> list[Block]:
-    """Text blocks in page order."""
+def blocks_of(page: str) -> tuple[list[Block], list[Node]]:
+    """Text blocks in page order, and the elements."""
     out: list[Block] = []
-    stack = [_Open("", 0.0, False, 0)]
+    nodes = [Node(-1, "")]
+    stack = [_Open("", 0, 0, 0)]
+    count: Counter[str] = Counter()  # of open elements
     parts: list[str] = []
-    linked = total = nodes = at = 0
+    linked = total = at = 0
     heading = False
 
     def flush() -> None:
         nonlocal parts, linked, total, heading
         text = " ".join("".join(parts).split())
         if text:
-            around = [x for x in stack if (x.tag in BLOCK_TAGS and x.tag not in LEAF_TAGS) or not x.tag]
-            n = text.count(" ") + 1
-            cost = stack[-1].cost + COSTS["start"] + COSTS["links"] * linked / max(total, 1)
-            if n >= 8 and any(c in text for c in ".,;:!?"):
-                cost += COSTS["sentence"]
-            elif n < 4:
-                cost += COSTS["stub"]
-            if heading:
-                cost += COSTS["heading"]
-            out.append(Block(text, cost, around[-1].node))
+            out.append(Block(text, stack[-1].node, stack[-1].container, linked / max(total, 1), heading, stack[stack[-1].block].tag == "li"))
         parts, linked, total, heading = [], 0, 0, False
 
     def add(raw: str) -> None:
@@ -115,16 +150,16 @@ def blocks_of(page: str) -> list[Block]:
             parts.append(text)
             size = len(text)
             total += size
-            if any(x.tag == "a" for x in stack[-6:]):
+            if count["a"]:
                 linked += size
 
-    def close(tag: str) -> None:
-        for i in range(len(stack) - 1, 0, -1):
-            if stack[i].tag == tag:
-                del stack[i:]
-                return
+    def cut(k: int) -> None:
+        for x in stack[k:]:
+            count[x.tag] -= 1
+        del stack[k:]
 
-    while (m := _TOKEN.search(page, at)) is not None:
+    last = page.rfind(">")
+    while at <= last and (m := _TOKEN.search(page, at)) is not None:
         add(page[at : m.start()])
         at = m.end()
         tag = (m[2] or m[5] or "").lower()
@@ -137,35 +172,72 @@ def blocks_of(page: str) -> list[Block]:
         if block:
             flush()
         if ending:
-            if tag not in VOID_TAGS:
-                close(tag)
+            if tag not in VOID_TAGS and count[tag]:
+                k = len(stack) - 1
+                while stack[k].tag != tag:
+                    k -= 1
+                cut(k)
             continue
         if tag == "br":
             parts.append(" ")
             continue
         if tag in VOID_TAGS:
             continue
-        if tag in UNREAD_TAGS:
+        if tag in RAW_TAGS or tag in UNREAD_TAGS:
             if not attrs.endswith("/"):
                 end = re.compile(f"</{re.escape(tag)}\\s*>", re.I).search(page, at)
-                at = end.end() if end else len(page)
+                at = end.end() if end else len(page) if tag in RAW_TAGS else at
             continue
         if block:
             for implied in ("p",) if tag not in ("li", "dt", "dd", "tr", "td", "th", "option") else ("p", tag):
-                for i in range(len(stack) - 1, 0, -1):
-                    if stack[i].tag == implied:
-                        del stack[i:]
-                        break
-                    if stack[i].tag in BLOCK_TAGS and stack[i].tag != "p":
-                        break
+                if stack[stack[-1].block].tag == implied:
+                    cut(stack[-1].block)
         around = stack[-1]
-        nodes += 1
-        stack.append(_Open(tag, around.cost + _element_cost(tag, attrs, around), around.inside or tag in ("article", "main"), nodes))
+        nodes.append(_node(tag, attrs, around.node, nodes[around.node]))
+        own = len(nodes) - 1
+        stack.append(_Open(tag, own, len(stack) if block else around.block, own if block and tag not in LEAF_TAGS else around.container))
+        count[tag] += 1
         if tag in ("h1", "h2", "h3", "h4", "h5", "h6"):
             heading = True
     add(page[at:])
     flush()
-    return out
+    return out, nodes
+
+
+def _is_sentence(text: str) -> bool:
+    return text.count(" ") >= 7 and any(c in text for c in ".,;:!?\u3002\uff0c")
+
+
+def features(blocks: list[Block], nodes: list[Node]) -> tuple[np.ndarray, np.ndarray]:
+    """Blocks x ``FEATURES``, and which blocks are boilerplate by their elements."""
+    sentences = [_is_sentence(b.text) for b in blocks]
+    for b, yes in zip(blocks, sentences, strict=True):
+        if yes:
+            nodes[b.node].mass += round(len(b.text) * (1 - b.linked))
+    for x in reversed(nodes[1:]):  # parents come before their children
+        up = nodes[x.parent]
+        up.mass += x.mass
+        up.title |= x.title
+        up.article |= x.article
+    least = WIDE_SHARE * nodes[0].mass
+    hard = [False] * len(nodes)
+    near: list[tuple[bool, ...]] = [()] * len(nodes)  # what the three nearest telling elements say: chrome or not
+    for i, x in enumerate(nodes[1:], 1):
+        wraps = x.mass > 0 and x.mass >= least and (x.title or (x.article and not x.thread))
+        hard[i] = hard[x.parent] or ((x.hard or x.thread) and not wraps)
+        says = (x.chrome and not wraps, x.content)
+        near[i] = ((says[0],) + near[x.parent])[:3] if any(says) else near[x.parent]
+    tells = any(x.content and not hard[i] for i, x in enumerate(nodes))  # some element calls itself the text
+    rows = np.zeros((len(blocks), len(FEATURES)))
+    for r, (b, sentence) in enumerate(zip(blocks, sentences, strict=True)):
+        told = near[b.node]
+        for k, chrome in enumerate(told):
+            rows[r, 1 + 2 * k + (not chrome)] = 1
+        size = b.text.count(" ") + 1
+        rows[r, [0, 7, 8, 9, 10, 11, 12]] = (1, b.linked, sentence, size < 4, b.heading, b.item, math.log1p(min(size, 24)))
+        if not told:
+            rows[r, 13:16] = (1, tells, b.linked)
+    return rows, np.array([hard[b.node] for b in blocks], bool)
 
 
 def minimum_cut(cost: list[float], edges: list[tuple[int, int, float]]) -> list[bool]:
@@ -229,8 +301,8 @@ def minimum_cut(cost: list[float], edges: list[tuple[int, int, float]]) -> list[
     return [i not in back for i in range(n)]
 
 
-def main_text(page: str | None) -> str:
-    blocks = blocks_of(page) if page else []
+def main_text(page: str | None, weights: np.ndarray = WEIGHTS) -> str:
+    blocks, nodes = blocks_of(page) if page else ([], [])
     if not blocks:
         return ""
     edges, last = [], {}
@@ -240,7 +312,9 @@ def main_text(page: str | None) -> str:
         if b.parent in last:
             edges.append((last[b.parent], i, SIBLING_EDGE))
         last[b.parent] = i
-    content = minimum_cut([b.cost for b in blocks], edges)
+    rows, hard = features(blocks, nodes)
+    cost = np.where(hard, HARD, np.clip(rows @ weights, -MOST, MOST))
+    content = minimum_cut(cost.tolist(), edges)
     return " ".join(b.text for b, keep in zip(blocks, content, strict=True) if keep)
 
 
@@ -253,5 +327,5 @@ def _extract(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
 
 def page_texts(pages: DataFrame, id_col: str = "page_id", url_col: str = "url", html_col: str = "html") -> DataFrame:
     """``page_id, url, text, n_chars`` of each row."""
-    rows = pages.select(F.col(id_col).cast("long").alias("page_id"), F.col(url_col).alias("url"), F.col(html_col).alias("html"))
+    rows = pages.select(column(id_col).cast("long").alias("page_id"), column(url_col).alias("url"), column(html_col).alias("html"))
     return rows.mapInArrow(words.released(_extract), "page_id long, url string, text string, n_chars long")
