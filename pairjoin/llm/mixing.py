@@ -1,14 +1,17 @@
 """Mixing sources to target weights by Pareto order sampling, in DataFrame functions only.
 
 Every source gets a target number of words: weights are shared out by water-filling, no target above
-``most`` times the source's own words.  Each document is taken ``floor(target / words)`` times for certain;
-the rest of the target is the expected total of a sample with inclusion odds p / (1 - p), p the rest's share of the
-source.  Documents are ranked by their random odds u / (1 - u) over their inclusion odds, u being a hash of
-seed and identifier, and taken in rank order up to the rest of the target.  What the next document would
-overshoot is filled from the following ranks by documents that still fit, in a fixed number of passes.
-
-The cut of a pass is a rank per source, found from a histogram of 1,024 bins of u per source and an exact
-running sum inside one bin only, so a source that holds a third of all rows needs no large group anywhere.
+``most`` times the source's own words.  Each document is taken ``floor(target / words)`` times for certain; the
+rest of the target is sampled, without replacement and with unequal probability: a document's inclusion odds
+are p / (1 - p) with p its words over a number ``scale`` of its source, so that the expected words are the rest of the target.
+Documents of ``scale`` words or more have p = 1 and are taken first.  The others are ranked by random odds u / (1 - u) over inclusion
+odds, u being a hash of seed and identifier, and taken in rank order until the rest is used up: the sample's size is fixed in words.
+What the next document would overshoot is filled from the following ranks by documents that still fit, in a fixed number of passes.
+
+``scale`` follows from the distinct sizes of a source, not from its rows.  The cut of a pass is a rank per source: a
+histogram of 1,024 bins of the rank finds the bin it lies in, that bin is divided by 1,024 again, as often as the number of rows asks for,
+and an exact running sum is left to some thousand rows, so a source that holds a third of all rows needs no large group anywhere.
+The sources themselves are put in order in one task: their number is the number of rows there.
 
 Defined cases: a null or blank text has size 0 and is never taken; a null source is a source of its own,
 last in order; repeated rows share rank and fate; a null identifier hashes as the empty text; an empty table gives
@@ -21,10 +24,10 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql.window import Window
 
-from pairjoin.llm.scratch import materialise
+from pairjoin.llm.scratch import column, materialise
 
 WORD = r"[^\x20\x09-\x0D]+"
-BINS = 1024
+BINS, BIN_ROWS = 1024, 4096  # bins of a histogram, rows that a bin is not divided below
 WEIGHTS = (5, 2, 1)
 PASSES = 4
 _KEY = "__key"
@@ -75,6 +78,26 @@ def source_targets(sizes: DataFrame, weights: tuple[int, ...] = WEIGHTS, most: f
     )
 
 
+def inclusion_scales(sizes: DataFrame, targets: DataFrame) -> DataFrame:
+    """``targets`` with ``copies`` for certain, ``scale``, and ``room1``, the words left to the sample after those certain by size.
+
+    With the documents of over s words taken first, the others' words squared over the words left is the scale; it is
+    the right one for the greatest s below it.
+    """
+    copies = F.when(F.col("source_size") > 0, F.floor(F.col("target") / F.col("source_size"))).otherwise(F.lit(0)).cast("long")
+    plan = targets.withColumn("copies", copies).withColumn("rest", F.col("target") - F.col("copies") * F.col("source_size"))
+    counted = sizes.filter("size > 0").groupBy(_KEY, "size").agg(F.count(F.lit(1)).alias("n"))
+    upto = Window.partitionBy(_KEY).orderBy("size").rowsBetween(Window.unboundedPreceding, 0)
+    squared = (F.col("size") * F.col("size")).cast("decimal(38,0)") * F.col("n")
+    steps = counted.join(plan.select(_KEY, "source_size", "rest"), _KEY).filter("rest > 0")
+    steps = steps.withColumns({"above": F.col("source_size") - F.sum(F.col("size") * F.col("n")).over(upto), "squares": F.sum(squared).over(upto).cast("double")})
+    left = F.col("rest") - F.col("above")
+    fits = steps.filter(F.col("size") * left < F.col("squares"))
+    best = fits.groupBy(_KEY).agg(F.max(F.struct(F.col("size"), (F.col("squares") / left).alias("scale"), "above")).alias("best"))
+    joined = plan.join(best, _KEY, "left")
+    return joined.select(*plan.columns, F.col("best.scale").alias("scale"), F.when(F.col("best").isNull(), F.lit(0.0)).otherwise(F.col("rest") - F.col("best.above")).alias("room1"))
+
+
 def _selected(p: int) -> Column:
     """Whether passes 1 .. p took the row."""
     out = F.lit(False)
@@ -84,80 +107,99 @@ def _selected(p: int) -> Column:
     return out & (F.col("size") > 0)
 
 
-def _with_rank(rows: DataFrame, plan: DataFrame) -> DataFrame:
-    odds = (F.lit(1.0) - F.col("share")) / F.col("share")
-    return rows.join(plan, _KEY).withColumns({"rank": F.when(F.col("share") > 0, F.col("u") / (F.lit(1.0) - F.col("u")) * odds), "bin": F.floor(F.col("u") * BINS)})
+def _with_rank(rows: DataFrame, plan: DataFrame, depth: int) -> DataFrame:
+    """``rank`` of the documents that the sample decides on (else null), and the finest bin of it."""
+    odds = F.col("u") / (F.lit(1.0) - F.col("u")) * ((F.col("scale") - F.col("size")) / F.col("size"))
+    ranked = rows.join(plan, _KEY).withColumn("rank", F.when((F.col("size") > 0) & (F.col("size") < F.col("scale")), odds))
+    return ranked.withColumn("bin", F.floor(F.col("rank") / (F.col("rank") + 1.0) * float(BINS**depth)))
 
 
-def sampling_plan(sizes: DataFrame, weights: tuple[int, ...] = WEIGHTS, most: float = 3.0, passes: int = PASSES) -> DataFrame:
-    """One row per source: target, certain copies, and the rank where each pass of the sample is cut.
+def _depth(rows: int, bin_rows: int) -> int:
+    depth = 1
+    while rows > bin_rows * BINS**depth and depth < 4:
+        depth += 1
+    return depth
+
+
+def _times(passes: int) -> Column:
+    sure = F.coalesce((F.col("size") > 0) & (F.col("size") >= F.col("scale")), F.lit(False))
+    return F.col("copies") + sure.cast("long") + _selected(passes).cast("long")
+
+
+def sampling_plan(sizes: DataFrame, weights: tuple[int, ...] = WEIGHTS, most: float = 3.0, passes: int = PASSES, depth: int = 1) -> DataFrame:
+    """One row per source: target, certain copies, scale, and the rank where each pass of the sample is cut.
 
     ``sizes`` has ``__key, source, id, size, u``.
     """
-    targets = source_targets(sizes.select(_KEY, "source", "size"), weights, most)
-    copies = F.when(F.col("source_size") > 0, F.floor(F.col("target") / F.col("source_size"))).otherwise(F.lit(0)).cast("long")
-    plan = targets.withColumn("copies", copies).withColumn("room1", F.col("target") - F.col("copies") * F.col("source_size"))
-    plan = plan.withColumn("share", F.when(F.col("source_size") > 0, F.col("room1") / F.col("source_size")).otherwise(F.lit(0.0)))
-    plan = materialise(plan, "mix-targets")
+    targets = materialise(source_targets(sizes.select(_KEY, "source", "size"), weights, most), "mix-targets")
+    plan = materialise(inclusion_scales(sizes, targets), "mix-scales")
     for k in range(1, passes + 1):
-        free = _with_rank(sizes.drop("source"), plan).filter(~_selected(k - 1) & (F.col("size") > 0) & (F.col("size") <= F.col(f"room{k}")) & F.col("rank").isNotNull())
-        free = free.select(_KEY, "id", "size", "rank", "bin", f"room{k}")
-        so_far = Window.partitionBy(_KEY).orderBy("bin")
-        bins = free.groupBy(_KEY, "bin", f"room{k}").agg(F.sum("size").alias("words"))
-        bins = bins.withColumn("upto", F.sum("words").over(so_far))
-        # The bin that the room ends in; a source whose rows all fit has none.
-        border = bins.filter((F.col("upto") > F.col(f"room{k}")) & (F.col("upto") - F.col("words") <= F.col(f"room{k}")))
-        border = border.select(_KEY, F.col("bin").alias(f"bin{k}"), (F.col("upto") - F.col("words")).alias("base"))
-        totals = bins.groupBy(_KEY).agg(F.sum("words").alias("all_words"))
-        inside = free.join(border, _KEY).filter(F.col("bin") == F.col(f"bin{k}"))
-        inside = inside.withColumn("upto", F.col("base") + F.sum("size").over(Window.partitionBy(_KEY).orderBy("rank", "id")))
-        cut = inside.filter(F.col("upto") <= F.col(f"room{k}")).groupBy(_KEY).agg(F.max(F.struct("rank", "id")).alias("cut"), F.max("upto").alias("cut_words"))
+        room = f"room{k}"
+        free = _with_rank(sizes.drop("source"), plan, depth).filter(~_selected(k - 1) & F.col("rank").isNotNull() & (F.col("size") <= F.col(room)))
+        free = free.select(_KEY, "id", "size", "rank", "bin", room)
+        border = totals = None
+        for level in range(1, depth + 1):
+            fine = F.floor(F.col("bin") / BINS ** (depth - level)).alias("at")
+            rows = free.withColumn("base", F.lit(0).cast("long")) if border is None else free.join(border, _KEY).filter(F.floor(F.col("bin") / BINS ** (depth - level + 1)) == F.col("border"))
+            bins = rows.groupBy(_KEY, fine, room, "base").agg(F.sum("size").alias("words"))
+            bins = bins.withColumn("upto", F.col("base") + F.sum("words").over(Window.partitionBy(_KEY).orderBy("at")))
+            if totals is None:
+                totals = bins.groupBy(_KEY).agg(F.sum("words").alias("all_words"))
+            # The bin that the room ends in; a source whose rows all fit has none.
+            border = bins.filter((F.col("upto") > F.col(room)) & (F.col("upto") - F.col("words") <= F.col(room)))
+            border = border.select(_KEY, F.col("at").alias("border"), (F.col("upto") - F.col("words")).alias("base"))
+            if depth > 1:
+                border = materialise(border, "mix-border")
+        inside = free.join(border, _KEY).filter(F.col("bin") == F.col("border")).groupBy(_KEY, "rank", "id", "base", room).agg(F.sum("size").alias("words"))
+        inside = inside.withColumn("upto", F.col("base") + F.sum("words").over(Window.partitionBy(_KEY).orderBy("rank", "id")))
+        cut = inside.filter(F.col("upto") <= F.col(room)).groupBy(_KEY).agg(F.max(F.struct("rank", "id")).alias("cut"), F.max("upto").alias("cut_words"))
         found = totals.join(border, _KEY, "left").join(cut, _KEY, "left").select(
             F.col(_KEY),
-            F.coalesce(f"bin{k}", F.lit(BINS).cast("long")).alias(f"bin{k}"),
+            F.coalesce("border", F.lit(BINS**depth).cast("long")).alias(f"bin{k}"),
             F.col("cut.rank").alias(f"rank{k}"),
             F.col("cut.id").alias(f"id{k}"),
             F.when(F.col("base").isNull(), F.col("all_words")).otherwise(F.coalesce("cut_words", "base")).alias("got"),
         )
-        plan = plan.join(found, _KEY, "left").withColumn(f"room{k + 1}", F.col(f"room{k}") - F.coalesce("got", F.lit(0))).drop("got")
+        plan = plan.join(found, _KEY, "left").withColumn(f"room{k + 1}", F.col(room) - F.coalesce("got", F.lit(0))).drop("got")
         plan = materialise(plan, f"mix-pass{k}")
     return plan
 
 
 def _sizes(docs: DataFrame, id_col: str, text_col: str, source_col: str, seed: int) -> DataFrame:
     return docs.select(
-        _source_key(F.col(source_col)).alias(_KEY),
-        F.col(source_col).alias("source"),
-        F.col(id_col).alias("id"),
-        n_words(F.col(text_col)).alias("size"),
-        uniform(F.col(id_col), seed).alias("u"),
+        _source_key(column(source_col)).alias(_KEY),
+        column(source_col).alias("source"),
+        column(id_col).alias("id"),
+        n_words(column(text_col)).alias("size"),
+        uniform(column(id_col), seed).alias("u"),
     )
 
 
-def mix(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", source_col: str = "source", weights: tuple[int, ...] = WEIGHTS, most: float = 3.0, seed: int = 17, passes: int = PASSES) -> DataFrame:
+def mix(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", source_col: str = "source", weights: tuple[int, ...] = WEIGHTS, most: float = 3.0, seed: int = 17, passes: int = PASSES, bin_rows: int = BIN_ROWS) -> DataFrame:
     """One row per input row: ``doc_id, source, size, source_size, target, copies, taken`` (words, repeats counted)."""
     sizes = materialise(_sizes(docs, id_col, text_col, source_col, seed), "mix-sizes")
-    plan = sampling_plan(sizes, weights, most, passes)
-    times = F.col("copies") + _selected(passes).cast("long")
-    return _with_rank(sizes.drop("source"), plan).select(F.col("id").alias("doc_id"), "source", "size", "source_size", "target", times.alias("copies"), (times * F.col("size")).alias("taken"))
+    depth = _depth(sizes.count(), bin_rows)
+    plan = sampling_plan(sizes, weights, most, passes, depth)
+    times = _times(passes)
+    return _with_rank(sizes.drop("source"), plan, depth).select(F.col("id").alias("doc_id"), "source", "size", "source_size", "target", times.alias("copies"), (times * F.col("size")).alias("taken"))
 
 
-def mixed_documents(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", source_col: str = "source", weights: tuple[int, ...] = WEIGHTS, most: float = 3.0, seed: int = 17, passes: int = PASSES) -> DataFrame:
+def mixed_documents(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", source_col: str = "source", weights: tuple[int, ...] = WEIGHTS, most: float = 3.0, seed: int = 17, passes: int = PASSES, bin_rows: int = BIN_ROWS) -> DataFrame:
     """The rows of ``docs``, each repeated as often as the mix takes it.
 
     The decision is a function of the row and its source's plan, so texts are not shuffled to apply it.
     """
     sizes = materialise(_sizes(docs, id_col, text_col, source_col, seed), "mix-sizes")
-    plan = sampling_plan(sizes, weights, most, passes)
-    row = F.struct(*docs.columns).alias("__row")
-    keyed = docs.select(row, _source_key(F.col(source_col)).alias(_KEY), F.col(id_col).alias("id"), n_words(F.col(text_col)).alias("size"), uniform(F.col(id_col), seed).alias("u"))
-    times = (F.col("copies") + _selected(passes).cast("long")).cast("int")
-    taken = _with_rank(keyed, plan).filter("size > 0").select("__row", F.explode(F.array_repeat(F.lit(0), times)))
+    depth = _depth(sizes.count(), bin_rows)
+    plan = sampling_plan(sizes, weights, most, passes, depth)
+    row = F.struct(*map(column, docs.columns)).alias("__row")
+    keyed = docs.select(row, _source_key(column(source_col)).alias(_KEY), column(id_col).alias("id"), n_words(column(text_col)).alias("size"), uniform(column(id_col), seed).alias("u"))
+    taken = _with_rank(keyed, plan, depth).filter("size > 0").select("__row", F.explode(F.array_repeat(F.lit(0), _times(passes).cast("int"))))
     return taken.select("__row.*")
 
 
 def oracle() -> str:
-    """The same mix in DuckDB SQL for the default parameters."""
+    """The same mix in DuckDB SQL for the default parameters, with one running sum a pass instead of bins."""
     parts = [
         f"""with sizes as (
   select doc_id as id, source, case when source is null then '-' else '+' || source end as k,
@@ -174,19 +216,24 @@ shared as (select max(level) as level from levels where level < source_size * 3.
 targets as (select k, source, source_size, case when l.level >= source_size * 3.0::double / weight then source_size * 3.0::double else weight * s.level end as target
   from levels l, shared s),
 base as (select *, case when source_size > 0 then floor(target / source_size) else 0 end::bigint as copies from targets),
-rest as (select *, target - copies * source_size as room from base),
-state0 as (select s.id, s.k, s.size, s.u, r.room, false as chosen,
-    case when source_size > 0 and room > 0 then s.u / (1.0::double - s.u) * ((1.0::double - room / source_size) / (room / source_size)) end as rnk
-  from sizes s join rest r on s.k = r.k)"""
+rest as (select *, target - copies * source_size as words_left from base),
+counted as (select k, size, count(*) as n from sizes where size > 0 group by k, size),
+steps as (select c.k, c.size, r.words_left, (r.source_size - sum(c.size * c.n) over w)::bigint as above, (sum(c.size * c.size * c.n) over w)::double as squares
+  from counted c join rest r on c.k = r.k where r.words_left > 0 window w as (partition by c.k order by c.size)),
+scales as (select k, max_by(squares / (words_left - above), size) as scale, max_by(words_left - above, size) as room
+  from steps where size * (words_left - above) < squares group by k),
+state0 as (select s.id, s.k, s.size, coalesce(c.room, 0) as room, s.size > 0 and coalesce(s.size >= c.scale, false) as sure, false as chosen,
+    case when s.size > 0 and s.size < c.scale then s.u / (1.0::double - s.u) * ((c.scale - s.size) / s.size) end as rnk
+  from sizes s left join scales c on s.k = c.k)"""
     ]
     for k in range(1, PASSES + 1):
         parts.append(
-            f"""free{k} as (select *, sum(size) over (partition by k order by rnk, id)::bigint as upto from state{k - 1} where not chosen and size > 0 and size <= room and rnk is not null),
+            f"""free{k} as (select *, sum(size) over (partition by k order by rnk, id)::bigint as upto from state{k - 1} where not chosen and size <= room and rnk is not null),
 cut{k} as (select k, max(upto) as got, max(row(rnk, id)) as cut from free{k} where upto <= room group by k),
-state{k} as (select s.id, s.k, s.size, s.u, s.room - coalesce(c.got, 0) as room,
-    s.chosen or (s.size > 0 and s.size <= s.room and s.rnk is not null and c.cut is not null and row(s.rnk, s.id) <= c.cut) as chosen, s.rnk
+state{k} as (select s.id, s.k, s.size, s.room - coalesce(c.got, 0) as room, s.sure,
+    s.chosen or (s.size <= s.room and s.rnk is not null and c.cut is not null and row(s.rnk, s.id) <= c.cut) as chosen, s.rnk
   from state{k - 1} s left join cut{k} c on s.k = c.k)"""
         )
     return ",\n".join(parts) + f"""
-select s.id as doc_id, s.size, r.source_size, r.target, ((r.copies + s.chosen::bigint) * s.size)::bigint as taken
+select s.id as doc_id, s.size, r.source_size, r.target, ((r.copies + s.sure::bigint + s.chosen::bigint) * s.size)::bigint as taken
 from state{PASSES} s join rest r on s.k = r.k"""

@@ -63,11 +63,44 @@ def test_documents_are_repeated_as_decided(make_docs):
     assert got == want
 
 
-def test_inclusion_follows_the_share(make_docs):
-    """Over many documents the sampled share is the source's, whatever the size of a document."""
-    data = [(i, "w " * (1 + i % 7), "s" if i % 4 else "t") for i in range(4000)]
-    got = mixing.mix(make_docs(data)).filter("source = 't'").groupBy("size").agg(F.avg("copies").alias("c"), F.first("target").alias("t"), F.first("source_size").alias("w")).collect()
-    assert all(abs(r["c"] - r["t"] / r["w"]) < 0.15 for r in got)
+def test_inclusion_odds_follow_the_words(make_docs):
+    """Over many seeds a document is sampled as often as its words over the source's scale; those above the scale always."""
+    data = [(i, "w " * (1 + i % 9 if i % 50 != 1 else 60), "s" if i % 4 else "t") for i in range(1200)] + [(2000 + i, "w " * 900, "u") for i in range(8)]
+    docs = make_docs(data, extra=False)
+    sizes = mixing._sizes(docs, "doc_id", "text", "source", 0)
+    targets = mixing.source_targets(sizes.select(mixing._KEY, "source", "size"))
+    plan = {r["source"]: r for r in mixing.inclusion_scales(sizes, targets).collect()}
+    for name, r in plan.items():  # the scale is the one at which expected words are the rest of the target
+        own = [len(t.split()) for _, t, s in data if s == name]
+        assert abs(sum(w * min(1.0, w / r["scale"]) for w in own) - r["rest"]) < 1e-6 * max(1.0, r["rest"])
+    seeds, taken, want = 16, {}, {}
+    for seed in range(seeds):
+        for r in mixing.mix(docs, seed=seed, passes=1).filter("size > 0").collect():
+            p = plan[r["source"]]
+            key = (r["source"], r["size"])
+            taken.setdefault(key, []).append(r["copies"] - p["copies"])
+            want[key] = min(1.0, r["size"] / p["scale"])
+    assert any(w == 1.0 for w in want.values()) and len({round(w, 6) for w in want.values()}) > 4
+    for key, hits in taken.items():
+        share = sum(hits) / len(hits)
+        if want[key] == 1.0:
+            assert share == 1.0
+        else:  # five standard errors, and what cutting at a number of words shifts
+            assert abs(share - want[key]) <= 5 * (want[key] * (1 - want[key]) / len(hits)) ** 0.5 + 0.03
+
+
+def test_finer_bins_give_the_same(make_docs):
+    docs = make_docs(rows())
+    assert mixing._depth(10, 4096) == 1 and mixing._depth(1500, 1) == 2 and mixing._depth(10**10, 4096) == 3
+    one = sorted((r["doc_id"], r["taken"]) for r in mixing.mix(docs).collect())
+    assert one == sorted((r["doc_id"], r["taken"]) for r in mixing.mix(docs, bin_rows=1).collect())
+
+
+def test_very_long_texts_and_column_names(make_docs):
+    docs = make_docs([(i, "w " * (50_000 if i == 7 else 20), "a") for i in range(400)] + [(1000 + i, "w " * 30, "b") for i in range(900)]).withColumnRenamed("id", "odd.name")
+    got = mixing.mix(docs).groupBy("source", "target").agg(F.sum("taken").alias("t")).collect()
+    assert all(abs(r["t"] - r["target"]) <= max(0.01 * r["target"], 60) for r in got)
+    assert mixing.mixed_documents(docs).columns == docs.columns
 
 
 def test_empty_and_blank(make_docs):
