@@ -23,7 +23,7 @@ def test_round_trip(make_docs):
     n = len(flat)
     assert all(s["n_sequences"] == 16 and s["first_slot"] == s["shard"] * 16 for s in shards[:-1]) and sum(s["n_sequences"] for s in shards) == n
     stream = flat[order.permuted(np.arange(n), n)].ravel()
-    enc, texts, own = order.encoder(), [], []
+    enc, texts, own = order.encoder(open(order.VOCABULARY, "rb").read()), [], []
     for t in stream.tolist():
         if t == order.END:
             texts.append(enc.decode(own))
@@ -35,6 +35,19 @@ def test_round_trip(make_docs):
     assert sorted(texts[: len(ROWS)]) == sorted(r[1] or "" for r in ROWS)
 
 
+def test_shards_do_not_depend_on_the_layout_of_the_input(spark, make_docs):
+    docs = make_docs([*ROWS, (None, "no name"), (None, None), (None, "no name")])
+    read = lambda d: [(r["shard"], r["crc32"], bytes(r["payload"])) for r in order.training_shards(d, length=64, shard_rows=16).orderBy("shard").collect()]
+    one = read(docs)
+    assert one == read(docs.repartition(3)) and one == read(docs.orderBy("text").coalesce(1))
+    now = spark.conf.get("spark.sql.shuffle.partitions")
+    try:
+        spark.conf.set("spark.sql.shuffle.partitions", "7")
+        assert one == read(docs)
+    finally:
+        spark.conf.set("spark.sql.shuffle.partitions", now)
+
+
 def test_resumable_reads(spark, make_docs, tmp_path):
     path = f"file://{tmp_path}/shards"
     order.write_shards(make_docs(ROWS), path, length=64, shard_rows=16)
