@@ -69,7 +69,84 @@ def test_cholesky_score_is_the_density_ratio():
     assert np.allclose(model.log_odds(x), logs[1] - logs[0])
 
 
-def test_network_learns_a_word_and_its_gradient_is_right():
+def test_fit_is_the_dense_computation(spark):
+    """Sums over partitions against numpy on the whole matrix."""
+    rng = np.random.default_rng(4)
+    n = quality.N
+    x = rng.standard_normal((400, n)) * rng.uniform(0.5, 3, n) + rng.uniform(-2, 2, n)
+    y = (rng.random(400) < 0.3).astype(int)
+    x[y == 1] += 0.7
+    rows = spark.createDataFrame([(r.tolist(), int(k)) for r, k in zip(x, y, strict=True)], "stats array<double>, label int").repartition(5)
+    model = quality.fit(rows)
+    centre, scale = x.mean(0), x.std(0)
+    z = (x - centre) / scale
+    pooled = sum((z[y == c] - z[y == c].mean(0)).T @ (z[y == c] - z[y == c].mean(0)) for c in (0, 1)) / len(z)
+    logs = []
+    for c in (0, 1):
+        own = z[y == c]
+        toward = max(quality.TOWARDS_POOLED, n / (n + len(own)))
+        cov = (1 - toward) * np.cov(own.T, bias=True) + toward * pooled
+        cov = (1 - quality.TOWARDS_ROUND) * cov + quality.TOWARDS_ROUND * np.trace(cov) / n * np.eye(n)
+        away = z - own.mean(0)
+        logs.append(np.log(len(own) / len(z)) - 0.5 * np.linalg.slogdet(cov)[1] - 0.5 * np.einsum("ij,jk,ik->i", away, np.linalg.inv(cov), away))
+    assert np.allclose(model.log_odds(x), logs[1] - logs[0], rtol=1e-6, atol=1e-6)
+    assert quality.fit(rows.filter("label = 1")) is None
+
+
+def test_gradient_is_that_of_the_loss():
+    """Central differences of the weighted cross-entropy, in double precision."""
+    rng = np.random.default_rng(9)
+    net = toxicity.ConvNet.fresh(seed=1)
+    net.tables, net.filters = net.tables.astype(float) * 3, [f.astype(float) for f in net.filters]
+    net.bias, net.out, net.out_bias = rng.normal(0, 0.1, toxicity.UNITS), net.out.astype(float), 0.2
+    sizes = [7, 1, 0, 12]
+    first = np.concatenate([[0], np.cumsum(sizes)])
+    ids = rng.integers(0, toxicity.BUCKETS, (20, toxicity.TABLES)).astype(np.int32)
+    labels, weight = np.array([1, 0, 1, 0]), np.array([0.5, 1.0, 0.7, 0.3])
+
+    def loss():
+        left = toxicity.words_left(first)
+        total = 0.0
+        for r in range(4):
+            pooled = np.zeros(toxicity.UNITS)
+            if sizes[r]:
+                own = slice(first[r], first[r + 1])
+                acts = net.activations(ids[own], left[own])[1].astype(float)
+                pooled = np.maximum(acts.max(0) + net.bias, 0)
+            z = pooled @ net.out + net.out_bias
+            total += weight[r] * (np.log1p(np.exp(-z)) if labels[r] else np.log1p(np.exp(z)))
+        return total
+
+    g = toxicity.gradients(net, ids, first, labels, weight)
+    table = np.zeros_like(net.tables[1])
+    np.add.at(table, ids[g.words, 1], g.rows)
+    checks = [(net.bias, g.bias), (net.out, g.out), *zip(net.filters, g.filters, strict=True), (net.tables[1], table)]
+    for value, slope in checks:
+        flat, want = value.reshape(-1), slope.reshape(-1)
+        where = np.argsort(-np.abs(want))[:6]
+        for i in where:
+            old, step = flat[i], 1e-2
+            flat[i] = old + step
+            up = loss()
+            flat[i] = old - step
+            down = loss()
+            flat[i] = old
+            assert abs((up - down) / (2 * step) - want[i]) <= 0.03 * abs(want).max() + 1e-4
+
+
+def test_labels_that_disagree_and_a_bounded_sample(spark, make_docs, monkeypatch):
+    rng = np.random.default_rng(1)
+    rows = [(i, " ".join(f"w{rng.integers(50)}" for _ in range(40)) + (" awful" if i % 2 else "")) for i in range(120)]
+    docs = make_docs(rows + rows[:5])
+    labels = spark.createDataFrame([(i, i % 2) for i in range(120)] + [(i, 0) for i in range(120)], "doc_id long, toxic int")
+    one, two = ([(r["doc_id"], r["score"]) for r in toxicity.toxicity_scores(docs, x, positives=30, negatives=30).orderBy("doc_id").collect()] for x in (labels, labels.repartition(9)))
+    assert one == two and np.mean([(s >= 0.5) == (i % 2) for i, s in one]) > 0.9
+    monkeypatch.setattr(toxicity, "SAMPLE_BYTES", 10 * 40 * 2 * toxicity.TABLES)
+    source = docs.selectExpr("doc_id as id", "text")
+    assert 2 <= toxicity._sample(source, labels.selectExpr("doc_id as id", "toxic as label").groupBy("id").agg({"label": "max"}).toDF("id", "label"), 30, 30).num_rows <= 10
+
+
+def test_network_learns_a_word():
     rng = np.random.default_rng(2)
     ids = [rng.integers(0, toxicity.BUCKETS, (30, toxicity.TABLES)).astype(np.uint16) for _ in range(300)]
     labels = np.arange(300) % 2
