@@ -23,7 +23,7 @@ from pyspark.sql import functions as F
 
 from pairjoin.llm import words
 from pairjoin.llm.folds import remainder
-from pairjoin.llm.scratch import materialise
+from pairjoin.llm.scratch import column, materialise, text_key, without_texts
 
 STATISTICS = ("words", "length", "length_spread", "upper", "symbols", "shouts", "bars", "repeats", "distinct", "top", "digits", "lines", "short", "capitals", "pauses", "pairs")
 N = len(STATISTICS)
@@ -101,14 +101,17 @@ def statistics(piece: words.Piece) -> np.ndarray:
 def _measure(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
     plain = words.white_space_words()
     for batch in batches:
-        for p in words.pieces(batch.column(1), plain):
+        for p in words.pieces(batch.column(3), plain):
             stats = statistics(p)
-            yield pa.RecordBatch.from_arrays([batch.column(0).slice(p.first, p.n), words.list_array(stats.ravel(), np.arange(p.n + 1) * N, pa.float64())], names=["id", "stats"])
+            named = [batch.column(c).slice(p.first, p.n) for c in range(3)]
+            yield pa.RecordBatch.from_arrays([*named, words.list_array(stats.ravel(), np.arange(p.n + 1) * N, pa.float64())], names=["id", "hash", "bytes", "stats"])
 
 
 def document_statistics(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
-    """``id, stats`` of each row: all a model ever sees of a document."""
-    return docs.select(F.col(id_col).cast("long").alias("id"), F.col(text_col).alias("text")).mapInArrow(words.released(_measure), "id long, stats array<double>")
+    """``id, hash, bytes, stats`` of each row: all a model ever sees of a document, and what its text is told apart by."""
+    key = text_key(column(text_col))
+    rows = docs.select(column(id_col).cast("long").alias("id"), key["hash"].alias("hash"), key["bytes"].alias("bytes"), column(text_col).alias("text"))
+    return rows.mapInArrow(words.released(_measure), "id long, hash long, bytes int, stats array<double>")
 
 
 def _matrix(column: pa.Array) -> np.ndarray:
@@ -179,35 +182,30 @@ def fit(labelled: DataFrame) -> Discriminant | None:
 def _scorer(model: Discriminant | None):
     def kernel(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
-            x = _matrix(batch.column(1))
+            x = _matrix(batch.column(3))
             score = model.score(x) if model else np.full(len(x), 0.5)
-            yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(score), pa.array((score >= 0.5).astype(np.int32))], names=["doc_id", "score", "predicted"])
+            yield pa.RecordBatch.from_arrays([*(batch.column(c) for c in range(3)), pa.array(score), pa.array((score >= 0.5).astype(np.int32))], names=["doc_id", "hash", "bytes", "score", "predicted"])
 
     return kernel
 
 
-def quality_scores(docs: DataFrame, labels: DataFrame, folds: int = 3, held_out: int = 1, id_col: str = "doc_id", text_col: str = "text", label_col: str = "quality") -> DataFrame:
-    """``doc_id, held_out, score, predicted`` of each row; labels of the held-out fold are never read."""
+def _scored(docs: DataFrame, labels: DataFrame, folds: int, held_out: int, id_col: str, text_col: str, label_col: str) -> DataFrame:
     stats = materialise(document_statistics(docs, id_col, text_col), "quality-stats")
-    known = labels.select(F.col(id_col).cast("long").alias("id"), F.col(label_col).alias("label")).filter(remainder(F.col("id"), folds) != held_out)
+    known = labels.select(column(id_col).cast("long").alias("id"), column(label_col).alias("label")).filter(remainder(F.col("id"), folds) != held_out)
     model = fit(stats.join(known, "id").select("stats", "label"))
-    scored = stats.mapInArrow(words.released(_scorer(model)), "doc_id long, score double, predicted int")
-    return scored.select("doc_id", (remainder(F.col("doc_id"), folds) == held_out).alias("held_out"), "score", "predicted")
+    return stats.mapInArrow(words.released(_scorer(model)), "doc_id long, hash long, bytes int, score double, predicted int")
 
 
-def _keeper(model: Discriminant | None, text_at: int):
-    def kernel(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        plain = words.white_space_words()
-        for batch in batches:
-            good = [model.score(statistics(p)) >= 0.5 if model else np.ones(p.n, bool) for p in words.pieces(batch.column(text_at), plain)]
-            yield batch.filter(pa.array(np.concatenate(good) if good else np.zeros(0, bool)))
-
-    return kernel
+def quality_scores(docs: DataFrame, labels: DataFrame, folds: int = 3, held_out: int = 1, id_col: str = "doc_id", text_col: str = "text", label_col: str = "quality") -> DataFrame:
+    """``doc_id, held_out, score, predicted`` of each row; labels of the held-out fold are never read."""
+    scored = _scored(docs, labels, folds, held_out, id_col, text_col, label_col)
+    return scored.select("doc_id", (remainder(F.col("doc_id"), folds) == held_out).alias("held_out"), "score", "predicted")
 
 
 def good_documents(docs: DataFrame, labels: DataFrame, folds: int = 3, held_out: int = 1, id_col: str = "doc_id", text_col: str = "text", label_col: str = "quality") -> DataFrame:
-    """The rows of ``docs`` that the classifier accepts, all columns kept; texts are not shuffled to decide."""
-    stats = document_statistics(docs, id_col, text_col)
-    known = labels.select(F.col(id_col).cast("long").alias("id"), F.col(label_col).alias("label")).filter(remainder(F.col("id"), folds) != held_out)
-    model = fit(stats.join(known, "id").select("stats", "label"))
-    return docs.mapInArrow(words.released(_keeper(model, docs.columns.index(text_col))), docs.schema)
+    """The rows of ``docs`` that the classifier accepts, all columns kept.
+
+    A score follows from the text alone, so rejected texts are written by their keys and taken out by them.
+    """
+    rejected = _scored(docs, labels, folds, held_out, id_col, text_col, label_col).filter("predicted = 0").select("hash", "bytes").distinct()
+    return without_texts(docs, materialise(rejected, "quality-rejected"), text_col)
