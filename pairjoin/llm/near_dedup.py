@@ -27,7 +27,7 @@ from pyspark.sql import functions as F
 
 from pairjoin.llm import words
 from pairjoin.plans.components import components
-from pairjoin.llm.scratch import broadcast_if_small, materialise
+from pairjoin.llm.scratch import broadcast_if_small, column, materialise
 
 K_WORDS = 5
 RING = 1 << 20
@@ -132,7 +132,7 @@ def _open_bands(bands: DataFrame, roots: DataFrame) -> DataFrame:
 
 def near_groups(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", percent: int = 75) -> DataFrame:
     """One row per input row: ``doc_id, n_shingles, class_id, component_id, kept``."""
-    source = docs.select(F.col(id_col).cast("long").alias("id"), F.col(text_col).alias("text"))
+    source = docs.select(column(id_col).cast("long").alias("id"), column(text_col).alias("text"))
     signed = materialise(source.mapInArrow(words.released(_sign), _SIGNED), "signatures")
     classes = signed.filter("n_shingles > 0").groupBy("class_a", "class_b").agg(F.min("id").alias("class_id"))
     member = materialise(signed.select("id", "class_a", "class_b", "n_shingles").join(classes, ["class_a", "class_b"], "left").drop("class_a", "class_b"), "classes")
@@ -201,4 +201,4 @@ def deduplicate(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text",
     """One document of each component, with all its columns; rows with a null identifier stay."""
     out = near_groups(docs, id_col, text_col, percent).filter("not kept").select(F.col("doc_id").alias("__gone")).distinct()
     out = materialise(out, "near-copies")
-    return docs.join(broadcast_if_small(out), docs[id_col] == out["__gone"], "left_anti")
+    return docs.join(broadcast_if_small(out), column(id_col) == F.col("__gone"), "left_anti")
