@@ -1,7 +1,7 @@
 """Intermediate tables in the folder that driver and executors share.
 
-The folder is the session's ``spark.checkpoint.dir``; only where that is unset (tests, local runs) a
-folder of our own is used.  Files are read back as ordinary Parquet, so a lost executor costs a re-read,
+The folder is the session's ``spark.checkpoint.dir``; only where that is unset and all runs in one process (tests, local runs) a
+folder of our own is used: executors of a cluster would write to their own disks.  Files are read back as ordinary Parquet, so a lost executor costs a re-read,
 never a recomputation of the lineage behind them.
 """
 
@@ -23,6 +23,9 @@ def shared_folder(spark: SparkSession) -> str:
     folder = spark.conf.get("spark.checkpoint.dir", None)
     if folder:
         return folder.rstrip("/")
+    master = spark.sparkContext.master
+    if not (master == "local" or master.startswith("local[")):
+        raise ValueError(f"spark.checkpoint.dir names no shared folder, and {master} has other machines or processes than the driver's")
     if not _LOCAL:
         _LOCAL.append("file://" + tempfile.mkdtemp(prefix="pairjoin-"))
     return _LOCAL[0]
