@@ -12,21 +12,25 @@ from dataclasses import dataclass, field
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import DataFrame
+from pyspark.sql import Column, DataFrame, Observation
 from pyspark.sql import functions as F
+from pyspark.sql.window import Window
 
 from pairjoin.functions.gridding import FAR, Grid, border_gap, least_d2, neighbours, rectangles, with_cells
-from pairjoin.operators.related import joint_extent, knn_join, near_edges
+from pairjoin.operators.related import joint_extent, knn_join, near_edges, near_pairs_bound
 from pairjoin.plans import kernels
-from pairjoin.plans.components import components
 from pairjoin.plans.options import JoinOptions
-from pairjoin.plans.scratch import materialise
-from pairjoin.sources.points import validate
+from pairjoin.plans.scratch import materialise, materialise_counted, observed
+from pairjoin.sources.points import summaries
+from pairjoin.sources.tables import load_box
 
 PAIRS = "a_id long, b_id long, d2 long, units long, round int, stage string"
 _OUT = "kind string, id long, other long, x long, y long, left long, d2 long, units long, round int"
 _LEFT = ["id", "x", "y", "left"]
 ONE_TASK_EDGES = 2_000_000
+EDGES_A_ROW = 16  # distances of a ring round for each waiting point, at most
+INNER_ROUNDS = 6  # of mutual choices over edges that do not fit a task
+DEEPEST = 16  # halvings of a tile's side
 
 
 @dataclass
@@ -43,6 +47,7 @@ class Run:
     rounds: list[dict] = field(default_factory=list)
     started: float = field(default_factory=time.time)
     total: int = 0  # units the join can give
+    empty_distances: int = 0  # evaluated in rounds that found no edge
 
     @property
     def remaining(self) -> int:
@@ -61,12 +66,10 @@ class Run:
 
 
 def start(a: DataFrame, b: DataFrame) -> Run:
-    sides = []
-    for df, name in ((a, "A"), (b, "B")):
-        n, extent = validate(df, name)
-        sides.append((df.select("id", "x", "y", F.col("cap").cast("long").alias("left")), n, extent))
-    units = [int(s[0].agg(F.sum("left")).first()[0] or 0) for s in sides]
-    run = Run(sides[0][0], sides[1][0], sides[0][1], sides[1][1], units[0], units[1], joint_extent(sides[0][2], sides[1][2]))
+    """One job checks and measures both sides."""
+    of_a, of_b = summaries((a, "A"), (b, "B"))
+    left = [df.select("id", "x", "y", F.col("cap").cast("long").alias("left")) for df in (a, b)]
+    run = Run(*left, of_a.rows, of_b.rows, of_a.units, of_b.units, joint_extent(of_a.extent, of_b.extent))
     run.total = run.remaining
     return run
 
@@ -78,7 +81,7 @@ def _no_pairs(run: Run) -> DataFrame:
 # --- tiles: one kernel per group of points, survivors come back with the pairs
 
 
-def _tile_kernel(exact: bool, refine: bool, k: int):
+def _tile_kernel(exact: bool, opts: JoinOptions):
     kinds = [pa.string(), *[pa.int64()] * 7, pa.int32()]
     names = ["kind", "id", "other", "x", "y", "left", "d2", "units", "round"]
 
@@ -87,7 +90,7 @@ def _tile_kernel(exact: bool, refine: bool, k: int):
         col = {c: table[c].to_numpy() for c in ("id", "x", "y", "left", "bound")}
         a, b = (kernels.Side.of(*(col[c][side == s] for c in ("id", "x", "y", "left", "bound"))) for s in (0, 1))
         work = kernels.Work()
-        found = kernels.assign(a, b, k, work) if exact else kernels.sweep(a, b, work, refine)
+        found = kernels.assign(a, b, opts.k, work) if exact else kernels.sweep(a, b, work, opts.refine, opts.x_prune)
         parts = []
         if found:
             i, j, d, u, r = (np.array(v, np.int64) for v in zip(*found, strict=True))
@@ -97,22 +100,26 @@ def _tile_kernel(exact: bool, refine: bool, k: int):
             live = np.flatnonzero(s.left > 0)
             none = np.zeros(len(live), np.int64)
             parts.append((np.full(len(live), name), s.ids[live], none, s.x[live], s.y[live], s.left[live], none, none, none))
-        parts.append((np.array(["m"]), *(np.array([v], np.int64) for v in (0, 0, 0, 0, work.list_bytes, work.distances, work.candidates, work.rounds))))
+        parts.append((np.array(["m"]), *(np.array([v], np.int64) for v in (len(side), 0, 0, 0, work.list_bytes, work.distances, work.candidates, work.rounds))))
         return pa.Table.from_arrays([pa.array(np.concatenate(c), k) for c, k in zip(zip(*parts, strict=True), kinds, strict=True)], names=names)
 
     return kernel
 
 
-def _tiles(run: Run, a: DataFrame, b: DataFrame, stage: str, exact: bool = False, refine: bool = True, k: int = 16) -> DataFrame:
+def _tiles(run: Run, a: DataFrame, b: DataFrame, stage: str, opts: JoinOptions, exact: bool = False) -> DataFrame:
     """Run a kernel per ``tile`` over both sides, each with ``tile`` and ``bound``; commits the round."""
     cols = ["tile", *_LEFT, "bound"]
     both = a.select(*cols, F.lit(0).alias("side")).unionByName(b.select(*cols, F.lit(1).alias("side")))
-    out = materialise(both.groupBy("tile").applyInArrow(_tile_kernel(exact, refine, k), _OUT), "tiles")
-    sums = {r["kind"]: r for r in out.groupBy("kind").agg(F.count(F.lit(1)).alias("n"), F.sum("left").alias("left"), F.sum("units").alias("units"), F.sum("d2").alias("d2"), F.max("round").alias("rounds")).collect()}
-    count = lambda kind, what: int(sums[kind][what] or 0) if kind in sums else 0
+    found = both.groupBy("tile").applyInArrow(_tile_kernel(exact, opts), _OUT)
+    of = lambda kind, what="left": F.sum(F.when(F.col("kind") == kind, F.col(what)))
+    counts = {f"n_{k}": F.count_if(F.col("kind") == k) for k in "abpm"}
+    sums = {"left_a": of("a"), "left_b": of("b"), "units": of("p", "units"), "distances": of("m", "d2"), "candidates": of("m", "units"), "list_bytes": of("m"), "inner": F.max("round")}
+    widest = F.max(F.when(F.col("kind") == "m", F.col("id")))
+    out, got = materialise_counted(found, "tiles", **counts, **sums, widest=widest)
+    got = {k: int(v or 0) for k, v in got.items()}
     run.a, run.b = (out.filter(F.col("kind") == s).select(*_LEFT) for s in "ab")
-    run.n_a, run.n_b, run.units_a, run.units_b = count("a", "n"), count("b", "n"), count("a", "left"), count("b", "left")
-    run.record(stage, count("p", "n"), count("p", "units"), distances=count("m", "d2"), candidates=count("m", "units"), inner_rounds=count("m", "rounds"), list_bytes=count("m", "left"))
+    run.n_a, run.n_b, run.units_a, run.units_b = got["n_a"], got["n_b"], got["left_a"], got["left_b"]
+    run.record(stage, got["n_p"], got["units"], distances=got["distances"], candidates=got["candidates"], inner_rounds=got["inner"], list_bytes=got["list_bytes"], tiles=got["n_m"], widest_tile=got["widest"])
     return out.filter("kind = 'p'").select(F.col("id").alias("a_id"), F.col("other").alias("b_id"), "d2", "units", F.lit(len(run.rounds)).alias("round"), F.lit(stage).alias("stage"))
 
 
@@ -121,21 +128,54 @@ def _whole(df: DataFrame) -> DataFrame:
 
 
 def _finish(run: Run, stage: str, opts: JoinOptions) -> DataFrame:
-    """The rest in one task; only ever called for survivors within ``tail_rows`` or a lone tile."""
-    return _tiles(run, _whole(run.a), _whole(run.b), stage, exact=True, k=opts.k)
+    """The rest in one task; only ever called for survivors within ``tail_rows`` or ``tile_rows``."""
+    return _tiles(run, _whole(run.a), _whole(run.b), stage, opts, exact=True)
+
+
+def _split(sides: list[DataFrame], grid: Grid, layout: str, tile_rows: int) -> list[DataFrame]:
+    """Both sides with fuller tiles halved (per axis; stripes along x only) until none holds more than ``tile_rows`` points.
+
+    What leaves a part is also bounded by the part's own border.  Of the counts only the number of full parts comes to the driver;
+    there are at most rows / ``tile_rows`` of them.  Points that coincide stay together, as no cut takes them apart.
+    """
+    node, own = ["tile", "level", "px", "py"], ["tile", *_LEFT, "bound", "ox", "oy"]
+    width = grid.side if layout == "cells" else grid.side * grid.per_axis
+    part_of = lambda c, level: F.floor(F.col(c) * F.pow(F.lit(2.0), level) / F.lit(float(width))).cast("long")
+    now = [df.select(*own, F.lit(0).alias("level"), F.lit(0).cast("long").alias("px"), F.lit(0).cast("long").alias("py")) for df in sides]
+    for _ in range(DEEPEST):
+        count = now[0].select(*node).unionByName(now[1].select(*node)).groupBy(*node).agg(F.count(F.lit(1)).alias("n"))
+        full, got = materialise_counted(count.filter(F.col("n") > tile_rows).select(*node, F.lit(1).alias("full")), "full-tiles", n=F.count(F.lit(1)))
+        if not got["n"]:
+            break
+        marks = F.broadcast(full) if got["n"] <= 500_000 else full
+        now = [df.join(marks, node, "left").withColumn("level", F.col("level") + F.coalesce("full", F.lit(0))) for df in now]
+        now = [df.select(*own, "level", part_of("ox", F.col("level")).alias("px"), (part_of("oy", F.col("level")) if layout == "cells" else F.col("py")).alias("py")) for df in now]
+    gaps = [g for c, q in ((("ox", "px"), ("oy", "py")) if layout == "cells" else (("ox", "px"),)) for g in _gaps(F.col(c), F.col(q), F.col("level"), width)]
+    cut, gap = F.col("level") > 0, F.least(*gaps)
+    bound = F.when(cut, F.least(F.col("bound"), gap * gap)).otherwise(F.col("bound"))
+    return [df.select(*_LEFT, F.when(cut, F.xxhash64(*node)).otherwise(F.col("tile")).alias("tile"), bound.alias("bound")) for df in now]
+
+
+def _gaps(offset: Column, part: Column, level: Column, side: int) -> tuple[Column, Column]:
+    """Distances to the nearest whole coordinates outside of a part of a tile, along one axis."""
+    whole = F.pow(F.lit(2.0), level).cast("long")
+    edge = lambda p: F.floor((p * F.lit(side) + whole - 1) / whole).cast("long")
+    return offset - edge(part) + 1, edge(part + 1) - offset
 
 
 def _bounded(own: DataFrame, other: DataFrame, grid: Grid, layout: str, bound: str) -> DataFrame:
-    """``own`` with its tile and the squared distance that opponents outside the tile keep at least."""
+    """``own`` with its tile, its place in it, and the squared distance that opponents outside the tile keep at least."""
     cells = with_cells(own, grid)
     gap = border_gap(F.col("x"), F.col("y"), F.col("cx"), F.col("cy"), grid)
-    gy = F.col("y") - F.lit(grid.y0) - F.col("cy") * grid.side
+    ox, oy = F.col("x") - F.lit(grid.x0), F.col("y") - F.lit(grid.y0) - F.col("cy") * grid.side
     if layout == "stripes":
-        gap, tile = F.least(gy + 1, F.lit(grid.side) - gy), F.col("cy")
+        gap, tile = F.least(oy + 1, F.lit(grid.side) - oy), F.col("cy")
     else:
-        tile = F.col("cy") * (grid.per_axis + 1) + F.col("cx")
+        ox, tile = ox - F.col("cx") * grid.side, F.col("cy") * (grid.per_axis + 1) + F.col("cx")
+    cells = cells.withColumns({"tile": tile, "ox": ox, "oy": oy})
+    cols = [*_LEFT, "tile", "ox", "oy"]
     if bound == "loose":
-        return cells.select(*_LEFT, tile.alias("tile"), (gap * gap).alias("bound"))
+        return cells.select(*cols, (gap * gap).alias("bound"))
     fine = with_cells(other, grid)
     if layout == "stripes":
         # Finer cells along the stripe make the border follow the points.
@@ -147,18 +187,23 @@ def _bounded(own: DataFrame, other: DataFrame, grid: Grid, layout: str, bound: s
         keys = ["cx", "cy"]
     beyond = (gap + grid.side) * (gap + grid.side)
     joined = cells.join(rects, keys, "left")
-    return joined.select(*_LEFT, tile.alias("tile"), F.least(beyond, least_d2(F.col("x"), F.col("y"), F.col("rects"))).alias("bound"))
+    return joined.select(*cols, F.least(beyond, least_d2(F.col("x"), F.col("y"), F.col("rects"))).alias("bound"))
 
 
 def _cells_rounds(run: Run, opts: JoinOptions, layout: str, method: str) -> Iterator[DataFrame]:
     bound = "loose" if (opts.bound == "basic" if layout == "cells" else opts.border == "stripe") else "tight"
     grid = Grid.over(run.extent, opts.cells(method))
     while not run.done:
-        if grid.per_axis <= 1 or run.rows <= opts.tail_rows:
+        if run.rows <= opts.tail_rows or (grid.per_axis <= 1 and run.rows <= opts.tile_rows):
             yield _finish(run, f"{method}-last", opts)
             return
-        a, b = _bounded(run.a, run.b, grid, layout, bound), _bounded(run.b, run.a, grid, layout, bound)
-        yield _tiles(run, a, b, f"{method}-{grid.per_axis}", refine=opts.refine)
+        if grid.per_axis <= 1:  # too many for one tile
+            yield from ring_rounds(run, opts.but(cells_per_axis=None))
+            return
+        sides = [_bounded(run.a, run.b, grid, layout, bound), _bounded(run.b, run.a, grid, layout, bound)]
+        if run.rows > opts.tile_rows:
+            sides = _split(sides, grid, layout, opts.tile_rows)
+        yield _tiles(run, *sides, f"{method}-{grid.per_axis}", opts)
         grid = grid.coarser()
 
 
@@ -181,7 +226,7 @@ def sweep_rounds(run: Run, opts: JoinOptions) -> Iterator[DataFrame]:
     while run.rows > stripes * max(opts.tail_rows, 10_000):
         stripes *= 2
     if stripes == 1:
-        yield _tiles(run, _whole(run.a), _whole(run.b), "sweep", refine=opts.refine)
+        yield _tiles(run, _whole(run.a), _whole(run.b), "sweep", opts)
     else:
         yield from _cells_rounds(run, opts.but(cells_per_axis=stripes), "stripes", "stripes")
 
@@ -225,32 +270,50 @@ def certified(a_id, b_id, d2, both, a_left: dict[int, int], b_left: dict[int, in
     return out
 
 
-def resolve(edges: DataFrame, n_edges: int, how: str) -> DataFrame:
-    """``a_id, b_id, d2, units`` of the edges that hold: one task if few, else one per connected component."""
+def resolve(edges: DataFrame, n_edges: int, how: str) -> tuple[DataFrame, bool]:
+    """``a_id, b_id, d2, units`` of the edges that hold, and whether those are all: one task if few, else rounds of mutual choices."""
     if n_edges <= ONE_TASK_EDGES:
-        return edges.groupBy(F.lit(0).alias("part")).applyInArrow(_edge_kernel(how), "a_id long, b_id long, d2 long, units long")
-    # Nodes of both sides in one key space: even for A, odd for B.
-    links = edges.select((F.col("a_id") * 2).alias("a"), (F.col("b_id") * 2 + 1).alias("b"))
-    roots = components(links).select(F.col("id").alias("node"), "root")
-    part = F.coalesce("root", F.col("a_id") * 2)
-    keyed = edges.join(roots, edges["a_id"] * 2 == roots["node"], "left").withColumn("part", part).drop("node", "root")
-    return keyed.groupBy("part").applyInArrow(_edge_kernel(how), "a_id long, b_id long, d2 long, units long")
+        return edges.groupBy(F.lit(0).alias("part")).applyInArrow(_edge_kernel(how), "a_id long, b_id long, d2 long, units long"), True
+    return mutual_rounds(edges)
+
+
+def mutual_rounds(edges: DataFrame, rounds: int | None = None) -> tuple[DataFrame, bool]:
+    """Edges that come first at both ends hold; again without them. Windows by either end only, whatever the edges' components.
+
+    With a column ``both``, edges that lack it close their ends and never hold.
+    """
+    now, out = edges, None
+    sure = F.col("both") if "both" in edges.columns else F.lit(True)
+    rank = lambda own, other: F.row_number().over(Window.partitionBy(own).orderBy("d2", other))
+    used = lambda own: F.sum("units").over(Window.partitionBy(own))
+    for _ in range(rounds or INNER_ROUNDS):
+        ranked = now.withColumn("r_a", rank("a_id", "b_id")).withColumn("r_b", rank("b_id", "a_id"))
+        ranked = ranked.withColumn("units", F.when((F.col("r_a") == 1) & (F.col("r_b") == 1) & sure, F.least("a_left", "b_left")).otherwise(F.lit(0)))
+        ranked = ranked.withColumn("used_b", used("b_id")).withColumn("used_a", used("a_id"))
+        still = (F.col("a_left") > F.col("used_a")) & (F.col("b_left") > F.col("used_b"))
+        ranked, got = materialise_counted(ranked, "mutual", hits=F.count_if(F.col("units") > 0), left=F.count_if(still))
+        found = ranked.filter("units > 0").select("a_id", "b_id", "d2", "units")
+        out = found if out is None else out.unionByName(found)
+        kept = ("both",) if "both" in edges.columns else ()
+        now = ranked.filter(still).select("a_id", "b_id", "d2", *kept, (F.col("a_left") - F.col("used_a")).alias("a_left"), (F.col("b_left") - F.col("used_b")).alias("b_left"))
+        if not got["left"] or not got["hits"]:
+            break
+    return out, not got["left"]
 
 
 def _commit(run: Run, found: DataFrame, stage: str, **more) -> DataFrame:
     """Write a round's pairs and take their units off the survivors."""
-    pairs = materialise(found.select("a_id", "b_id", "d2", "units", F.lit(len(run.rounds) + 1).alias("round"), F.lit(stage).alias("stage")), "pairs")
-    n, units = pairs.agg(F.count(F.lit(1)), F.sum("units")).first()
-    if n:
+    named = found.select("a_id", "b_id", "d2", "units", F.lit(len(run.rounds) + 1).alias("round"), F.lit(stage).alias("stage"))
+    pairs, got = materialise_counted(named, "pairs", n=F.count(F.lit(1)), units=F.sum("units"))
+    if got["n"]:
         for s in "ab":
             used = pairs.groupBy(F.col(f"{s}_id").alias("id")).agg(F.sum("units").alias("used"))
             rest = getattr(run, s).join(used, "id", "left").withColumn("left", F.col("left") - F.coalesce("used", F.lit(0))).filter("left > 0")
-            rest = materialise(rest.select(*_LEFT), f"survivors-{s}")
+            rest, seen = materialise_counted(rest.select(*_LEFT), f"survivors-{s}", n=F.count(F.lit(1)), units=F.sum("left"))
             setattr(run, s, rest)
-            r = rest.agg(F.count(F.lit(1)), F.sum("left")).first()
-            setattr(run, f"n_{s}", r[0])
-            setattr(run, f"units_{s}", int(r[1] or 0))
-    run.record(stage, n, int(units or 0), **more)
+            setattr(run, f"n_{s}", seen["n"])
+            setattr(run, f"units_{s}", int(seen["units"] or 0))
+    run.record(stage, got["n"], int(got["units"] or 0), **more)
     return pairs
 
 
@@ -259,32 +322,101 @@ def radius(i: int, side: int, growth: str = "linear") -> int:
     return max(1, ((2 * i - 1) * side) // 2 if growth == "linear" else (side << (i - 1)) // 2)
 
 
+def _annulus(run: Run, opts: JoinOptions, inner: int, outer: int) -> tuple[DataFrame, int, int]:
+    """Written edges with both ends' units, their number, and the distances evaluated."""
+    turned = opts.query_side == "b" or (opts.query_side == "auto" and run.n_b < run.n_a)
+    q, t = (run.b, run.a) if turned else (run.a, run.b)
+    seen = Observation()
+    edges = near_edges(q, t, outer, run.extent, inner * inner if inner else -1, ("left",), seen)
+    if turned:
+        edges = edges.select(F.col("b_id").alias("a_id"), F.col("a_id").alias("b_id"), "d2", F.col("b_left").alias("a_left"), F.col("a_left").alias("b_left"))
+    edges, got = materialise_counted(edges, "annulus", n=F.count(F.lit(1)))
+    return edges, got["n"], observed(seen).get("distances") or 0
+
+
 def ring_rounds(run: Run, opts: JoinOptions) -> Iterator[DataFrame]:
     """Annuli of growing radius. After a round no surviving pair is within its radius, so the next reads only the
-    annulus beyond it, and offers inside it are final."""
+    annulus beyond it, and offers inside it are final.
+
+    Where the survivors are so dense that an annulus would evaluate more than ``EDGES_A_ROW`` distances for each of them, and
+    more than a task takes, a round of certified lists, of bounded length, thins them out first.
+    """
     width = max(run.extent[2] - run.extent[0], run.extent[3] - run.extent[1]) + 1
     side = max(1, width // opts.cells("ring"))
-    last, i = 0, 0
+    last, i, k = 0, 0, opts.k
     while not run.done:
         if run.rows <= opts.tail_rows:
             yield _finish(run, "ring-last", opts)
             return
-        i += 1
-        now = radius(i, side, opts.growth)
-        if i > opts.max_rounds:
+        now = radius(i + 1, side, opts.growth)
+        if i >= opts.max_rounds:
             now = 2 * width
-        turned = opts.query_side == "b" or (opts.query_side == "auto" and run.n_b < run.n_a)
-        q, t = (run.b, run.a) if turned else (run.a, run.b)
-        edges = near_edges(q, t, now, run.extent, last * last if last else -1, ("left",))
-        if turned:
-            edges = edges.select(F.col("b_id").alias("a_id"), F.col("a_id").alias("b_id"), "d2", F.col("b_left").alias("a_left"), F.col("a_left").alias("b_left"))
-        edges = materialise(edges, "annulus")
-        n = edges.count()
+        most = max(ONE_TASK_EDGES, EDGES_A_ROW * run.rows)
+        if run.n_a * run.n_b > most and near_pairs_bound(run.a, run.b, now, run.extent) > most:
+            before = run.remaining
+            yield _kdeep_round(run, k, "ring-lists")
+            k = min(64, k * 2)
+            if run.remaining < before:
+                continue
+        i += 1
+        edges, n, distances = _annulus(run, opts, last, now)
+        if n:
+            found, whole = resolve(edges, n, "propose")
+            yield _commit(run, found, "ring", candidates=n, distances=distances, radius=now)
+            if not whole:  # the rest of this annulus is looked at again
+                i -= 1
+                continue
+        else:
+            run.empty_distances += distances
+            if now > 2 * width:
+                raise RuntimeError("no edge left within the extent")
         last = now
+
+
+def file_ring_pairs(a: DataFrame, path: str, opts: JoinOptions | None = None) -> DataFrame:
+    """Rings of A around a point file that stays on disk (``sources.tables.save_clustered``).
+
+    A round reads the box that its radius reaches from the waiting points of A; the box is pushed to the scan, and
+    units given in earlier rounds are taken off what is read.  The file is never rewritten.
+    """
+    opts, spark = (opts or JoinOptions()).but(query_side="a"), a.sparkSession
+    run = start(a, spark.read.parquet(path))
+    out = _no_pairs(run)
+    if run.done:
+        return out
+    units_b = run.units_b
+    width = max(run.extent[2] - run.extent[0], run.extent[3] - run.extent[1]) + 1
+    side, last, i = max(1, width // opts.cells("ring")), 0, 0
+    while not run.done:
+        now = radius(i + 1, side, opts.growth) if i < opts.max_rounds else 2 * width
+        box = run.a.agg(F.min("x"), F.min("y"), F.max("x"), F.max("y")).first()
+        reached = load_box(spark, path, (box[0] - now, box[1] - now, box[2] + now, box[3] + now))
+        given = out.groupBy(F.col("b_id").alias("id")).agg(F.sum("units").alias("given"))
+        reached = reached.join(given, "id", "left").select("id", "x", "y", (F.col("cap").cast("long") - F.coalesce("given", F.lit(0))).alias("left"))
+        run.b = reached.filter("left > 0")
+        edges, n, distances = _annulus(run, opts, last, now)
+        whole = True
         if n:
-            yield _commit(run, resolve(edges, n, "propose"), "ring", candidates=n, radius=now)
+            found, whole = resolve(edges, n, "propose")
+            out = out.unionByName(_commit(run, found, "file-ring", candidates=n, distances=distances, radius=now))
+            run.units_b = units_b - sum(r["units"] for r in run.rounds)
         elif now > 2 * width:
             raise RuntimeError("no edge left within the extent")
+        if whole:
+            last, i = now, i + 1
+    return out
+
+
+def _kdeep_round(run: Run, k: int, stage: str) -> DataFrame:
+    work: dict = {}
+    there = knn_join(run.a, run.b, k, run.extent, run.n_b, work).select("a_id", "b_id", "d2", F.lit(1).alias("n"))
+    back = knn_join(run.b, run.a, k, run.extent, run.n_a, work).select(F.col("b_id").alias("a_id"), F.col("a_id").alias("b_id"), "d2", F.lit(1).alias("n"))
+    edges = there.unionByName(back).groupBy("a_id", "b_id", "d2").agg((F.sum("n") > 1).alias("both"))
+    for s in "ab":
+        edges = edges.join(getattr(run, s).select(F.col("id").alias(f"{s}_id"), F.col("left").alias(f"{s}_left")), f"{s}_id")
+    edges, got = materialise_counted(edges, "lists", n=F.count(F.lit(1)))
+    found, _ = resolve(edges, got["n"], "certified")
+    return _commit(run, found, stage, candidates=got["n"], distances=work.get("distances", 0), k=k)
 
 
 def kdeep_rounds(run: Run, opts: JoinOptions) -> Iterator[DataFrame]:
@@ -296,14 +428,7 @@ def kdeep_rounds(run: Run, opts: JoinOptions) -> Iterator[DataFrame]:
         if run.rows <= opts.tail_rows:
             yield _finish(run, "kdeep-last", opts)
             return
-        there = knn_join(run.a, run.b, k, run.extent, run.n_b).select("a_id", "b_id", "d2", F.lit(1).alias("n"))
-        back = knn_join(run.b, run.a, k, run.extent, run.n_a).select(F.col("b_id").alias("a_id"), F.col("a_id").alias("b_id"), "d2", F.lit(1).alias("n"))
-        edges = there.unionByName(back).groupBy("a_id", "b_id", "d2").agg((F.sum("n") > 1).alias("both"))
-        for s in "ab":
-            edges = edges.join(getattr(run, s).select(F.col("id").alias(f"{s}_id"), F.col("left").alias(f"{s}_left")), f"{s}_id")
-        edges = materialise(edges, "lists")
-        n = edges.count()
-        yield _commit(run, resolve(edges, n, "certified"), "kdeep", candidates=n, k=k)
+        yield _kdeep_round(run, k, "kdeep")
         k = min(64, k * 2)
     if not run.done:
         raise RuntimeError(f"{run.remaining} units open after {opts.max_rounds} rounds")
@@ -374,11 +499,15 @@ def capacity_pairs(a: DataFrame, b: DataFrame, method: str = "auto", opts: JoinO
     return pairs.groupBy(whole("a_id"), whole("b_id"), "d2").agg(F.count(F.lit(1)).alias("units"))
 
 
-def partitioned_pairs(a: DataFrame, b: DataFrame, by: str) -> DataFrame:
-    """An independent join within each key, one task per key; keys must fit a task."""
+def partitioned_pairs(a: DataFrame, b: DataFrame, by: str, opts: JoinOptions | None = None) -> DataFrame:
+    """An independent join within each key, one task per key; a key of more than ``tile_rows`` points gets a join of its own."""
+    opts = opts or JoinOptions()
     cols = ["tile", *_LEFT, "bound"]
-    sides = [df.select(F.col(by).alias("tile"), "id", "x", "y", F.col("cap").cast("long").alias("left"), F.lit(FAR).cast("long").alias("bound")).select(*cols, F.lit(s).alias("side")) for s, df in enumerate((a, b))]
-    kernel = _tile_kernel(True, True, 16)
+    counts = a.select(by).unionByName(b.select(by)).groupBy(by).agg(F.count(F.lit(1)).alias("n")).filter(F.col("n") > opts.tile_rows)
+    large = [r[by] for r in counts.collect()]  # at most rows / tile_rows keys
+    small = F.lit(True) if not large else ~F.coalesce(F.col(by).isin([v for v in large if v is not None]), F.lit(None in large))
+    sides = [df.filter(small).select(F.col(by).alias("tile"), "id", "x", "y", F.col("cap").cast("long").alias("left"), F.lit(FAR).cast("long").alias("bound")).select(*cols, F.lit(s).alias("side")) for s, df in enumerate((a, b))]
+    kernel = _tile_kernel(True, opts)
 
     def keyed(key: tuple, table: pa.Table) -> pa.Table:
         out = kernel(table)
@@ -386,7 +515,11 @@ def partitioned_pairs(a: DataFrame, b: DataFrame, by: str) -> DataFrame:
 
     kind = sides[0].schema["tile"].dataType.simpleString()
     out = sides[0].unionByName(sides[1]).groupBy("tile").applyInArrow(keyed, f"{_OUT}, tile {kind}")
-    return out.filter("kind = 'p'").select(F.col("tile").alias(by), F.col("id").alias("a_id"), F.col("other").alias("b_id"), "d2", "units")
+    out = out.filter("kind = 'p'").select(F.col("tile").alias(by), F.col("id").alias("a_id"), F.col("other").alias("b_id"), "d2", "units")
+    for v in large:
+        mine = [df.filter(F.col(by).eqNullSafe(F.lit(v))) for df in (a, b)]
+        out = out.unionByName(exclusive_pairs(*mine, opts=opts).select(F.lit(v).cast(kind).alias(by), "a_id", "b_id", "d2", "units"))
+    return out
 
 
 def transpose(pairs: DataFrame) -> DataFrame:

@@ -53,6 +53,8 @@ def stable_marriage(a: DataFrame, b: DataFrame, lists: str = "full", proposer: s
     caps = [df.select(F.col("id").alias(f"{s}_id"), F.col("cap").cast("long").alias(f"{s}_left")) for s, df in (("a", a), ("b", b))]
     units = [int(c.agg(F.sum(c.columns[1])).first()[0] or 0) for c in caps]
     while True:
+        if k * max(n_a, n_b) > MOST_PRODUCT:
+            raise ValueError(f"lists of {k} for {max(n_a, n_b)} points are beyond the bound of {MOST_PRODUCT} edges of one task")
         # Proposers know k opponents each; a full assignment proves that nobody needed a longer list.
         if proposer == "a":
             edges = knn_join(a, b, k).select("a_id", "b_id", "d2")
@@ -67,8 +69,11 @@ def stable_marriage(a: DataFrame, b: DataFrame, lists: str = "full", proposer: s
         k *= 4
 
 
-def chain_pairs(a: DataFrame, b: DataFrame, fresh: bool = True) -> DataFrame:
-    """Nearest-neighbour chains, searching anew (``fresh``) or with incremental lists over a grid and lazy deletion."""
+def chain_pairs(a: DataFrame, b: DataFrame, fresh: bool = True, cost: list[dict] | None = None) -> DataFrame:
+    """Nearest-neighbour chains, searching anew (``fresh``) or with incremental lists over a grid and lazy deletion.
+
+    ``cost`` gets one entry with pairs, distances evaluated and bytes of lists.
+    """
     n = validate(a, "A")[0] + validate(b, "B")[0]
     if n > MOST_CHAIN:
         raise ValueError(f"{n} points are beyond the bound of {MOST_CHAIN} of a sequential chain")
@@ -77,11 +82,18 @@ def chain_pairs(a: DataFrame, b: DataFrame, fresh: bool = True) -> DataFrame:
     def kernel(table: pa.Table) -> pa.Table:
         side = table["side"].to_numpy()
         pa_, pb = (kernels.Side.of(*(table[c].to_numpy()[side == s] for c in ("id", "x", "y", "cap"))) for s in (0, 1))
-        found = kernels.chain(pa_, pb, fresh)
+        work = kernels.Work()
+        found = kernels.chain(pa_, pb, fresh, work)
         i, j, d, u, _ = (np.array(v, np.int64) for v in zip(*found, strict=True)) if found else (np.zeros(0, np.int64),) * 5
-        return pa.Table.from_arrays([pa.array(v) for v in (pa_.ids[i], pb.ids[j], d, u)], names=["a_id", "b_id", "d2", "units"])
-
-    return both.groupBy(F.lit(0).alias("part")).applyInArrow(kernel, "a_id long, b_id long, d2 long, units long")
+        ids = (np.append(pa_.ids[i], work.distances), np.append(pb.ids[j], work.list_bytes))  # the last row holds the measures
+        return pa.Table.from_arrays([pa.array(v) for v in (*ids, np.append(d, -1), np.append(u, 0))], names=["a_id", "b_id", "d2", "units"])
+
+    out = both.groupBy(F.lit(0).alias("part")).applyInArrow(kernel, "a_id long, b_id long, d2 long, units long")
+    if cost is not None:
+        out = materialise(out, "chain")
+        r = out.agg(F.count_if(F.col("units") > 0).alias("n"), F.max(F.when(F.col("units") == 0, F.struct("a_id", "b_id"))).alias("m")).first()
+        cost.append({"pairs": r["n"], "distances": r["m"]["a_id"] if r["m"] else 0, "list_bytes": r["m"]["b_id"] if r["m"] else 0})
+    return out.filter("units > 0")
 
 
 # --- minimum total distance

@@ -2,14 +2,16 @@
 
 from __future__ import annotations
 
-from pyspark.sql import DataFrame
+import numpy as np
+import pyarrow as pa
+from pyspark.sql import DataFrame, Observation
 from pyspark.sql import functions as F
 from pyspark.sql.window import Window
 
 from pairjoin.functions.geometry import d2
 from pairjoin.functions.gridding import Grid, border_gap, neighbours, with_cells
-from pairjoin.plans.scratch import materialise
-from pairjoin.sources.points import validate
+from pairjoin.plans.scratch import materialise, observed
+from pairjoin.sources.points import summaries, validate
 
 Extent = tuple[int, int, int, int]
 
@@ -21,32 +23,78 @@ def joint_extent(*extents: Extent | None) -> Extent | None:
     return (min(e[0] for e in real), min(e[1] for e in real), max(e[2] for e in real), max(e[3] for e in real))
 
 
-def near_edges(a: DataFrame, b: DataFrame, radius: int, extent: Extent, above: int = -1, keep: tuple[str, ...] = ()) -> DataFrame:
+def near_edges(a: DataFrame, b: DataFrame, radius: int, extent: Extent, above: int = -1, keep: tuple[str, ...] = (), seen: Observation | None = None) -> DataFrame:
     """``a_id, b_id, d2`` of pairs with ``above`` < d2 <= radius^2, by an equi-join of cells of that side.
 
     The first argument is copied to its nine neighbour cells, so give the smaller one first; ``keep`` columns come along as a_*, b_*.
+    ``seen`` gets the number of distances evaluated.
     """
     grid = Grid.with_side(extent, radius)
     spread = with_cells(a, grid).withColumn("n", F.explode(neighbours(F.col("cx"), F.col("cy"))))
     left = spread.select(F.col("n.nx").alias("cx"), F.col("n.ny").alias("cy"), *[F.col(c).alias(f"a_{c}") for c in ("id", "x", "y", *keep)])
     right = with_cells(b, grid).select("cx", "cy", *[F.col(c).alias(f"b_{c}") for c in ("id", "x", "y", *keep)])
     pairs = left.join(right, ["cx", "cy"]).withColumn("d2", d2(F.col("a_x"), F.col("a_y"), F.col("b_x"), F.col("b_y")))
+    if seen:
+        pairs = pairs.observe(seen, F.count(F.lit(1)).alias("distances"))
     pairs = pairs.filter((F.col("d2") <= radius * radius) & (F.col("d2") > above))
     return pairs.select("a_id", "b_id", "d2", *[f"{s}_{c}" for s in "ab" for c in keep])
 
 
+def near_pairs_bound(a: DataFrame, b: DataFrame, radius: int, extent: Extent) -> int:
+    """How many distances ``near_edges`` would evaluate, from counts by cell."""
+    grid = Grid.with_side(extent, radius)
+    counts = [with_cells(df, grid).groupBy("cx", "cy").agg(F.count(F.lit(1)).alias(n)) for df, n in ((a, "n_a"), (b, "n_b"))]
+    around = counts[0].select(F.explode(neighbours(F.col("cx"), F.col("cy"))).alias("c"), "n_a").groupBy(F.col("c.nx").alias("cx"), F.col("c.ny").alias("cy")).agg(F.sum("n_a").alias("n_a"))
+    return int(around.join(counts[1], ["cx", "cy"]).agg(F.sum(F.col("n_a").cast("double") * F.col("n_b"))).first()[0] or 0)
+
+
 def distance_join(a: DataFrame, b: DataFrame, eps: int) -> DataFrame:
     """All pairs at most ``eps`` apart."""
     extent = joint_extent(validate(a, "A")[1], validate(b, "B")[1]) or (0, 0, 0, 0)
     return near_edges(a, b, eps, extent)
 
 
-def knn_join(a: DataFrame, b: DataFrame, k: int, extent: Extent | None = None, n_b: int | None = None) -> DataFrame:
+def _swept_pairs(eps: int):
+    """Pairs of one cell at most ``eps`` apart, from x-sorted opponents; only those within ``eps`` in x are looked at."""
+
+    def kernel(left: pa.Table, right: pa.Table) -> pa.Table:
+        (ai, ax, ay), (bi, bx, by) = ([t[c].to_numpy() for c in ("id", "x", "y")] for t in (left, right))
+        order = np.argsort(bx, kind="stable")
+        bi, bx, by = bi[order], bx[order], by[order]
+        lo, hi = np.searchsorted(bx, ax - eps), np.searchsorted(bx, ax + eps, "right")
+        out: list[list[np.ndarray]] = [[], [], []]
+        done, most = 0, 1_000_000
+        while done < len(ai):
+            upto = max(done + 1, done + int(np.searchsorted(np.cumsum(hi[done:] - lo[done:]), most)))
+            n = hi[done:upto] - lo[done:upto]
+            i = np.repeat(np.arange(done, min(upto, len(ai))), n)
+            j = np.arange(n.sum()) - np.repeat(np.cumsum(n) - n, n) + lo[i]
+            away = (ax[i] - bx[j]) ** 2 + (ay[i] - by[j]) ** 2
+            near = away <= eps * eps
+            for column, v in zip(out, (ai[i[near]], bi[j[near]], away[near]), strict=True):
+                column.append(v)
+            done = upto
+        return pa.Table.from_arrays([pa.array(np.concatenate(v) if v else np.zeros(0, np.int64), pa.int64()) for v in out], names=["a_id", "b_id", "d2"])
+
+    return kernel
+
+
+def distance_join_in_cells(a: DataFrame, b: DataFrame, eps: int) -> DataFrame:
+    """The same pairs as ``distance_join``, each cell's two groups in one kernel: for many more pairs in a cell than are near each other."""
+    extent = joint_extent(*[x.extent for x in summaries((a, "A"), (b, "B"))]) or (0, 0, 0, 0)
+    grid = Grid.with_side(extent, eps)
+    spread = with_cells(a, grid).select("id", "x", "y", F.explode(neighbours(F.col("cx"), F.col("cy"))).alias("n"))
+    left = spread.select(F.col("n.nx").alias("cx"), F.col("n.ny").alias("cy"), "id", "x", "y").groupBy("cx", "cy")
+    right = with_cells(b, grid).select("cx", "cy", "id", "x", "y").groupBy("cx", "cy")
+    return left.cogroup(right).applyInArrow(_swept_pairs(eps), "a_id long, b_id long, d2 long")
+
+
+def knn_join(a: DataFrame, b: DataFrame, k: int, extent: Extent | None = None, n_b: int | None = None, work: dict | None = None) -> DataFrame:
     """``a_id, b_id, d2, rank``: the ``k`` nearest opponents of each point, ties by id.
 
     Levels of ever coarser cells: a point is answered at the finest level whose 3 x 3 cells hold ``k`` opponents and whose
     k-th is nearer than anything outside of them can be. Dense regions are thus read at fine levels only, and a level
-    handles what the finer ones left open.
+    handles what the finer ones left open.  ``work["distances"]`` is raised by the distances evaluated.
     """
     if n_b is None:
         n_b, eb = validate(b, "B")
@@ -69,11 +117,17 @@ def knn_join(a: DataFrame, b: DataFrame, k: int, extent: Extent | None = None, n
         left = spread.select(F.col("n.nx").alias("cx"), F.col("n.ny").alias("cy"), F.col("id").alias("a_id"), F.col("x").alias("ax"), F.col("y").alias("ay"), "gap")
         right = with_cells(b, grid).select("cx", "cy", F.col("id").alias("b_id"), F.col("x").alias("bx"), F.col("y").alias("by"))
         pairs = left.join(right, ["cx", "cy"]).select("a_id", "b_id", "gap", d2(F.col("ax"), F.col("ay"), F.col("bx"), F.col("by")).alias("d2"))
+        seen = Observation() if work is not None else None
+        if seen:
+            pairs = pairs.observe(seen, F.count(F.lit(1)).alias("distances"))
         ranked = pairs.withColumn("rank", F.row_number().over(Window.partitionBy("a_id").orderBy("d2", "b_id"))).filter(F.col("rank") <= k_all)
+        if not last or seen:
+            ranked = materialise(ranked, "knn-level")
+        if seen:
+            work["distances"] = work.get("distances", 0) + (observed(seen).get("distances") or 0)
         if last:
             done.append(ranked.select("a_id", "b_id", "d2", "rank"))
             break
-        ranked = materialise(ranked, "knn-level")
         sure = ranked.filter((F.col("rank") == k_all) & (F.col("d2") < F.col("gap") * F.col("gap"))).select("a_id")
         sure = materialise(sure, "knn-sure")
         done.append(ranked.join(sure, "a_id", "left_semi").select("a_id", "b_id", "d2", "rank"))

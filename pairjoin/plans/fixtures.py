@@ -5,17 +5,15 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from pairjoin.sources.points import hash_points, part_natural, points_from
+from pairjoin.sources.points import account_lines, hash_points, part_natural
 from pairjoin.sources.tables import load
 
-_KEYS = {"customer": "c_custkey", "supplier": "s_suppkey", "part": "p_partkey", "orders": "o_orderkey"}
+_KEYS = {"region": "r_regionkey", "nation": "n_nationkey", "customer": "c_custkey", "supplier": "s_suppkey", "part": "p_partkey", "orders": "o_orderkey"}
 
 
-def hashed_view(spark: SparkSession, sf: str, table: str, dist: str = "uni", side: str = "A", below: int | None = None, cap=None) -> DataFrame:
+def hashed_view(spark: SparkSession, sf: str, table: str, dist: str = "uni", side: str = "A", cap=None) -> DataFrame:
     key = _KEYS[table]
     df = load(spark, sf, table, [key])
-    if below is not None:
-        df = df.filter(F.col(key) < below)
     return hash_points(df, key, dist, side, None if cap is None else cap(F.col(key)))
 
 
@@ -33,10 +31,9 @@ def coordinate_sql(key: str, dist: str, salt: str) -> str:
     return f"(({total}) - 24576) * 1024 + 8388608"
 
 
-def hashed_sql(table: str, dist: str = "uni", side: str = "A", below: int | None = None, cap: str = "1") -> str:
+def hashed_sql(table: str, dist: str = "uni", side: str = "A", cap: str = "1") -> str:
     key = _KEYS[table]
-    where = f" where {key} < {below}" if below is not None else ""
-    return f"select {key} as id, {coordinate_sql(key, dist, side + 'x')} as x, {coordinate_sql(key, dist, side + 'y')} as y, {cap} as cap from {table}{where}"
+    return f"select {key} as id, {coordinate_sql(key, dist, side + 'x')} as x, {coordinate_sql(key, dist, side + 'y')} as y, {cap} as cap from {table}"
 
 
 def parts_natural(spark: SparkSession, sf: str) -> DataFrame:
@@ -46,17 +43,20 @@ def parts_natural(spark: SparkSession, sf: str) -> DataFrame:
 PARTS_NATURAL_SQL = "select p_partkey as id, p_size::bigint * 1000 as x, round(p_retailprice * 100)::bigint as y, 1 as cap from part"
 
 
-def lines_natural(spark: SparkSession, sf: str, orders_below: int = 40) -> DataFrame:
-    """Line items of the first orders by quantity and unit price; ids are numbered in the order of a unique key."""
-    df = load(spark, sf, "lineitem", ["l_orderkey", "l_linenumber", "l_partkey", "l_suppkey", "l_extendedprice", "l_quantity"]).filter(F.col("l_orderkey") < orders_below)
-    from pyspark.sql.window import Window
+def balances(spark: SparkSession, sf: str, table: str) -> DataFrame:
+    """Accounts of customers or suppliers by balance, on one line per nation."""
+    head = table[0]
+    return account_lines(load(spark, sf, table), f"{head}_{table[:4]}key", f"{head}_acctbal", f"{head}_nationkey")
 
-    order = Window.orderBy("l_orderkey", "l_linenumber", "l_partkey", "l_suppkey", "l_extendedprice")  # few hundred rows
-    return points_from(df.withColumn("id", F.row_number().over(order)), F.col("id"), F.col("l_quantity") * 1000, F.round(F.col("l_extendedprice") * 100 / F.col("l_quantity")))
 
+def balances_sql(table: str) -> str:
+    head = table[0]
+    return f"select {head}_{table[:4]}key as id, round({head}_acctbal * 100)::bigint as x, {head}_nationkey::bigint * 40000 as y, 1 as cap from {table}"
 
-LINES_NATURAL_SQL = """select row_number() over (order by l_orderkey, l_linenumber, l_partkey, l_suppkey, l_extendedprice) as id, (l_quantity * 1000)::bigint as x,
-  round(l_extendedprice * 100 / l_quantity)::bigint as y, 1 as cap from lineitem where l_orderkey < 40"""
+
+def available(spark: SparkSession, sf: str, total: int) -> int:
+    """``total``, or the number of orders if there are fewer."""
+    return min(total, load(spark, sf, "orders", ["o_orderkey"]).count())
 
 
 def order_halves(spark: SparkSession, sf: str, total: int, dist_a: str = "uni", dist_b: str = "uni", ratio: float = 1.0) -> tuple[DataFrame, DataFrame]:

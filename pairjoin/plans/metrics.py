@@ -1,4 +1,4 @@
-"""Cost of a piece of work as Spark counts it: CPU time, shuffle, spill, peak memory of its stages."""
+"""Cost of a piece of work as Spark counts it: CPU time, shuffle, spill, peak memory and skew of its tasks."""
 
 from __future__ import annotations
 
@@ -16,23 +16,41 @@ def _stages(spark: SparkSession) -> list:
     return [found.apply(i) for i in range(found.size())]
 
 
+def _tasks(spark: SparkSession, stages: list) -> Iterator:
+    store = spark.sparkContext._jsc.sc().statusStore()
+    for s in stages:
+        found = store.taskList(s.stageId(), s.attemptId(), 100_000)
+        for i in range(found.size()):
+            metrics = found.apply(i).taskMetrics()
+            if metrics.isDefined():
+                yield s.stageId(), metrics.get()
+
+
 @contextmanager
 def counted(spark: SparkSession) -> Iterator[dict]:
-    """A dict that holds, after the block, seconds, CPU seconds, MB shuffled and spilled, peak MB of a task, and numbers of stages and tasks."""
+    """A dict that holds, after the block, seconds, CPU seconds, MB shuffled and spilled, the highest MB of a task, numbers of stages and
+    tasks, and ``rows_skew``: the most rows a task read from a shuffle over the mean of its stage, of stages that read 1,000 rows or more."""
     before = max((s.stageId() for s in _stages(spark)), default=-1)
     out: dict = {}
     began = time.time()
     try:
         yield out
     finally:
+        seconds = time.time() - began
         own = [s for s in _stages(spark) if s.stageId() > before]
         total = lambda what: sum(getattr(s, what)() for s in own)
+        peak, rows = 0, {}
+        for stage, m in _tasks(spark, own):
+            peak = max(peak, m.peakExecutionMemory())
+            rows.setdefault(stage, []).append(m.shuffleReadMetrics().recordsRead())
+        skews = [max(v) * len(v) / sum(v) for v in rows.values() if sum(v) >= 1_000]
         out |= {
-            "seconds": time.time() - began,
+            "seconds": seconds,
             "cpu_s": total("executorCpuTime") / 1e9,
             "shuffle_mb": total("shuffleWriteBytes") / 1e6,
             "spill_mb": (total("memoryBytesSpilled") + total("diskBytesSpilled")) / 1e6,
-            "peak_mb": max((s.peakExecutionMemory() / max(s.numTasks(), 1) for s in own), default=0) / 1e6,
+            "peak_mb": peak / 1e6,
+            "rows_skew": max(skews, default=1.0),
             "stages": len(own),
             "tasks": total("numTasks"),
         }

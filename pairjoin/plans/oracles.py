@@ -1,4 +1,4 @@
-"""DuckDB answers: the assignment as a recursion over all pairs, with copies for capacities."""
+"""DuckDB answers: the assignment as a recursion over all pairs, with units for capacities."""
 
 from __future__ import annotations
 
@@ -22,17 +22,18 @@ pairs as (select {k}a_id, b_id, d2 from r where hit)
 
 
 def recursive_units(a_sql: str, b_sql: str) -> str:
-    """``a_id, b_id, d2, units`` over copies; copy numbers break ties."""
-    first = "row_number() over (partition by a_id, ca order by d2, b_id, cb) = 1 and row_number() over (partition by b_id, cb order by d2, a_id, ca) = 1"
-    return f"""with recursive a as (select *, unnest(generate_series(1, cap)) as ca from ({a_sql})), b as (select *, unnest(generate_series(1, cap)) as cb from ({b_sql})),
-e as (select a.id as a_id, ca, b.id as b_id, cb, ((a.x - b.x) * (a.x - b.x) + (a.y - b.y) * (a.y - b.y))::bigint as d2 from a cross join b),
+    """``a_id, b_id, d2, units``: the same with units, of which a pair ranked first on both ends gets as many as both still have."""
+    first = "row_number() over (partition by a_id order by d2, b_id) = 1 and row_number() over (partition by b_id order by d2, a_id) = 1"
+    units = f"case when {first} then least(a_left, b_left) else 0 end as units"
+    return f"""with recursive a as ({a_sql}), b as ({b_sql}),
+e as (select a.id as a_id, b.id as b_id, ((a.x - b.x) * (a.x - b.x) + (a.y - b.y) * (a.y - b.y))::bigint as d2, a.cap::bigint as a_left, b.cap::bigint as b_left from a cross join b),
 r as (
-  select 0 as step, a_id, ca, b_id, cb, d2, {first} as hit from e
+  select 0 as step, *, {units} from e
   union all
-  select step + 1, a_id, ca, b_id, cb, d2, {first} from (
-    select *, bool_or(hit) over (partition by a_id, ca) as gone_a, bool_or(hit) over (partition by b_id, cb) as gone_b from r) s
-  where not gone_a and not gone_b),
-pairs as (select a_id, b_id, d2, count(*) as units from r where hit group by a_id, b_id, d2)
+  select step + 1, a_id, b_id, d2, a_left, b_left, {units} from (
+    select step, a_id, b_id, d2, a_left - sum(units) over (partition by a_id) as a_left, b_left - sum(units) over (partition by b_id) as b_left from r) s
+  where a_left > 0 and b_left > 0),
+pairs as (select a_id, b_id, d2, units::bigint as units from r where units > 0)
 """
 
 

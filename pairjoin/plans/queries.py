@@ -77,6 +77,17 @@ for _name, _m, _o in (
 ):
     register(_name, _method(_m, _o), UU_SQL)
 
+
+
+@query(UU_SQL)
+def pairs_file_ring(spark: SparkSession, sf: str) -> DataFrame:
+    """Rings around a clustered file that stays on disk."""
+    a, b = uu(spark, sf)
+    path = scratch_path(spark, "clustered-points")
+    src.save_clustered(b, path, gridding.Grid(0, 0, 1 << 18, 64), 4)
+    return asg.file_ring_pairs(a, path, SPREAD.but(cells_per_axis=16, growth="geometric")).select(*PAIR)
+
+
 register("pairs_greedy", lambda s, d: baselines.greedy_pairs(*uu(s, d)).select(*PAIR), UU_SQL)
 register("pairs_marriage_a", lambda s, d: baselines.stable_marriage(*uu(s, d), proposer="a").select(*PAIR), UU_SQL)
 register("pairs_marriage_b", lambda s, d: baselines.stable_marriage(*uu(s, d), proposer="b").select(*PAIR), UU_SQL)
@@ -101,35 +112,36 @@ def pairs_empty_side(spark: SparkSession, sf: str) -> DataFrame:
     return asg.exclusive_pairs(a, b.limit(0)).select(*PAIR)
 
 
-# --- equal sizes, nine pairs of distributions
+# --- nine pairs of distributions
 
 
-def _equal(p: str, q: str):
-    return lambda spark, sf: (fx.hashed_view(spark, sf, "customer", p, "A", 300), fx.hashed_view(spark, sf, "part", q, "B", 300))
+def _pair(p: str, q: str):
+    return lambda spark, sf: (fx.hashed_view(spark, sf, "customer", p, "A"), fx.hashed_view(spark, sf, "supplier", q, "B"))
 
 
 for _p in wl.DISTRIBUTIONS:
     for _q in wl.DISTRIBUTIONS:
-        _sql = orc.recursive_pairs(fx.hashed_sql("customer", _p, "A", 300), fx.hashed_sql("part", _q, "B", 300)) + "select * from pairs"
-        register(f"pairs_{_p}_{_q}", _method("hybrid", JoinOptions(tail_rows=200, cells_per_axis=4), _equal(_p, _q)), _sql)
+        _sql = orc.recursive_pairs(fx.hashed_sql("customer", _p, "A"), fx.hashed_sql("supplier", _q, "B")) + "select * from pairs"
+        register(f"pairs_{_p}_{_q}", _method("hybrid", JoinOptions(tail_rows=200, cells_per_axis=4), _pair(_p, _q)), _sql)
 
 # --- ties and natural coordinates
 
 
 def natural(spark: SparkSession, sf: str) -> tuple[DataFrame, DataFrame]:
-    return fx.lines_natural(spark, sf), fx.parts_natural(spark, sf)
+    return fx.balances(spark, sf, "customer"), fx.balances(spark, sf, "supplier")
 
 
-register("pairs_natural", _method("hybrid", SPREAD, natural), orc.recursive_pairs(fx.LINES_NATURAL_SQL, fx.PARTS_NATURAL_SQL) + "select * from pairs")
+register("pairs_natural", _method("hybrid", SPREAD, natural), orc.recursive_pairs(fx.balances_sql("customer"), fx.balances_sql("supplier")) + "select * from pairs")
 
 
 def _embedded(side: str) -> str:
     rest = "0" if side == "A" else "1"
-    return f"select vec_id as id, round(embedding[1]::double * 1000000)::bigint as x, round(embedding[2]::double * 1000000)::bigint as y from embeddings where vec_id % 2 = {rest} and vec_id < 500"
+    return f"select vec_id as id, round(embedding[1]::double * 1000000)::bigint as x, round(embedding[2]::double * 1000000)::bigint as y from embeddings where vec_id % 2 = {rest}"
 
 
 def embedded(spark: SparkSession, sf: str) -> tuple[DataFrame, DataFrame]:
-    points = array_points(src.load(spark, sf, "embeddings").filter("vec_id < 500"), "vec_id", "embedding", 0, 1)
+    """Even vectors are one side, odd ones the other."""
+    points = array_points(src.load(spark, sf, "embeddings"), "vec_id", "embedding", 0, 1)
     return points.filter("id % 2 = 0"), points.filter("id % 2 = 1")
 
 
@@ -137,30 +149,31 @@ register("pairs_emb2", _method("cells", SPREAD, embedded), orc.recursive_pairs(_
 
 # --- capacities
 
-CAP_A, CAP_B = fx.hashed_sql("customer", below=300, cap="1"), fx.hashed_sql("supplier", side="B", below=40, cap="1 + s_suppkey % 16")
-CAP_A2 = fx.hashed_sql("customer", below=300, cap="1 + c_custkey % 3")
+CAP_A, CAP_B = fx.hashed_sql("customer"), fx.hashed_sql("supplier", side="B", cap="1 + s_suppkey % 16")
+CAP_A2 = fx.hashed_sql("customer", cap="1 + c_custkey % 3")
 
 
 def capped(spark: SparkSession, sf: str) -> tuple[DataFrame, DataFrame]:
-    return fx.hashed_view(spark, sf, "customer", below=300), fx.hashed_view(spark, sf, "supplier", side="B", below=40, cap=lambda k: 1 + k % 16)
+    return fx.hashed_view(spark, sf, "customer"), fx.hashed_view(spark, sf, "supplier", side="B", cap=lambda k: 1 + k % 16)
 
 
 def capped_both(spark: SparkSession, sf: str) -> tuple[DataFrame, DataFrame]:
-    return fx.hashed_view(spark, sf, "customer", below=300, cap=lambda k: 1 + k % 3), capped(spark, sf)[1]
+    return fx.hashed_view(spark, sf, "customer", cap=lambda k: 1 + k % 3), capped(spark, sf)[1]
 
 
 _CAP_SQL = orc.recursive_units(CAP_A, CAP_B) + "select * from pairs"
 for _m in ("replicate", "ring", "sweep", "cells", "stripes", "hybrid", "kdeep"):
-    register(f"cap_{_m}", lambda s, d, m=_m: asg.capacity_pairs(*capped(s, d), m, SPREAD.but(cells_per_axis=4)), _CAP_SQL)
+    register(f"cap_{_m}", lambda s, d, m=_m: asg.capacity_pairs(*capped(s, d), m, SPREAD.but(tail_rows=500, cells_per_axis=4)), _CAP_SQL)
 register("cap_chain", lambda s, d: baselines.chain_pairs(*capped(s, d), fresh=True), _CAP_SQL)
 register("cap_grid_chain", lambda s, d: baselines.chain_pairs(*capped(s, d), fresh=False), _CAP_SQL)
-register("cap_both_sides", lambda s, d: asg.capacity_pairs(*capped_both(s, d), "hybrid", SPREAD.but(cells_per_axis=4)), orc.recursive_units(CAP_A2, CAP_B) + "select * from pairs")
+register("cap_both_sides", lambda s, d: asg.capacity_pairs(*capped_both(s, d), "hybrid", SPREAD.but(tail_rows=500, cells_per_axis=4)), orc.recursive_units(CAP_A2, CAP_B) + "select * from pairs")
 
 # --- other joins
 
 EPS = 1_000_000
 _ALL = orc.all_pairs(A_UU, B_UU)
 register("distance_join", lambda s, d: related.distance_join(*uu(s, d), EPS), _ALL + f"select * from e where d2 <= {EPS}::bigint * {EPS}")
+register("distance_join_in_cells", lambda s, d: related.distance_join_in_cells(*uu(s, d), EPS), _ALL + f"select * from e where d2 <= {EPS}::bigint * {EPS}")
 register("knn_join", lambda s, d: related.knn_join(*uu(s, d), 5), _ALL + "select a_id, b_id, d2, rank from (select *, row_number() over (partition by a_id order by d2, b_id)::int as rank from e) where rank <= 5")
 register("all_nn", lambda s, d: related.all_nearest(*uu(s, d)), _ALL + "select a_id, b_id, d2 from e qualify row_number() over (partition by a_id order by d2, b_id) = 1")
 register("reverse_nn", lambda s, d: related.reverse_nearest(*uu(s, d)), _ALL + "select a_id, list_sort(list(b_id)) as b_ids from (select * from e qualify row_number() over (partition by b_id order by d2, a_id) = 1) group by a_id")
@@ -197,23 +210,29 @@ for _by in ("nation", "segment"):
 # --- least total distance
 
 
-def om(spark: SparkSession, sf: str, n: int = 100) -> tuple[DataFrame, DataFrame]:
-    return fx.hashed_view(spark, sf, "customer", "uni", "A", n), fx.hashed_view(spark, sf, "part", "uni", "B", n)
+def few(spark: SparkSession, sf: str) -> tuple[DataFrame, DataFrame]:
+    """Suppliers and nations: the solvers are cubic."""
+    return fx.hashed_view(spark, sf, "supplier", side="A"), fx.hashed_view(spark, sf, "nation", side="B")
 
 
-for _s in ("ssp", "hungarian", "auction"):
-    register(f"optimal_{_s}", lambda s, d, solver=_s: baselines.optimal_matching(*om(s, d), solver))
-_FIVE = orc.all_pairs(fx.hashed_sql("customer", "uni", "A", 5), fx.hashed_sql("part", "uni", "B", 5))
-register(
-    "optimal_five",
-    lambda s, d: baselines.optimal_matching(*om(s, d, 5), "hungarian").agg(F.round(F.sum(F.sqrt(F.col("d2").cast("double"))), 4).alias("total")),
-    _FIVE
-    + """, c as (select a_id, b_id, sqrt(d2::double) as c from e)
+_LEAST = orc.all_pairs(fx.hashed_sql("region"), fx.hashed_sql("nation", side="B")) + """, c as (select a_id, b_id, sqrt(d2::double) as c from e)
 select round(min(c0.c + c1.c + c2.c + c3.c + c4.c), 4) as total from c c0, c c1, c c2, c c3, c c4
 where c0.a_id = 0 and c1.a_id = 1 and c2.a_id = 2 and c3.a_id = 3 and c4.a_id = 4
-  and c1.b_id <> c0.b_id and c2.b_id not in (c0.b_id, c1.b_id) and c3.b_id not in (c0.b_id, c1.b_id, c2.b_id) and c4.b_id not in (c0.b_id, c1.b_id, c2.b_id, c3.b_id)""",
-)
-register("quality_gap", lambda s, d: quality.gap(asg.exclusive_pairs(*om(s, d)), baselines.optimal_matching(*om(s, d))))
+  and c1.b_id <> c0.b_id and c2.b_id not in (c0.b_id, c1.b_id) and c3.b_id not in (c0.b_id, c1.b_id, c2.b_id) and c4.b_id not in (c0.b_id, c1.b_id, c2.b_id, c3.b_id)"""
+
+
+def _least_total(solver: str) -> Query:
+    def run(s: SparkSession, d: str) -> DataFrame:
+        pairs = baselines.optimal_matching(fx.hashed_view(s, d, "region"), fx.hashed_view(s, d, "nation", side="B"), solver)
+        return pairs.agg(F.round(F.sum(F.sqrt(F.col("d2").cast("double"))), 4).alias("total"))
+
+    return run
+
+
+for _s in ("ssp", "hungarian", "auction"):
+    register(f"optimal_{_s}", _least_total(_s), _LEAST)
+register("optimal_pairs", lambda s, d: baselines.optimal_matching(*few(s, d)))
+register("quality_gap", lambda s, d: quality.gap(asg.exclusive_pairs(*few(s, d)), baselines.optimal_matching(*few(s, d))))
 
 # --- measures
 
@@ -230,7 +249,7 @@ register("cardinality", lambda s, d: quality.cardinality(*capped_both(s, d), asg
 
 @query()
 def output_progress(spark: SparkSession, sf: str) -> DataFrame:
-    return quality.output_progress(asg.exclusive_pairs(*_equal("uni", "uni")(spark, sf), "stripes", SPREAD))
+    return quality.output_progress(asg.exclusive_pairs(*uu(spark, sf), "stripes", SPREAD))
 
 
 @query()
@@ -238,7 +257,7 @@ def false_hits(spark: SparkSession, sf: str) -> DataFrame:
     """Candidates, false share and distances per round of the loose and the tight bound."""
     out = None
     for bound in ("basic", "tight"):
-        run = asg.start(*_equal("uni", "uni")(spark, sf))
+        run = asg.start(*uu(spark, sf))
         for _ in asg.iter_exclusive_pairs(run.a, run.b, "cells", SPREAD.but(bound=bound), run):
             pass
         part = quality.false_hits(run).withColumn("bound", F.lit(bound))
@@ -246,19 +265,16 @@ def false_hits(spark: SparkSession, sf: str) -> DataFrame:
     return out
 
 
-# --- workloads
+# --- workloads: whole tables, at the published sizes where the tables hold as many points
 
-register("w1_cells", lambda s, d: wl.cells_sweep(s, d, 4_000, (4, 16), ("cells", "stripes", "hybrid")))
-register("w2_sizes", lambda s, d: wl.size_sweep(s, d, (2_000, 8_000), ("ring", "stripes", "hybrid", "grid_chain")))
-register("w3_distributions", lambda s, d: wl.distribution_sweep(s, d, 4_000, ("hybrid",)))
-register("w4_ratios", lambda s, d: wl.ratio_sweep(s, d, 4_000, (0.1, 0.5, 1.0)))
-register("w5_omega", lambda s, d: wl.omega_sweep(s, d, 4_000, (0.0, 0.7, 0.9, 1.0)))
-register("w6_progress", lambda s, d: wl.progress(s, d, 12_000))
-register("w7_capacities", lambda s, d: wl.capacity_sweep(s, d, (1, 4, 16), ("hybrid", "grid_chain")))
-register("w8_capacity_ratios", lambda s, d: wl.capacity_ratio_sweep(s, d, (0.1, 1.0), methods=("ring", "hybrid")))
-register("w9_optimal", lambda s, d: wl.optimal_comparison(s, d, 150))
-for _k, _what in ((10, "request"), (11, "unpark"), (12, "velocity"), (13, "method"), (14, "bound")):
-    register(f"w{_k}_stream_{_what}", lambda s, d, what=_what: wl.stream_sweep(s, what))
+for _name, _sweep in wl.SWEEPS.items():
+    register(_name, lambda s, d, n=_name: wl.measures(s, d, n))
+    register(f"{_name}_answers", lambda s, d, n=_name: wl.answers(s, d, n), wl.answers_sql(_name))
+register("w6_progress", wl.progress)
+for _k, _what in ((10, "request"), (11, "unpark"), (12, "velocity"), (14, "bound")):
+    register(f"w{_k}_stream_{_what}", lambda s, d, what=_what: wl.stream_sweep(s, d, what))
+register("w13_stream_method", wl.stream_methods)
+register("w14_improve_from", lambda s, d: wl.stream_sweep(s, d, "improve_from"))
 
 # --- monitoring
 
@@ -278,17 +294,15 @@ def fsm_states(spark: SparkSession, sf: str) -> DataFrame:
     return apply_events(cars, ticked(spark, sf).select("car_id", "kind")).select("car_id", "state", "illegal")
 
 
-_ONE_A, _ONE_B = fx.hashed_sql("customer", below=100), fx.hashed_sql("part", side="B", below=100)
-
-
 @query()
 def phase_one_step(spark: SparkSession, sf: str) -> DataFrame:
-    """Cars held by an assignment; the slots beyond it are freed and improve them."""
-    cars, slots = fx.hashed_view(spark, sf, "customer", below=100), fx.hashed_view(spark, sf, "part", side="B", below=150)
-    held = asg.exclusive_pairs(cars, slots.filter("id < 100")).select(F.col("a_id").alias("car_id"), F.col("b_id").alias("slot_id"), "d2")
-    assigned = held.join(cars.select(F.col("id").alias("car_id"), "x", "y"), "car_id")
-    named = slots.select(F.col("id").alias("slot_id"), "x", "y")
-    after, _, _ = phase_one(materialise(assigned, "held"), named.filter("slot_id >= 100"), named)
+    """Cars that hold suppliers' places; the nations' places are freed and improve them."""
+    cars, held = uu(spark, sf)
+    freed = fx.hashed_view(spark, sf, "nation", side="B").withColumn("id", F.col("id") + 1_000_000_000)
+    first = asg.exclusive_pairs(cars, held).select(F.col("a_id").alias("car_id"), F.col("b_id").alias("slot_id"), "d2")
+    assigned = first.join(cars.select(F.col("id").alias("car_id"), "x", "y"), "car_id")
+    named = held.unionByName(freed).select(F.col("id").alias("slot_id"), "x", "y")
+    after, _, _ = phase_one(materialise(assigned, "held"), freed.select(F.col("id").alias("slot_id"), "x", "y"), named)
     return after.select("car_id", "slot_id", "d2")
 
 
@@ -298,23 +312,22 @@ def monitor_replay(spark: SparkSession, sf: str) -> DataFrame:
     e = ticked(spark, sf)
     key = F.concat(F.col("car_id").cast("string"), F.lit(":"), F.col("tick").cast("string"))
     moved = e.withColumns({"x": hashed(key, "uni", "Px"), "y": hashed(key, "uni", "Py")})
-    slots = fx.hashed_view(spark, sf, "part", side="B", below=300).select(F.col("id").alias("slot_id"), "x", "y")
+    slots = fx.hashed_view(spark, sf, "part", side="B").select(F.col("id").alias("slot_id"), "x", "y")
     return monitor.replay(moved, slots).select("tick", "requesting", "assigned", "parked", "illegal", "changes")
 
 
 @query()
 def phase_rerun(spark: SparkSession, sf: str) -> DataFrame:
-    """Cars worsened by improving in place and by the rejected design, which runs the whole join again."""
-    cars = fx.hashed_view(spark, sf, "customer", below=120)
-    slots = fx.hashed_view(spark, sf, "part", side="B", below=80).select(F.col("id").alias("slot_id"), "x", "y")
-    state = spark.createDataFrame([], CARS)
+    """Cars worsened by improving in place and by the rejected design, which runs the whole join again. Two market segments ask first."""
+    cars, slots = uu(spark, sf)
+    slots = slots.select(F.col("id").alias("slot_id"), "x", "y")
     points = cars.select(F.col("id").alias("car_id"), "x", "y")
-    first = points.filter("car_id < 60").select("car_id", F.lit("request").alias("kind"))
-    state, _ = monitor.step(state, slots, first, positions=points)
-    second = points.filter("car_id >= 60").select("car_id", F.lit("request").alias("kind"))
+    early = src.load(spark, sf, "customer").select(F.col("c_custkey").alias("car_id"), F.col("c_mktsegment").isin("BUILDING", "MACHINERY").alias("early"))
+    asks = lambda now: early.filter(F.col("early") == now).select("car_id", F.lit("request").alias("kind"))
+    state, _ = monitor.step(spark.createDataFrame([], CARS), slots, asks(True), positions=points)
     out = []
     for phase in ("improve", "rerun"):
-        after, _ = monitor.step(state, slots, second, phase=phase)
+        after, _ = monitor.step(state, slots, asks(False), phase=phase)
         out.append((phase, monitor.worsened(state, after).count()))
     return spark.createDataFrame(out, "phase string, worsened long")
 
@@ -324,8 +337,8 @@ def phase_rerun(spark: SparkSession, sf: str) -> DataFrame:
 
 def _stream(spark: SparkSession, sf: str) -> DataFrame:
     folder = scratch_path(spark, "events-in")
-    src.load(spark, sf, "events").repartition(1).sortWithinPartitions("ts").write.parquet(folder)
-    return windows.read_events(spark, folder)
+    src.load(spark, sf, "events").write.parquet(folder)
+    return windows.read_events(spark, folder, 1_000)  # in one batch, so that no file is late to another
 
 
 def _micros(df: DataFrame) -> DataFrame:
@@ -445,8 +458,8 @@ register("join_shuffle_hash", _cell_join("shuffle_hash"), _CELL_SQL)
 register("join_nested_loop", lambda s, d: relational.theta_join(_T(s, d, "region"), _T(s, d, "nation"), F.col("r_regionkey") < F.col("n_regionkey")).select("r_regionkey", "n_nationkey"), "select r_regionkey, n_nationkey from region, nation where r_regionkey < n_regionkey")
 register(
     "join_range",
-    lambda s, d: relational.range_join(fx.parts_natural(s, d).select(F.col("id").alias("p"), F.col("y").alias("u")), uu(s, d)[0].filter("id < 200").select(F.col("id").alias("c"), (F.col("x") % 100000).alias("v")), ("u", "v"), 500).select("p", "c"),
-    f"with p as ({fx.PARTS_NATURAL_SQL}), a as ({A_UU}) select p.id as p, a.id as c from p, a where a.id < 200 and abs(p.y - a.x % 100000) <= 500",
+    lambda s, d: relational.range_join(fx.parts_natural(s, d).select(F.col("id").alias("p"), F.col("y").alias("u")), uu(s, d)[0].select(F.col("id").alias("c"), (F.col("x") % 100000).alias("v")), ("u", "v"), 500).select("p", "c"),
+    f"with p as ({fx.PARTS_NATURAL_SQL}), a as ({A_UU}) select p.id as p, a.id as c from p, a where abs(p.y - a.x % 100000) <= 500",
 )
 
 
@@ -459,7 +472,7 @@ register("join_asof", lambda s, d: relational.asof_join(_side_events(s, d, "purc
 register("join_semi", lambda s, d: _T(s, d, "customer").join(_T(s, d, "orders"), F.col("c_custkey") == F.col("o_custkey"), "left_semi").select("c_custkey"), "select c_custkey from customer where c_custkey in (select o_custkey from orders)")
 register("join_anti", lambda s, d: _T(s, d, "customer").join(_T(s, d, "orders").filter("o_totalprice > 100000"), F.col("c_custkey") == F.col("o_custkey"), "left_anti").select("c_custkey"), "select c_custkey from customer where c_custkey not in (select o_custkey from orders where o_totalprice > 100000)")
 register("join_outer", lambda s, d: relational.with_unmatched(*uu(s, d), asg.exclusive_pairs(*uu(s, d))), _PAIRS + "select a.id as a_id, p.b_id, p.d2 from a left join pairs p on a.id = p.a_id union all select null, id, null from b where id not in (select b_id from pairs)")
-register("join_self", lambda s, d: related.mutual_nearest(uu(s, d)[1], fx.hashed_view(s, d, "part", side="A", below=200)).select(*PAIR), orc.all_pairs(B_UU, fx.hashed_sql("part", side="A", below=200)) + "select a_id, b_id, d2 from e qualify row_number() over (partition by a_id order by d2, b_id) = 1 and row_number() over (partition by b_id order by d2, a_id) = 1")
+register("join_self", lambda s, d: related.mutual_nearest(uu(s, d)[1], fx.hashed_view(s, d, "part", side="A")).select(*PAIR), orc.all_pairs(B_UU, fx.hashed_sql("part", side="A")) + "select a_id, b_id, d2 from e qualify row_number() over (partition by a_id order by d2, b_id) = 1 and row_number() over (partition by b_id order by d2, a_id) = 1")
 
 
 def named_pairs(s: SparkSession, d: str) -> DataFrame:
@@ -486,7 +499,7 @@ def agg_grouping_sets(spark: SparkSession, sf: str) -> DataFrame:
 register("agg_cube", lambda s, d: relational.quality_cube(named_pairs(s, d), ["region", "segment"]), _NAMED + "select region, segment, count(*) as pairs, sum(d2)::bigint as total_d2 from named group by cube (region, segment)")
 register("agg_rollup", lambda s, d: named_pairs(s, d).rollup("region", "nation").agg(F.count(F.lit(1)).alias("pairs")), _NAMED + "select region, nation, count(*) as pairs from named group by rollup (region, nation)")
 register("agg_percentile", lambda s, d: asg.exclusive_pairs(*uu(s, d)).agg(*[F.round(F.percentile("d2", F.lit(q)), 3).alias(f"p{int(q * 100)}") for q in (0.5, 0.9)]), _PAIRS + "select round(quantile_cont(d2, 0.5), 3) as p50, round(quantile_cont(d2, 0.9), 3) as p90 from pairs")
-register("win_rank", lambda s, d: _T(s, d, "orders").filter("o_orderkey < 2000").select("o_orderkey", F.row_number().over(w := Window.partitionBy("o_orderpriority").orderBy("o_totalprice", "o_orderkey")).alias("r"), F.rank().over(w).alias("k"), F.dense_rank().over(w).alias("dk"), F.ntile(4).over(w).alias("q")), "select o_orderkey, row_number() over w::int as r, rank() over w::int as k, dense_rank() over w::int as dk, ntile(4) over w::int as q from orders where o_orderkey < 2000 window w as (partition by o_orderpriority order by o_totalprice, o_orderkey)")
+register("win_rank", lambda s, d: _T(s, d, "orders").select("o_orderkey", F.row_number().over(w := Window.partitionBy("o_orderpriority").orderBy("o_totalprice", "o_orderkey")).alias("r"), F.rank().over(w).alias("k"), F.dense_rank().over(w).alias("dk"), F.ntile(4).over(w).alias("q")), "select o_orderkey, row_number() over w::int as r, rank() over w::int as k, dense_rank() over w::int as dk, ntile(4) over w::int as q from orders window w as (partition by o_orderpriority order by o_totalprice, o_orderkey)")
 register("win_analytic", lambda s, d: relational.event_gaps(_T(s, d, "events")), "select event_id, user_id, epoch_us(ts) - lag(epoch_us(ts)) over w as since, lead(epoch_us(ts)) over w - epoch_us(ts) as until from events window w as (partition by user_id order by ts, event_id)")
 register(
     "win_fill",
@@ -534,7 +547,7 @@ def udtf_local_pairs(spark: SparkSession, sf: str) -> DataFrame:
 @query(
     orc.recursive_pairs(
         "select d.doc_id as id, d.n_chars as x, 0 as y, lang from documents d join labels l using (doc_id) where quality = 0",
-        "select d.doc_id as id, d.n_chars as x, 0 as y, lang from documents d join labels l using (doc_id) where quality = 1 and d.doc_id % 3 = 0",
+        "select d.doc_id as id, d.n_chars as x, 0 as y, lang from documents d join labels l using (doc_id) where quality = 1",
         "lang",
     )
     + "select lang, a_id, b_id, d2 from pairs"
@@ -542,5 +555,5 @@ def udtf_local_pairs(spark: SparkSession, sf: str) -> DataFrame:
 def matched_groups(spark: SparkSession, sf: str) -> DataFrame:
     """Low-quality documents each with its own good document of nearest length, within a language."""
     d = _T(spark, sf, "documents", ["doc_id", "n_chars", "lang"]).join(_T(spark, sf, "labels"), "doc_id")
-    a, b = (df.select(F.col("doc_id").alias("id"), F.col("n_chars").alias("x"), F.lit(0).cast("long").alias("y"), F.lit(1).alias("cap"), "lang") for df in (d.filter("quality = 0"), d.filter("quality = 1 and doc_id % 3 = 0")))
+    a, b = (df.select(F.col("doc_id").alias("id"), F.col("n_chars").alias("x"), F.lit(0).cast("long").alias("y"), F.lit(1).alias("cap"), "lang") for df in (d.filter("quality = 0"), d.filter("quality = 1")))
     return asg.partitioned_pairs(a, b, "lang").select("lang", *PAIR)

@@ -12,7 +12,8 @@ import contextlib
 import tempfile
 import uuid
 
-from pyspark.sql import DataFrame, SparkSession
+from py4j.protocol import Py4JJavaError
+from pyspark.sql import Column, DataFrame, Observation, SparkSession
 from pyspark.sql import functions as F
 
 _LOCAL: list[str] = []
@@ -44,6 +45,26 @@ def materialise(df: DataFrame, tag: str) -> DataFrame:
     return df.sparkSession.read.schema(df.schema).parquet(path)
 
 
+def observed(seen: Observation) -> dict:
+    """What an observation saw; nothing if the plan it was in was found to be empty, which Spark reports as a row without a schema."""
+    try:
+        return seen.get
+    except Py4JJavaError as e:
+        if "AssertionError" in str(e.java_exception):
+            return {}
+        raise
+
+
+def materialise_counted(df: DataFrame, tag: str, **measures: Column) -> tuple[DataFrame, dict]:
+    """``materialise``, and aggregates of what was written, gathered while it is written."""
+    seen = Observation()
+    out = materialise(df.observe(seen, *[c.alias(n) for n, c in measures.items()]), tag)
+    got = observed(seen)
+    if set(got) != set(measures):  # a plan found to be empty is not observed
+        got = out.agg(*[c.alias(n) for n, c in measures.items()]).first().asDict()
+    return out, got
+
+
 def broadcast_if_small(df: DataFrame, rows: int = 2_000_000) -> DataFrame:
     """``df``, a written table of identifiers, marked for broadcast if it is counted to be within ``rows`` (some tens of MB);
     beyond that the planner shuffles it. The result of a join is the same either way."""

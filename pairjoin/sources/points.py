@@ -2,6 +2,8 @@
 
 from __future__ import annotations
 
+from dataclasses import dataclass
+
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
@@ -56,13 +58,38 @@ def account_lines(df: DataFrame, key: str, balance: str, nation: str) -> DataFra
     return points_from(df, F.col(key), F.round(F.col(balance) * 100), F.col(nation).cast("long") * 40_000)
 
 
-def validate(df: DataFrame, name: str) -> tuple[int, tuple[int, int, int, int] | None]:
-    """Check a point view in one job; its row count and extent (None if empty)."""
-    missing = {"id", "x", "y", "cap"} - set(df.columns)
-    if missing:
-        raise ValueError(f"{name} lacks {sorted(missing)}")
+@dataclass(frozen=True)
+class Summary:
+    """Rows, units and extent (None if empty) of a point view."""
+
+    rows: int
+    units: int
+    extent: tuple[int, int, int, int] | None
+
+
+def _checks() -> list[Column]:
     bad = F.col("id").isNull() | F.col("x").isNull() | F.col("y").isNull() | F.col("cap").isNull() | (F.col("cap") < 1) | (F.abs("x") > LIMIT) | (F.abs("y") > LIMIT)
-    r = df.agg(F.count(F.lit(1)).alias("n"), F.count_if(bad).alias("bad"), F.min("x"), F.min("y"), F.max("x"), F.max("y"), F.sum("cap")).first()
-    if r["bad"]:
-        raise ValueError(f"{name} has {r['bad']} rows with a null, a capacity below 1 or a coordinate beyond {LIMIT}")
-    return r["n"], tuple(r[2:6]) if r["n"] else None
+    return [F.count(F.lit(1)).alias("n"), F.count_if(bad).alias("bad"), F.sum("cap").alias("units"), F.min("x").alias("x0"), F.min("y").alias("y0"), F.max("x").alias("x1"), F.max("y").alias("y1")]
+
+
+def summaries(*sides: tuple[DataFrame, str]) -> list[Summary]:
+    """Check point views, all in one job."""
+    both = None
+    for k, (df, name) in enumerate(sides):
+        missing = {"id", "x", "y", "cap"} - set(df.columns)
+        if missing:
+            raise ValueError(f"{name} lacks {sorted(missing)}")
+        part = df.agg(*_checks()).withColumn("side", F.lit(k))
+        both = part if both is None else both.unionByName(part)
+    out = []
+    for r, (_, name) in zip(sorted(both.collect(), key=lambda r: r["side"]), sides, strict=True):
+        if r["bad"]:
+            raise ValueError(f"{name} has {r['bad']} rows with a null, a capacity below 1 or a coordinate beyond {LIMIT}")
+        out.append(Summary(r["n"], int(r["units"] or 0), (r["x0"], r["y0"], r["x1"], r["y1"]) if r["n"] else None))
+    return out
+
+
+def validate(df: DataFrame, name: str) -> tuple[int, tuple[int, int, int, int] | None]:
+    """Check one point view; its row count and extent."""
+    (own,) = summaries((df, name))
+    return own.rows, own.extent

@@ -23,14 +23,16 @@ from pairjoin.sources.points import hashed
 from pairjoin.streaming.fsm import CARS, apply_events
 from pairjoin.streaming.phase_one import improve, phase_one
 
+IMPROVE_FROM = ("freed", "freed+empty")
 SLOTS = "slot_id long, x long, y long"
 
 
-def step(cars: DataFrame, slots: DataFrame, events: DataFrame, method: str = "auto", bound: str = "levels", phase: str = "improve", opts: JoinOptions | None = None, positions: DataFrame | None = None) -> tuple[DataFrame, dict]:
+def step(cars: DataFrame, slots: DataFrame, events: DataFrame, method: str = "auto", bound: str = "levels", phase: str = "improve", opts: JoinOptions | None = None, positions: DataFrame | None = None, improve_from: str = "freed") -> tuple[DataFrame, dict]:
     """One tick. ``events(car_id, kind)``; ``positions(car_id, x, y)`` are newer positions.
 
     ``phase="rerun"`` joins requesting and assigned cars anew with all slots that nobody occupies, the design that can
-    worsen an assigned car. Returns the cars after the tick and its measures.
+    worsen an assigned car.  ``improve_from="freed+empty"`` lets the slots that were empty before improve cars as well, which those of
+    this tick's departures alone need not: cars move, and an empty slot can have come nearer. Returns the cars after the tick and its measures.
     """
     began = time.time()
     if positions is not None:
@@ -42,6 +44,8 @@ def step(cars: DataFrame, slots: DataFrame, events: DataFrame, method: str = "au
     illegal = int(after.agg(F.sum("illegal")).first()[0] or 0)
     assigned = after.filter("state = 'assigned'").select("car_id", "slot_id", "d2", "x", "y")
     taken = after.filter("slot_id is not null").select("slot_id")
+    if improve_from not in IMPROVE_FROM:
+        raise ValueError(f"improve_from is one of {IMPROVE_FROM}")
     if phase == "rerun":
         asking = after.filter("state in ('assigned', 'requesting')")
         parked = after.filter("state = 'parked'").select("slot_id")
@@ -50,6 +54,8 @@ def step(cars: DataFrame, slots: DataFrame, events: DataFrame, method: str = "au
         kept = after.filter("state in ('moving', 'parked')")
     else:
         freed = after.filter("freed_slot is not null").select(F.col("freed_slot").alias("slot_id")).join(slots, "slot_id")
+        if improve_from == "freed+empty":
+            freed = slots.join(taken, "slot_id", "left_anti")
         assigned, _, changes = phase_one(assigned, freed, slots, bound)
         cut = time.time()
         asking = after.filter("state = 'requesting'")
@@ -130,7 +136,7 @@ STATES = ("moving", "requesting", "assigned", "parked")
 class Lot:
     """All cars and slots of one history; the sequential form of ``step``."""
 
-    def __init__(self, slot_id, sx, sy, bound: str = "both", method: str = "one_task"):
+    def __init__(self, slot_id, sx, sy, bound: str = "both", method: str = "one_task", improve_from: str = "freed"):
         if method not in ("one_task", "sweep"):
             raise ValueError(f"no method {method!r} within one task; step runs the others")
         self.slot_id, self.sx, self.sy = slot_id, sx, sy
@@ -138,7 +144,7 @@ class Lot:
         self.car_id = np.zeros(0, np.int64)
         self.x, self.y, self.slot, self.d2 = (np.zeros(0, np.int64) for _ in range(4))
         self.state = np.zeros(0, np.int8)
-        self.bound, self.method = bound, method
+        self.bound, self.method, self.improve_from = bound, method, improve_from
 
     def rows_of(self, cars: np.ndarray) -> np.ndarray:
         new = np.setdiff1d(cars, self.car_id)
@@ -168,6 +174,8 @@ class Lot:
                     self.held[self.slot[r]] = False
                     self.slot[r] = -1
         began = time.perf_counter()
+        if self.improve_from == "freed+empty":
+            freed = np.flatnonzero(~self.held).tolist()
         on = np.flatnonzero(self.state == 2)
         slot, away = self.slot[on].copy(), self.d2[on].copy()
         empty, changes, checked = improve(self.car_id[on], self.x[on], self.y[on], slot, away, self.slot_id, self.sx, self.sy, freed, self.bound)

@@ -18,6 +18,8 @@ from pairjoin.operators.related import near_edges
 from pairjoin.plans.scratch import materialise
 
 BOUNDS = ("none", "gamma", "levels", "both")
+MOST_PRODUCT = 50_000_000
+RINGS = 8  # of the grid between a car and the farthest slot that can improve any
 
 
 def improve(car_id, cx, cy, car_slot, car_d2, slot_id, sx, sy, freed: list[int], bound: str = "both", side: int = 1 << 17):
@@ -56,6 +58,9 @@ def _offers(assigned: DataFrame, freed: DataFrame, bound: str) -> DataFrame:
     cars = assigned.select(F.col("car_id").alias("id"), "x", "y", F.col("d2").alias("own"))
     slots = freed.select(F.col("slot_id").alias("id"), "x", "y", F.lit(0).cast("long").alias("own"))
     if bound == "none":
+        n = cars.count() * slots.count()
+        if n > MOST_PRODUCT:
+            raise ValueError(f"{n} pairs are beyond the bound of {MOST_PRODUCT}; use a bounded search")
         pairs = cars.select(F.col("id").alias("b_id"), F.col("x").alias("bx"), F.col("y").alias("by"), F.col("own").alias("b_own")).crossJoin(slots.select(F.col("id").alias("a_id"), F.col("x").alias("ax"), F.col("y").alias("ay")))
         pairs = pairs.withColumn("d2", d2(F.col("ax"), F.col("ay"), F.col("bx"), F.col("by")))
     elif bound == "gamma":
@@ -63,6 +68,8 @@ def _offers(assigned: DataFrame, freed: DataFrame, bound: str) -> DataFrame:
         box = freed.agg(F.min("x"), F.min("y"), F.max("x"), F.max("y")).first()
         extent = (min(stats[1], box[0]), min(stats[2], box[1]), max(stats[3], box[2]), max(stats[4], box[3]))
         pairs = near_edges(slots, cars, reach, extent, keep=("own",))
+    elif bound == "both":
+        pairs = _ring_pairs(cars, slots, gamma)
     else:
         # A car's level: cells as large as its assigned distance, so nine cells hold every slot that can improve it.
         level = F.greatest(F.lit(0), F.ceil(F.log2(F.sqrt(F.col("own").cast("double")) + 1))).cast("int")
@@ -77,6 +84,23 @@ def _offers(assigned: DataFrame, freed: DataFrame, bound: str) -> DataFrame:
     return pairs.filter(F.col("d2") < F.col("b_own")).select(F.col("b_id").alias("car_id"), F.col("a_id").alias("slot_id"), "d2")
 
 
+def _ring_pairs(cars: DataFrame, slots: DataFrame, gamma: int) -> DataFrame:
+    """One grid for all: a slot looks at rings of cells, no farther than the largest assigned distance, and in a ring
+    only at cars whose own distance reaches from their cell out to it."""
+    side = max(1, (int(gamma**0.5) + 1) // RINGS)
+    reach = int(gamma**0.5) // side + 2
+    cell = lambda c: F.floor(F.col(c) / F.lit(side)).cast("long")
+    gx, gy = F.col("x") - cell("x") * side, F.col("y") - cell("y") * side
+    gap = F.least(gx + 1, F.lit(side) - gx, gy + 1, F.lit(side) - gy)
+    level = F.greatest(F.lit(0), F.ceil((F.sqrt(F.col("own").cast("double")) - gap) / side) + 1).cast("long")
+    left = cars.select(cell("x").alias("cx"), cell("y").alias("cy"), level.alias("level"), F.col("id").alias("b_id"), F.col("x").alias("bx"), F.col("y").alias("by"), F.col("own").alias("b_own"))
+    steps = F.explode(F.sequence(F.lit(-reach), F.lit(reach)))
+    around = slots.withColumn("i", steps).withColumn("j", steps)
+    right = around.select((cell("x") + F.col("i")).alias("cx"), (cell("y") + F.col("j")).alias("cy"), F.greatest(F.abs("i"), F.abs("j")).alias("ring"), F.col("id").alias("a_id"), F.col("x").alias("ax"), F.col("y").alias("ay"))
+    pairs = left.join(right, ["cx", "cy"]).filter(F.col("ring") <= F.col("level"))
+    return pairs.withColumn("d2", d2(F.col("ax"), F.col("ay"), F.col("bx"), F.col("by")))
+
+
 def phase_one(assigned: DataFrame, freed: DataFrame, slots: DataFrame, bound: str = "levels", max_rounds: int = 1000) -> tuple[DataFrame, DataFrame, int]:
     """Rounds over DataFrames: ``assigned(car_id, slot_id, d2, x, y)``, ``freed(slot_id, x, y)``.
 
@@ -88,7 +112,7 @@ def phase_one(assigned: DataFrame, freed: DataFrame, slots: DataFrame, bound: st
     for _ in range(max_rounds):
         if not freed.take(1) or not assigned.take(1):
             return assigned, empty.unionByName(freed.select("slot_id")), changes
-        offers = materialise(_offers(assigned, freed, "levels" if bound == "both" else bound), "offers")
+        offers = materialise(_offers(assigned, freed, bound), "offers")
         idle = freed.join(offers.select("slot_id").distinct(), "slot_id", "left_anti").select("slot_id")
         asked = offers.withColumn("r", F.row_number().over(Window.partitionBy("slot_id").orderBy("d2", "car_id"))).filter("r = 1")
         best = asked.groupBy("car_id").agg(F.min(F.struct("d2", "slot_id")).alias("best"))

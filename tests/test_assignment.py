@@ -33,6 +33,11 @@ RUNS = [
     ("kdeep", SMALL),
     ("hybrid", SMALL),
     ("hybrid", SMALL.but(switch="yield")),
+    ("ring", SMALL.but(growth="geometric")),
+    ("sweep", SMALL.but(x_prune=False)),
+    ("cells", SMALL.but(tile_rows=6)),
+    ("stripes", SMALL.but(tile_rows=6)),
+    ("stripes", SMALL.but(tile_rows=6, border="stripe")),
 ]
 
 
@@ -94,7 +99,7 @@ def test_tight_bound_confirms_where_basic_cannot(spark):
     for bound in ("loose", "tight"):
         run = asg.start(da, db)
         tiles = [asg._bounded(x, y, grid, "cells", bound) for x, y in ((run.a, run.b), (run.b, run.a))]
-        held[bound] = asg._tiles(run, *tiles, "cells").count()
+        held[bound] = asg._tiles(run, *tiles, "cells", SMALL).count()
     assert held == {"loose": 0, "tight": 2}
 
 
@@ -103,3 +108,52 @@ def test_bad_points_are_refused(spark):
     for bad in ([(1, None, 0, 1)], [(1, 0, 0, 0)], [(1, 1 << 30, 0, 1)]):
         with pytest.raises(ValueError):
             asg.exclusive_pairs(good, spark.createDataFrame(bad, SCHEMA))
+
+
+@pytest.mark.parametrize("method", ["ring", "kdeep", "hybrid"])
+def test_edges_beyond_a_task_are_chosen_in_rounds(spark, monkeypatch, method):
+    monkeypatch.setattr(asg, "ONE_TASK_EDGES", 20)
+    monkeypatch.setattr(asg, "EDGES_A_ROW", 1)
+    monkeypatch.setattr(asg, "INNER_ROUNDS", 2)
+    a, b = CASES["caps"]
+    got = asg.exclusive_pairs(spark.createDataFrame(a, SCHEMA), spark.createDataFrame(b, SCHEMA), method, SMALL)
+    assert rows(got, *COLS) == greedy(a, b)
+
+
+@pytest.mark.parametrize("layout", ["cells", "stripes"])
+def test_no_tile_is_too_full(spark, layout):
+    """A third of all points in a corner: tiles are halved until they hold 40 points, and bounds stay below every outside distance."""
+    rng = random.Random(3)
+    a = [(i, rng.randrange(1000) if i % 3 else rng.randrange(12), rng.randrange(1000) if i % 3 else rng.randrange(12), 1) for i in range(300)]
+    b = [(i, rng.randrange(1000) if i % 3 else rng.randrange(12), rng.randrange(1000) if i % 3 else rng.randrange(12), 1) for i in range(300)]
+    run = asg.start(spark.createDataFrame(a, SCHEMA), spark.createDataFrame(b, SCHEMA))
+    grid = asg.Grid.over(run.extent, 2)
+    sides = asg._split([asg._bounded(x, y, grid, layout, "tight") for x, y in ((run.a, run.b), (run.b, run.a))], grid, layout, 40)
+    got = [{r["id"]: r for r in df.collect()} for df in sides]
+    sizes = {}
+    for side in got:
+        assert len(side) == 300
+        for r in side.values():
+            sizes[r["tile"]] = sizes.get(r["tile"], 0) + 1
+    assert max(sizes.values()) <= 40
+    for mine, other in (got, got[::-1]):
+        for r in mine.values():
+            outside = [(r["x"] - o["x"]) ** 2 + (r["y"] - o["y"]) ** 2 for o in other.values() if o["tile"] != r["tile"]]
+            assert min(outside) >= r["bound"]
+
+
+def test_large_keys_get_a_join_of_their_own(spark):
+    a, b = CASES["wide"]
+    schema = f"{SCHEMA}, k string"
+    sides = [spark.createDataFrame([(*r, ("x", "y", None)[i % 3] if i > 8 else "x") for i, r in enumerate(p)], schema) for p in (a, b)]
+    one, two = (rows(asg.partitioned_pairs(*sides, "k", JoinOptions(tile_rows=n)).na.fill("?"), "k", *COLS) for n in (1_000, 12))
+    assert one == two and len(one) > 10
+
+
+def test_every_round_counts_its_distances(spark):
+    a, b = CASES["wide"]
+    for method in ("ring", "kdeep", "cells", "stripes", "hybrid"):
+        run = asg.start(spark.createDataFrame(a, SCHEMA), spark.createDataFrame(b, SCHEMA))
+        for _ in asg.iter_exclusive_pairs(run.a, run.b, method, SMALL, run):
+            pass
+        assert all(r["distances"] >= r["pairs"] for r in run.rounds), method

@@ -131,3 +131,46 @@ def test_a_lot_refuses_methods_it_does_not_run():
     for method in ("ring", "stripes", "hybrid"):
         with pytest.raises(ValueError, match=method):
             Lot(none, none, none, method=method)
+
+
+@pytest.mark.parametrize("bound", ["gamma", "levels", "both"])
+def test_rounds_over_frames_equal_one_slot_after_another(spark, bound):
+    rng = np.random.default_rng(11)
+    cx, cy, sx, sy = (rng.integers(0, 1 << 20, n) for n in (40, 40, 60, 60))
+    slot = np.arange(40)
+    d2 = (cx - sx[:40]) ** 2 + (cy - sy[:40]) ** 2
+    cars = spark.createDataFrame([(i, i, int(d2[i]), int(cx[i]), int(cy[i])) for i in range(40)], "car_id long, slot_id long, d2 long, x long, y long")
+    slots = spark.createDataFrame([(i, int(sx[i]), int(sy[i])) for i in range(60)], monitor.SLOTS)
+    empty, changes, _ = improve(np.arange(40), cx, cy, slot, d2, np.arange(60), sx, sy, list(range(40, 60)), "none")
+    after, left, n = phase_one(cars, slots.filter("slot_id >= 40"), slots, bound)
+    assert {(r["car_id"], r["slot_id"], r["d2"]) for r in after.collect()} == {(i, int(slot[i]), int(d2[i])) for i in range(40)}
+    assert {r["slot_id"] for r in left.collect()} == set(empty) and changes > 0 and n > 0
+
+
+def test_products_are_refused_beyond_a_bound(spark, monkeypatch):
+    from pairjoin.streaming import phase_one as one
+
+    monkeypatch.setattr(one, "MOST_PRODUCT", 1)
+    assigned = spark.createDataFrame([(1, 1, 100, 0, 0), (2, 2, 64, 12, 0)], "car_id long, slot_id long, d2 long, x long, y long")
+    slots = spark.createDataFrame([(1, 10, 0), (2, 20, 0), (3, 3, 0)], monitor.SLOTS)
+    with pytest.raises(ValueError, match="bound"):
+        phase_one(assigned, slots.filter("slot_id = 3"), slots, "none")
+
+
+def test_an_empty_slot_that_came_nearer_improves_a_car_if_asked_to(spark):
+    cars = frame(spark, {1: ["assigned", 1, 100, 0, 0]})
+    slots = spark.createDataFrame([(1, 10, 0), (2, 3, 0)], monitor.SLOTS)
+    none = spark.createDataFrame([], "car_id long, kind string")
+    for source, slot in (("freed", 1), ("freed+empty", 2)):
+        after, info = monitor.step(cars, slots, none, improve_from=source)
+        assert [r["slot_id"] for r in after.collect()] == [slot] and info["changes"] == slot - 1
+    with pytest.raises(ValueError, match="improve_from"):
+        monitor.step(cars, slots, none, improve_from="all")
+
+
+def test_phase_two_gives_one_answer_by_every_method(spark):
+    from pairjoin.plans import workloads
+
+    rows = workloads.stream_methods(spark, "/root/testdata/sf0.001", ticks=2).collect()
+    assert {r["method"] for r in rows} == {"ring", "stripes", "hybrid"}
+    assert len({(r["requesting"], r["assigned"], r["parked"], r["changes"], r["assigned_d2"]) for r in rows}) == 1 and rows[0]["assigned"] > 0

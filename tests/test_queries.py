@@ -8,8 +8,8 @@ import pytest
 from pairjoin.plans.queries import ORACLES, QUERIES
 
 SF = "/root/testdata/sf0.01"
-SLOW = {"pairs_natural", "w1_cells", "w2_sizes", "w3_distributions", "w4_ratios", "w5_omega", "w6_progress", "w7_capacities", "w9_optimal"}
-CHOSEN = [n for n in QUERIES if n in ORACLES and not n.startswith(("pairs_", "cap_", "points_")) and n not in SLOW] + ["pairs_hybrid", "pairs_kdeep", "pairs_uni_zipf", "pairs_emb2", "cap_both_sides", "points_part_gau", "points_orders_zipf", "pairs_by_nation"]
+#: Sweeps take minutes; tests/test_workloads.py runs their parts. The methods' rows are checked by tests/test_assignment.py, a few of them here.
+CHOSEN = [n for n in QUERIES if n in ORACLES and not n.startswith(("pairs_", "cap_", "points_", "w"))] + ["win_rank", "win_fill", "w9_optimal_answers", "pairs_hybrid", "pairs_kdeep", "pairs_uni_zipf", "pairs_emb2", "pairs_file_ring", "cap_both_sides", "points_part_gau", "points_orders_zipf", "pairs_by_nation"]
 
 
 @pytest.fixture(scope="module")
