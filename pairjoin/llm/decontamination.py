@@ -9,7 +9,7 @@ Then every document is searched whole: overlapping windows of growing sizes are
 about twice its words (four at least), and windows whose cosine to an item reaches
 ``MIN_COSINE`` are candidates.  A candidate is confirmed by its longest common word subsequence with the item: at least 75 % of
 the item's words, or at least 60 % if the window also holds the item's answer (its own column, else the item's last quarter).
-Only the model travels: no document, link or candidate is shuffled.
+Only the model travels: no candidate is shuffled.
 
 The benchmark is taken in blocks of ``BLOCK_ITEMS``, each a model of bounded size, so its own size is not limited.
 
@@ -28,6 +28,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from pairjoin.llm import words
+from pairjoin.llm.scratch import column, materialise, received, shipped, text_key, without_texts
 
 LEAST_WINDOW, LAPS = 4, 4  # words of the least window, windows over each word
 FEW_WORDS = 16  # windows up to this are kept with one word that weighs
@@ -47,13 +48,14 @@ class Items:
     own: list[np.ndarray]  # word hashes of each item
     answers: list[np.ndarray]
     vocabulary: np.ndarray  # sorted distinct word hashes
-    kinds: list[np.ndarray]  # those of each item
+    kinds: list[np.ndarray]  # places in the vocabulary of each item's distinct words
+    times: list[np.ndarray]  # and how often the item has them
 
 
 @dataclass
 class Latent:
     items: Items
-    terms: np.ndarray  # sorted hashes of the terms that weigh
+    row_of: np.ndarray  # row of the table of each word of the vocabulary, -1 if it weighs nothing
     table: np.ndarray  # terms x rank, weights applied
     vectors: np.ndarray  # items x rank, of length one or zero
     scales: list[tuple[int, int]]  # window words, stride
@@ -72,7 +74,9 @@ def read_items(rows: list) -> Items:
     own = _hashes([r[1] for r in rows])
     given = _hashes([r[2] for r in rows])
     answers = [g if len(g) else w[-max(3, len(w) // 4) :] for g, w in zip(given, own, strict=True)]
-    return Items(np.array([r[0] for r in rows], np.int64), own, answers, np.unique(np.concatenate([np.zeros(0, np.uint64), *own])), [np.unique(w) for w in own])
+    vocabulary = np.unique(np.concatenate([np.zeros(0, np.uint64), *own]))
+    counted = [np.unique(w, return_counts=True) for w in own]
+    return Items(np.array([r[0] for r in rows], np.int64), own, answers, vocabulary, [np.searchsorted(vocabulary, k) for k, _ in counted], [n for _, n in counted])
 
 
 class _Finder:
@@ -126,28 +130,17 @@ def scales_for(longest: int) -> list[tuple[int, int]]:
     return out
 
 
-def _passages(p: words.Piece, at: np.ndarray, term: np.ndarray, stride: int, laps: int, basis: np.ndarray, least: int):
-    """Windows of ``laps`` strides with ``least`` hits or more: first word of each, its text, and the sum of its terms' rows."""
-    text = np.searchsorted(p.first_word, at, "right") - 1
-    lap = int(np.diff(p.first_word).max(initial=0)) // stride + laps + 2  # window numbers per text
-    block = text * lap + (at - p.first_word[text]) // stride  # in order, as the hits are
-    heads = np.flatnonzero(np.r_[True, block[1:] != block[:-1]]) if len(block) else np.zeros(0, np.int64)
-    low, hits, key = _sums(basis[term], heads), np.diff(np.r_[heads, len(block)]), block[heads]
-    if laps > 1:
-        window = key[:, None] - np.arange(laps)[None, :]
-        inside = window >= (key // lap * lap)[:, None]
-        which = np.broadcast_to(np.arange(len(key))[:, None], window.shape)[inside]
-        key = window[inside]
-        order = np.argsort(key, kind="stable")
-        key, which = key[order], which[order]
-        heads = np.flatnonzero(np.r_[True, key[1:] != key[:-1]]) if len(key) else np.zeros(0, np.int64)
-        hits = _sums(hits[which], heads)
-        use = np.repeat(hits >= least, np.diff(np.r_[heads, len(key)]))
-        key, which = key[use], which[use]
-        heads = np.flatnonzero(np.r_[True, key[1:] != key[:-1]]) if len(key) else np.zeros(0, np.int64)
-        return key[heads] // lap, key[heads] % lap * stride, _sums(low[which], heads)
-    use = hits >= least
-    return key[use] // lap, key[use] % lap * stride, low[use]
+def _windows(p: words.Piece, at: np.ndarray, text: np.ndarray, stride: int, least: int) -> tuple[np.ndarray, ...]:
+    """Windows of ``LAPS`` strides with ``least`` hits or more, in order: text, first word in it, and their hits as a range of ``at``."""
+    lap = int(np.diff(p.first_word).max(initial=0)) // stride + LAPS + 2  # window numbers per text
+    # Numbered from LAPS - 1 on, so that windows that begin before a text's first block are of the same text.
+    block = text * lap + (at - p.first_word[text]) // stride + LAPS - 1
+    blocks = block[np.flatnonzero(np.r_[True, block[1:] != block[:-1]])]
+    window = np.unique(blocks[:, None] - np.arange(LAPS)[None, :])
+    lo, hi = np.searchsorted(block, window), np.searchsorted(block, window + LAPS)
+    first = window % lap - (LAPS - 1)
+    use = (hi - lo >= least) & (first >= 0)
+    return window[use] // lap, first[use] * stride, lo[use], hi[use]
 
 
 def _sums(rows: np.ndarray, heads: np.ndarray) -> np.ndarray:
@@ -240,7 +233,9 @@ def fit(texts: DataFrame, items: Items, rank: int = RANK) -> Latent:
     sizes = np.array([len(w) for w in items.own])
     scales = scales_for(int(sizes.max(initial=0)))
     scale_of = np.searchsorted([s[0] - s[1] for s in scales], sizes)
-    return Latent(items, terms, (basis * idf[:, None]).astype(np.float32), vectors.astype(np.float32), scales, scale_of)
+    row_of = np.full(len(weigh), -1, np.int32)
+    row_of[weigh] = np.arange(len(terms))
+    return Latent(items, row_of, (basis * idf[:, None]).astype(np.float32), vectors.astype(np.float32), scales, scale_of)
 
 
 def common_words(item: np.ndarray, text: np.ndarray) -> int:
@@ -258,45 +253,90 @@ def common_words(item: np.ndarray, text: np.ndarray) -> int:
 
 
 def _search(p: words.Piece, model: Latent, find: _Finder) -> dict[tuple[int, int], tuple]:
-    """Confirmed (text of the piece, item) pairs with their best window."""
+    """Confirmed (text of the piece, item) pairs with their best window; ``find`` knows the items' vocabulary."""
     found: dict[tuple[int, int], tuple] = {}
-    at, term = find(p.hashes)
+    spots, word = find(p.hashes)
+    weighs = model.row_of[word] >= 0
+    at = spots[weighs]
+    if not len(at):
+        return found
+    in_text = np.searchsorted(p.first_word, at, "right") - 1
+    rows = model.table[model.row_of[word[weighs]]]
+    # Sums of all hits so far: a window's is a difference of two. Rounding is made good by comparing a little below the threshold first.
+    upto = np.zeros((len(at) + 1, rows.shape[1]), np.float64 if len(at) > 8192 else np.float32)
+    np.cumsum(rows, axis=0, out=upto[1:])
+    sizes = np.array([len(w) for w in model.items.own])
     for k, (width, stride) in enumerate(model.scales):
         mine = np.flatnonzero(model.scale_of == k)
-        if not len(mine) or not len(at):
+        if not len(mine):
             continue
         # Only items of few words can be confirmed by a single word that weighs.
-        text, first, low = _passages(p, at, term, stride, LAPS, model.table, 1 if width <= FEW_WORDS else 2)
-        low /= np.maximum(np.linalg.norm(low, axis=1, keepdims=True), 1e-12)
-        for a in range(0, len(low), 4096):
-            cosine = low[a : a + 4096] @ model.vectors[mine].T
-            for w, i in zip(*np.nonzero(cosine >= MIN_COSINE), strict=True):
-                t, item = int(text[a + w]), int(mine[i])
-                own = model.items.own[item]
-                lo = max(p.first_word[t], p.first_word[t] + first[a + w] - stride)
-                hi = min(p.first_word[t + 1], p.first_word[t] + first[a + w] + max(width, len(own)) + stride)
-                near = p.hashes[lo:hi]
-                kinds = model.items.kinds[item]
-                # No subsequence is longer than the number of the window's words that the item has at all.
-                if (kinds[np.minimum(np.searchsorted(kinds, near), len(kinds) - 1)] == near).sum() < LOOSE * len(own):
-                    continue
-                common = common_words(own, near)
-                if common < LOOSE * len(own):
-                    continue
-                answer = model.items.answers[item]
-                if common < STRICT * len(own) and common_words(answer, near) < len(answer):
-                    continue
-                best = found.get((t, item))
-                new = (common, float(cosine[w, i]), -int(first[a + w]), len(own), int(lo - p.first_word[t]), int(hi - p.first_word[t]))
-                if best is None or new > best:
-                    found[t, item] = new
+        text, first, lo, hi = _windows(p, at, in_text, stride, 1 if width <= FEW_WORDS else 2)
+        heads = np.flatnonzero(np.r_[True, (lo[1:] != lo[:-1]) | (hi[1:] != hi[:-1])]) if len(lo) else lo
+        ends = np.r_[heads[1:], len(lo)]  # windows of the same hits are compared once
+        aims = np.ascontiguousarray(model.vectors[mine].T)
+        for a in range(0, len(heads), 2048):
+            own = heads[a : a + 2048]
+            low = upto[hi[own]] - upto[lo[own]]
+            length = np.sqrt(np.einsum("ij,ij->i", low, low))
+            w, i = np.nonzero(low @ aims >= (MIN_COSINE - 1e-3) * length[:, None])
+            times = ends[a + w] - own[w]
+            v = np.repeat(own[w] - (np.cumsum(times) - times), times) + np.arange(times.sum())
+            item = np.repeat(mine[i], times)
+            t = text[v]
+            begin = np.maximum(p.first_word[t], p.first_word[t] + first[v] - stride)
+            end = np.minimum(p.first_word[t + 1], p.first_word[t] + first[v] + np.maximum(width, sizes[item]) + stride)
+            for c in _plausible(model.items, word, np.searchsorted(spots, begin), np.searchsorted(spots, end), item, sizes).tolist():
+                exact = rows[lo[v[c]] : hi[v[c]]].astype(float).sum(0)
+                size = float(np.linalg.norm(exact))
+                cosine = float(exact @ model.vectors[item[c]]) / size if size > 1e-12 else 0.0
+                if cosine >= MIN_COSINE:
+                    _confirm(p, model.items, int(t[c]), int(item[c]), int(begin[c]), int(end[c]), cosine, int(first[v[c]]), found)
     return found
 
 
+def _plausible(items: Items, word: np.ndarray, begin: np.ndarray, end: np.ndarray, item: np.ndarray, sizes: np.ndarray) -> np.ndarray:
+    """Candidates whose words ``word[begin .. end]`` hold enough of the item's at all: no subsequence is longer than that."""
+    out = []
+    order = np.argsort(item, kind="stable")
+    heads = np.flatnonzero(np.r_[True, item[order][1:] != item[order][:-1]]) if len(item) else order
+    member = np.zeros(len(items.vocabulary), bool)
+    for a, b in zip(heads, [*heads[1:], len(item)][: len(heads)], strict=True):
+        own, which = order[a:b], int(item[order[a]])
+        member[items.kinds[which]] = True
+        if len(own) > 2:
+            upto = np.concatenate([[0], np.cumsum(member[word])])
+            bag = upto[end[own]] - upto[begin[own]]
+        else:
+            bag = np.array([member[word[x:y]].sum() for x, y in zip(begin[own], end[own], strict=True)])
+        member[items.kinds[which]] = False
+        for c in own[bag >= LOOSE * sizes[which]].tolist():  # and with no word counted more often than the item has it
+            here = np.searchsorted(items.kinds[which], word[begin[c] : end[c]])
+            here = here[items.kinds[which][np.minimum(here, len(items.kinds[which]) - 1)] == word[begin[c] : end[c]]]
+            if np.minimum(np.bincount(here, minlength=len(items.kinds[which])), items.times[which]).sum() >= LOOSE * sizes[which]:
+                out.append(c)
+    return np.array(out, np.int64)
+
+
+def _confirm(p: words.Piece, items: Items, t: int, item: int, lo: int, hi: int, cosine: float, first: int, found: dict) -> None:
+    """Note a candidate window in ``found`` if its words hold the item in order, and it is the best so far."""
+    own, near = items.own[item], p.hashes[lo:hi]
+    common = common_words(own, near)
+    if common < LOOSE * len(own):
+        return
+    answer = items.answers[item]
+    if common < STRICT * len(own) and common_words(answer, near) < len(answer):
+        return
+    best = found.get((t, item))
+    new = (common, cosine, -first, len(own), int(lo - p.first_word[t]), int(hi - p.first_word[t]))
+    if best is None or new > best:
+        found[t, item] = new
+
+
 def _finding(model):
     def kernel(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        latent = model.value
-        find = _Finder(latent.terms)
+        latent = received(model)
+        find = _Finder(latent.items.vocabulary)
         for batch in batches:
             for p in words.pieces(batch.column(1), words.letter_words()):
                 hits = sorted(_search(p, latent, find).items())
@@ -310,15 +350,17 @@ def _finding(model):
     return kernel
 
 
-def _clean(model, text_at: int):
+def _leaking(model):
+    """``hash, bytes`` of the texts that hold an item."""
+
     def kernel(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        latent = model.value
-        find = _Finder(latent.terms)
+        latent = received(model)
+        find = _Finder(latent.items.vocabulary)
         for batch in batches:
-            keep = np.ones(batch.num_rows, bool)
-            for p in words.pieces(batch.column(text_at), words.letter_words()):
-                keep[[p.first + t for t, _ in _search(p, latent, find)]] = False
-            yield batch.filter(pa.array(keep))
+            for p in words.pieces(batch.column(2), words.letter_words()):
+                hits = pa.array(sorted({p.first + t for t, _ in _search(p, latent, find)}), pa.int64())
+                if len(hits):
+                    yield pa.RecordBatch.from_arrays([batch.column(c).take(hits) for c in (0, 1)], names=["hash", "bytes"])
 
     return kernel
 
@@ -326,20 +368,20 @@ def _clean(model, text_at: int):
 def _models(texts: DataFrame, benchmark: DataFrame, rank: int) -> Iterator:
     """A broadcast model for each block of items."""
     answer = F.col("answer").cast("string") if "answer" in benchmark.columns else F.lit(None).cast("string")
-    rows, context = [], texts.sparkSession.sparkContext
+    rows, spark = [], texts.sparkSession
     stream = benchmark.select(F.col("item_id").cast("long"), "text", answer.alias("answer")).filter("item_id is not null").orderBy("item_id", "text").toLocalIterator()
     for r in stream:
         rows.append(tuple(r))
         if len(rows) == BLOCK_ITEMS:
-            yield context.broadcast(fit(texts, read_items(rows), rank))
+            yield shipped(spark, fit(texts, read_items(rows), rank))
             rows = []
     if rows:
-        yield context.broadcast(fit(texts, read_items(rows), rank))
+        yield shipped(spark, fit(texts, read_items(rows), rank))
 
 
 def contaminated(docs: DataFrame, benchmark: DataFrame, id_col: str = "doc_id", text_col: str = "text", rank: int = RANK) -> DataFrame:
     """One row per (row of ``docs``, item) confirmed: identifiers, cosine, common words, item words, window."""
-    texts = docs.select(F.col(id_col).cast("long").alias("id"), F.col(text_col).alias("text"))
+    texts = docs.select(column(id_col).cast("long").alias("id"), column(text_col).alias("text"))
     out = [texts.mapInArrow(words.released(_finding(m)), _FOUND) for m in _models(texts, benchmark, rank)]
     if not out:
         return docs.sparkSession.createDataFrame([], _FOUND)
@@ -350,8 +392,13 @@ def contaminated(docs: DataFrame, benchmark: DataFrame, id_col: str = "doc_id",
 
 
 def clean_documents(docs: DataFrame, benchmark: DataFrame, id_col: str = "doc_id", text_col: str = "text", rank: int = RANK) -> DataFrame:
-    """The rows of ``docs`` that hold no item, all columns kept; nothing is shuffled to decide."""
-    texts = docs.select(F.col(id_col).cast("long").alias("id"), F.col(text_col).alias("text"))
+    """The rows of ``docs`` that hold no item, all columns kept.
+
+    Whether one does follows from its text alone, so leaking texts are written by their keys and taken out by them.
+    """
+    key = text_key(column(text_col))
+    texts = docs.select(key["hash"].alias("hash"), key["bytes"].alias("bytes"), column(text_col).alias("text"))
     for m in _models(texts, benchmark, rank):
-        docs = docs.mapInArrow(words.released(_clean(m, docs.columns.index(text_col))), docs.schema)
+        leaks = texts.mapInArrow(words.released(_leaking(m)), "hash long, bytes int").distinct()
+        docs = without_texts(docs, materialise(leaks, "leaking-texts"), text_col)
     return docs
