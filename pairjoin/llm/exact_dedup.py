@@ -23,7 +23,7 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from pairjoin.llm import words
-from pairjoin.llm.scratch import materialise
+from pairjoin.llm.scratch import column, materialise
 from pairjoin.llm.words import byte_view
 
 _UPPER, _LOWER = "ABCDEFGHIJKLMNOPQRSTUVWXYZ", "abcdefghijklmnopqrstuvwxyz"
@@ -45,7 +45,7 @@ def exact_groups(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text"
     if keep not in ("smallest", "largest"):
         raise ValueError("keep is 'smallest' or 'largest'")
     parts = int(docs.sparkSession.conf.get("spark.sql.shuffle.partitions"))
-    rows = docs.select(F.col(id_col).cast("long").alias("id"), ascii_lower(F.col(text_col)).alias("norm"))
+    rows = docs.select(column(id_col).cast("long").alias("id"), ascii_lower(column(text_col)).alias("norm"))
     rows = rows.withColumns({"start": F.substring("norm", 1, 32), "digest": F.xxhash64("norm")})
     ordered = rows.repartitionByRange(parts, "start", "digest", "id").sortWithinPartitions("start", "digest", "norm", "id")
     runs = materialise(ordered.select("id", "norm").mapInArrow(words.released(_run_kernel(keep == "largest")), _RUNS), "runs")
@@ -66,7 +66,7 @@ def exact_groups(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text"
 def deduplicate(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", keep: str = "smallest") -> DataFrame:
     """The rows of ``docs`` whose identifier stays, with all their columns."""
     stay = exact_groups(docs, id_col, text_col, keep).filter("kept").select(F.col("doc_id").alias("__stay")).distinct()
-    return docs.join(stay, docs[id_col].eqNullSafe(stay["__stay"]), "left_semi")
+    return docs.join(stay, column(id_col).eqNullSafe(F.col("__stay")), "left_semi")
 
 
 def _run_kernel(largest: bool):

@@ -15,7 +15,7 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from pairjoin.llm.scratch import materialise
+from pairjoin.llm.scratch import column, materialise
 
 MIN_SITES = 5
 LG_K = 11
@@ -32,7 +32,7 @@ def _site(site: Column) -> Column:
 
 def lines(docs: DataFrame, id_col: str, text_col: str, site_col: str) -> DataFrame:
     """``id, site, line_hash`` of each non-blank line."""
-    each = docs.select(F.col(id_col).alias("id"), _site(F.col(site_col)).alias("site"), F.explode(F.split(F.col(text_col), "\n")).alias("line"))
+    each = docs.select(column(id_col).alias("id"), _site(column(site_col)).alias("site"), F.explode(F.split(column(text_col), "\n")).alias("line"))
     each = each.withColumn("line", _trimmed(F.col("line"))).filter("line <> ''")
     return each.select("id", "site", F.xxhash64("line").alias("line_hash"))
 
@@ -52,7 +52,7 @@ def line_report(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text",
     each = materialise(lines(docs, id_col, text_col, site_col), "lines")
     bad = materialise(boilerplate(each, min_sites).select("line_hash"), "boilerplate")
     gone = each.join(bad, "line_hash").filter("id is not null").select("id", "line_hash").distinct().groupBy("id").agg(F.collect_list("line_hash").alias("gone"))
-    rows = docs.select(F.col(id_col).alias("id"), F.col(text_col).alias("text")).join(gone, "id", "left")
+    rows = docs.select(column(id_col).alias("id"), column(text_col).alias("text")).join(gone, "id", "left")
     parts = F.split("text", "\n")
     removed = F.col("gone").isNotNull()
     stays = lambda line: (_trimmed(line) == "") | ~F.array_contains("gone", F.xxhash64(_trimmed(line)))
