@@ -90,7 +90,7 @@ def _tile_kernel(exact: bool, opts: JoinOptions):
         col = {c: table[c].to_numpy() for c in ("id", "x", "y", "left", "bound")}
         a, b = (kernels.Side.of(*(col[c][side == s] for c in ("id", "x", "y", "left", "bound"))) for s in (0, 1))
         work = kernels.Work()
-        found = kernels.assign(a, b, opts.k, work) if exact else kernels.sweep(a, b, work, opts.refine, opts.x_prune)
+        found = kernels.finish(a, b, opts.k, work) if exact else kernels.sweep(a, b, work, opts.refine, opts.x_prune)
         parts = []
         if found:
             i, j, d, u, r = (np.array(v, np.int64) for v in zip(*found, strict=True))
@@ -339,11 +339,12 @@ def ring_rounds(run: Run, opts: JoinOptions) -> Iterator[DataFrame]:
     annulus beyond it, and offers inside it are final.
 
     Where the survivors are so dense that an annulus would evaluate more than ``EDGES_A_ROW`` distances for each of them, and
-    more than a task takes, a round of certified lists, of bounded length, thins them out first.
+    more than a task takes, edges are not worth a shuffle: survivors that fit a tile are finished in one task by the same search, and of
+    more than that a round of certified lists, of bounded length, thins them out first.
     """
     width = max(run.extent[2] - run.extent[0], run.extent[3] - run.extent[1]) + 1
     side = max(1, width // opts.cells("ring"))
-    last, i, k = 0, 0, opts.k
+    last, i, k, seen = 0, 0, opts.k, None
     while not run.done:
         if run.rows <= opts.tail_rows:
             yield _finish(run, "ring-last", opts)
@@ -352,7 +353,12 @@ def ring_rounds(run: Run, opts: JoinOptions) -> Iterator[DataFrame]:
         if i >= opts.max_rounds:
             now = 2 * width
         most = max(ONE_TASK_EDGES, EDGES_A_ROW * run.rows)
-        if run.n_a * run.n_b > most and near_pairs_bound(run.a, run.b, now, run.extent) > most:
+        # A radius at most doubles, so far fewer distances than that in the round before need no count beforehand.
+        unsure = run.n_a * run.n_b > most and (seen is None or 16 * seen > most)
+        if unsure and near_pairs_bound(run.a, run.b, now, run.extent) > most:
+            if run.rows <= opts.tile_rows:
+                yield _finish(run, "ring-dense", opts)
+                return
             before = run.remaining
             yield _kdeep_round(run, k, "ring-lists")
             k = min(64, k * 2)
@@ -360,6 +366,7 @@ def ring_rounds(run: Run, opts: JoinOptions) -> Iterator[DataFrame]:
                 continue
         i += 1
         edges, n, distances = _annulus(run, opts, last, now)
+        seen = distances
         if n:
             found, whole = resolve(edges, n, "propose")
             yield _commit(run, found, "ring", candidates=n, distances=distances, radius=now)

@@ -12,6 +12,7 @@ from dataclasses import dataclass
 import numpy as np
 
 FAR = np.int64(1) << np.int64(62)
+PATIENCE = 600  # distances a point that lists may cost when they are made longer
 
 
 @dataclass
@@ -234,11 +235,28 @@ class _Lists:
         return True
 
 
-def assign(a: Side, b: Side, k: int = 16, work: Work | None = None) -> list[tuple[int, int, int, int, int]]:
+def finish(a: Side, b: Side, k: int = 16, work: Work | None = None) -> list[tuple[int, int, int, int, int]]:
+    """``assign`` for as long as it is cheap; the rest, whose lists run out over and over, by chains over incremental lists.
+
+    Pairs come in order, so those found first stand, and both give the same pairs.
+    """
+    work = work or Work()
+    out = assign(a, b, k, work, PATIENCE)
+    rows = [np.flatnonzero(s.left > 0) for s in (a, b)]
+    if not len(rows[0]) or not len(rows[1]):
+        return out
+    rest = [s.take(r) for s, r in zip((a, b), rows, strict=True)]
+    found = chain(*rest, False, work)
+    a.left[rows[0]], b.left[rows[1]] = rest[0].left, rest[1].left
+    return out + [(int(rows[0][i]), int(rows[1][j]), d, u, r) for i, j, d, u, r in found]
+
+
+def assign(a: Side, b: Side, k: int = 16, work: Work | None = None, patience: int | None = None) -> list[tuple[int, int, int, int, int]]:
     """The exact exclusive-pair assignment without bounds: a heap of each query's nearest free opponent.
 
     The heap's least entry is the closest remaining pair, as every entry is its query's best or better (taken since).
-    The smaller side queries. Mutates ``left``; returns ``(row of a, row of b, d2, units, round)``.
+    The smaller side queries. Mutates ``left``; returns ``(row of a, row of b, d2, units, round)``. With ``patience`` it ends early when it has evaluated so
+    many distances a point after the first lists.
     """
     work = work or Work()
     turned = len(b) < len(a)
@@ -251,7 +269,10 @@ def assign(a: Side, b: Side, k: int = 16, work: Work | None = None) -> list[tupl
     heap = [key(h) for i in np.flatnonzero(q.left > 0).tolist() if (h := lists.head(i))]
     heapq.heapify(heap)
     out, ql, tl = [], q.left, t.left
+    most = work.distances + patience * (len(q) + len(t)) if patience else None
     while heap:
+        if most and work.distances > most:
+            break
         d2, _, _, i, j = heap[0]
         if tl[j] > 0:
             units = int(min(ql[i], tl[j]))

@@ -116,7 +116,7 @@ def test_edges_beyond_a_task_are_chosen_in_rounds(spark, monkeypatch, method):
     monkeypatch.setattr(asg, "EDGES_A_ROW", 1)
     monkeypatch.setattr(asg, "INNER_ROUNDS", 2)
     a, b = CASES["caps"]
-    got = asg.exclusive_pairs(spark.createDataFrame(a, SCHEMA), spark.createDataFrame(b, SCHEMA), method, SMALL)
+    got = asg.exclusive_pairs(spark.createDataFrame(a, SCHEMA), spark.createDataFrame(b, SCHEMA), method, SMALL.but(tile_rows=10))
     assert rows(got, *COLS) == greedy(a, b)
 
 
@@ -157,3 +157,21 @@ def test_every_round_counts_its_distances(spark):
         for _ in asg.iter_exclusive_pairs(run.a, run.b, method, SMALL, run):
             pass
         assert all(r["distances"] >= r["pairs"] for r in run.rounds), method
+
+
+@pytest.mark.parametrize("patience", [1, 20, 10_000])
+def test_finish_changes_kernels_without_changing_pairs(monkeypatch, patience):
+    import numpy as np
+
+    from pairjoin.plans import kernels
+
+    monkeypatch.setattr(kernels, "PATIENCE", patience)
+    rng = np.random.default_rng(4)
+    for case in range(12):
+        n_a, n_b = rng.integers(1, 80, 2)
+        width = (6, 50, 100_000)[case % 3]
+        a = [(i * 2, int(rng.integers(width)), int(rng.integers(width)), int(rng.integers(1, 4))) for i in range(n_a)]
+        b = [(i * 3, int(rng.integers(width) ** 2 // width), int(rng.integers(width)), int(rng.integers(1, 3))) for i in range(n_b)]
+        sides = [kernels.Side.of(*zip(*s, strict=True)) for s in (a, b)]
+        found = kernels.finish(*sides, k=4)
+        assert sorted((a[i][0], b[j][0], d, u) for i, j, d, u, _ in found) == greedy(a, b)
