@@ -86,11 +86,11 @@ def _tokenise(vocabulary):
 
 
 def _packed(tokens) -> bytes:
-    return pa.compress(memoryview(tokens).cast("B"), codec="zstd", asbytes=True)
+    return pa.Codec("zstd", compression_level=3).compress(memoryview(tokens).cast("B"), asbytes=True)
 
 
 def _unpacked(cell, size: int):
-    return pa.decompress(cell, decompressed_size=size, codec="zstd", asbytes=True)
+    return pa.Codec("zstd").decompress(cell, decompressed_size=size, asbytes=True)
 
 
 def token_table(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", vocabulary: str = VOCABULARY) -> DataFrame:
