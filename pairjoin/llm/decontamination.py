@@ -2,8 +2,9 @@
 
 Words of the benchmark's items are the terms; their document frequencies are counted over the whole corpus, and
 terms in over two percent of the documents weigh nothing (but every item keeps its eight rarest).  A randomised singular value
-decomposition of the TF-IDF matrix of all items and of the passages of all documents gives the latent space: a random range finder and
-a Gram matrix are summed over partitions, and the partial sums over groups of their rows.
+decomposition of the TF-IDF matrix of all items and of the passages of all documents gives the latent space: the product of its Gram
+matrix with a random one is summed over partitions in one pass, the partial sums over groups of their rows, and the Nystroem formula takes the
+singular vectors from it.
 
 Then every document is searched whole: overlapping windows of growing sizes are projected, each item compared with those of at most
 about twice its words (four at least), and windows whose cosine to an item reaches
@@ -24,6 +25,7 @@ from dataclasses import dataclass
 
 import numpy as np
 import pyarrow as pa
+from pyspark import TaskContext
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
@@ -37,7 +39,7 @@ RANK, EXTRA = 128, 16
 MIN_COSINE = 0.35
 STRICT, LOOSE = 0.75, 0.6
 BLOCK_ITEMS = 20_000
-PASSAGE, PART_ROWS = 64, 256  # words of a passage that shapes the latent space, rows of a partial sum that travel together
+PASSAGE, PART_ROWS, LOTS = 64, 256, 64  # words of a passage that shapes the latent space, rows of a partial sum that travel together, lots they are added in first
 _FOUND = "doc_id long, item_id long, cosine double, common int, item_words int, first_word long, last_word long"
 _FILTER_BITS = 20
 
@@ -147,12 +149,12 @@ def _sums(rows: np.ndarray, heads: np.ndarray) -> np.ndarray:
     return np.add.reduceat(rows, heads, axis=0) if len(rows) else rows
 
 
-def _range_part(terms: np.ndarray, basis: np.ndarray, gram: bool):
-    """Partial sums over a partition's passages: A'(A basis), or the Gram matrix of A basis."""
+def _range_part(terms: np.ndarray, basis: np.ndarray):
+    """Partial sums A'(A basis) over a partition's passages."""
 
     def kernel(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         find = _Finder(terms)
-        total = np.zeros((basis.shape[1] if gram else len(terms), basis.shape[1]))
+        total = np.zeros((len(terms), basis.shape[1]))
         for batch in batches:
             for p in words.pieces(batch.column(0), words.letter_words()):
                 at, term = find(p.hashes)
@@ -160,43 +162,58 @@ def _range_part(terms: np.ndarray, basis: np.ndarray, gram: bool):
                 passage = text * (len(p.hashes) // PASSAGE + 1) + (at - p.first_word[text]) // PASSAGE
                 heads = np.flatnonzero(np.r_[True, passage[1:] != passage[:-1]]) if len(at) else np.zeros(0, np.int64)
                 low = _sums(basis[term], heads)
-                if gram:
-                    total += low.T @ low
-                elif len(at):
+                if len(at):
                     counts = np.diff(np.r_[heads, len(at)])
                     order = np.argsort(term, kind="stable")
                     first = np.flatnonzero(np.r_[True, term[order][1:] != term[order][:-1]])
                     total[term[order][first]] += np.add.reduceat(np.repeat(low, counts, axis=0)[order], first, axis=0)
+        lot = TaskContext.get().partitionId() % LOTS
         for a in range(0, len(total), PART_ROWS):
             part = total[a : a + PART_ROWS]
             if part.any():
-                yield pa.RecordBatch.from_arrays([pa.array([a], pa.int32()), words.list_array(part.ravel(), np.array([0, part.size]), pa.float64())], names=["row", "part"])
+                yield _part(a, lot, part.ravel())
 
     return kernel
 
 
+def _part(row: int, lot: int, values: np.ndarray) -> pa.RecordBatch:
+    return pa.RecordBatch.from_arrays([pa.array([row], pa.int32()), pa.array([lot], pa.int32()), words.list_array(values, np.array([0, len(values)]), pa.float64())], names=["row", "lot", "part"])
+
+
 def _added(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-    """Sums of the parts of equal rows."""
-    totals: dict[int, np.ndarray] = {}
+    """Sums of the parts of equal rows and lots."""
+    totals: dict[tuple[int, int], np.ndarray] = {}
     for batch in batches:
-        for row, part in zip(batch.column(0).to_pylist(), batch.column(1), strict=True):
+        for row, lot, part in zip(batch.column(0).to_pylist(), batch.column(1).to_pylist(), batch.column(2), strict=True):
             values = part.values.to_numpy()
-            totals[row] = totals[row] + values if row in totals else values.copy()
-    for row, values in totals.items():
-        yield pa.RecordBatch.from_arrays([pa.array([row], pa.int32()), words.list_array(values, np.array([0, len(values)]), pa.float64())], names=["row", "part"])
+            totals[row, lot] = totals[row, lot] + values if (row, lot) in totals else values.copy()
+    for (row, lot), values in totals.items():
+        yield _part(row, lot, values)
 
 
-def _summed(texts: DataFrame, terms: np.ndarray, basis: np.ndarray, gram: bool) -> np.ndarray:
-    kind = "row int, part array<double>"
-    parts = texts.select("text").mapInArrow(words.released(_range_part(terms, basis, gram)), kind).repartition("row").mapInArrow(_added, kind).toArrow()
+def _summed(texts: DataFrame, terms: np.ndarray, basis: np.ndarray) -> np.ndarray:
+    kind = "row int, lot int, part array<double>"
+    parts = texts.select("text").mapInArrow(words.released(_range_part(terms, basis)), kind).repartition("row", "lot").mapInArrow(_added, kind)
+    parts = parts.withColumn("lot", F.lit(0)).repartition("row").mapInArrow(_added, kind).toArrow()  # LOTS parts a row at most
     width = basis.shape[1]
-    out = np.zeros((width if gram else len(terms), width))
+    out = np.zeros((len(terms), width))
     for row, part in zip(parts["row"].to_pylist(), parts["part"], strict=True):
         values = part.values.to_numpy().reshape(-1, width)
         out[row : row + len(values)] = values
     return out
 
 
+def singular_vectors(start: np.ndarray, reach: np.ndarray) -> np.ndarray:
+    """Of a positive semidefinite G, largest first, from ``reach`` = G ``start``: those of reach (start' reach)^-1 reach'."""
+    shift = 1e-12 * np.linalg.norm(reach)
+    moved = reach + shift * start
+    core = start.T @ moved
+    values, turn = np.linalg.eigh((core + core.T) / 2)
+    real = values > 1e-10 * max(values.max(), 1e-300)
+    vectors, _, _ = np.linalg.svd(moved @ (turn[:, real] / np.sqrt(values[real])), full_matrices=False)
+    return vectors
+
+
 def fit(texts: DataFrame, items: Items, rank: int = RANK) -> Latent:
     """``texts(id, text)``; all of it is counted and shapes the latent space."""
     seen, n = document_frequencies(texts, items.vocabulary)
@@ -217,14 +234,11 @@ def fit(texts: DataFrame, items: Items, rank: int = RANK) -> Latent:
     start = rng.standard_normal((len(terms), width))
     if len(terms):
         weighted = start * idf[:, None]
-        reach = _summed(texts, terms, weighted, False)
+        reach = _summed(texts, terms, weighted)
         for t, low in zip(by_item, project(start), strict=True):
             np.add.at(reach, t, low)
         reach *= idf[:, None]
-        q, _ = np.linalg.qr(reach)
-        low = project(q)
-        values, turn = np.linalg.eigh(_summed(texts, terms, q * idf[:, None], True) + low.T @ low)
-        basis = q @ turn[:, np.argsort(-values)[:rank]]
+        basis = singular_vectors(start, reach)[:, :rank]
     else:
         basis = start
     vectors = project(basis)

@@ -101,22 +101,35 @@ def test_all_documents_shape_the_latent_space(spark, monkeypatch):
     texts = spark.range(6000).selectExpr("id", "concat('a', id % 100, ' b', id * 7 % 100, ' plain') as text").repartition(5)
     summed, seen = dec._summed, []
 
-    def counted(docs, terms, basis, gram):
-        out = summed(docs, terms, basis, gram)
-        seen.append((docs.count(), terms, basis, gram, out.copy()))
+    def counted(docs, terms, basis):
+        out = summed(docs, terms, basis)
+        seen.append((docs.count(), terms, basis, out.copy()))
         return out
 
     monkeypatch.setattr(dec, "_summed", counted)
     dec.fit(texts, items, rank=8)
-    assert [s[0] for s in seen] == [6000, 6000]
-    (_, terms, start, _, reach), (_, _, basis, _, gram) = seen
+    ((n, terms, start, reach),) = seen
+    assert n == 6000
     place = {int(h): k for k, h in enumerate(terms)}
     a = np.zeros((6000, len(terms)))
     for i in range(6000):
         for h in dec._hashes([f"a{i % 100} b{i * 7 % 100} plain"])[0].tolist():
             if h in place:
                 a[i, place[h]] += 1
-    assert np.allclose(reach, a.T @ (a @ start)) and np.allclose(gram, (a @ basis).T @ (a @ basis))
+    assert np.allclose(reach, a.T @ (a @ start))
+
+
+def test_singular_vectors_are_those_of_the_matrix():
+    rng = np.random.default_rng(3)
+    q, _ = np.linalg.qr(rng.standard_normal((300, 300)))
+    values = 1.0 / np.arange(1, 301) ** 2
+    gram = (q * values) @ q.T
+    start = rng.standard_normal((300, 40))
+    got = dec.singular_vectors(start, gram @ start)[:, :10]
+    assert np.allclose(got.T @ got, np.eye(10), atol=1e-8)
+    assert np.trace(got.T @ gram @ got) > 0.99 * values[:10].sum()
+    flat = dec.singular_vectors(start[:, :5], np.outer(q[:, 0], q[:, 0]) @ start[:, :5])  # of rank one
+    assert np.abs(flat[:, 0] @ q[:, 0]) > 1 - 1e-6
 
 
 def test_items_of_three_and_a_thousand_words(spark, make_docs):
