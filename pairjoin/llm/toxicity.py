@@ -2,11 +2,12 @@
 
 A word is the sum of four hashed embeddings: two of the whole word and two of its first bytes.  Filters of widths one, two
 and three slide over the whole text, each filter's maximum feeds a logistic unit.  The network is trained in numpy
-by Adagrad on a bounded sample of labelled texts (``positives`` and ``negatives`` rows and ``SAMPLE_BYTES`` of encoded
+by Adagrad, first on a bounded lot of labelled texts (``positives`` and ``negatives`` rows and ``SAMPLE_BYTES`` of encoded
 words at most, in the order of a hash of the identifier, whole texts); gradients reach only the words that a maximum was taken at, and in every
-epoch a random share of the words is left out, so that no single word is all the network learns of a text.  One quarter of the sample
-is kept out of training (if it holds 400 toxic texts) and sets a threshold for each language, the language being read off the text's own function words; a
-score is the logistic of the distance to that threshold.
+epoch a random share of the words is left out, so that no single word is all the network learns of a text.  Where the lot is not all
+labelled texts, replicas of that network go on over all of them, each over its share of the rows, and what they moved is averaged by rows.  One quarter of the texts
+is kept out of training (if the lot's quarter holds 400 toxic texts) and sets, all of its rows counted, a threshold for each language, the language being read off
+the text's own function words; a score is the logistic of the distance to that threshold.
 
 Defined cases: null and blank texts, and texts without letters, have all maxima 0; unlabelled rows and null labels are not learnt
 from; an identifier with both labels counts as toxic; of rows that repeat an identifier each can be in the sample; if a class has no labelled row, every score is the share of the other (0 or 1), 0.5 without any label; an empty table gives an empty result.
@@ -24,7 +25,7 @@ from pyspark.sql import functions as F
 
 from pairjoin.llm import words
 from pairjoin.llm.folds import remainder
-from pairjoin.llm.scratch import column, materialise, received, shipped
+from pairjoin.llm.scratch import broadcast_if_small, column, materialise, received, shipped
 
 BUCKETS, DIM, FILTERS, WIDTHS = 1 << 16, 12, 8, (1, 2, 3)
 UNITS = FILTERS * len(WIDTHS)
@@ -32,6 +33,9 @@ HEADS = (4, 5)  # bytes
 TABLES, LEFT_OUT = 2 + len(HEADS), 0.3
 POSITIVES, NEGATIVES, STEPS = 4000, 8000, 1600
 SAMPLE_BYTES = 128 << 20
+REPLICA_ROWS = 20_000  # labelled texts that one replica goes over
+SLOTS = 32  # pieces that the buckets of replicas are averaged in
+STEP = 64  # of a logit, in counts for thresholds
 
 # Frequent function words of four languages.
 FUNCTION_WORDS = {
@@ -86,6 +90,7 @@ class ConvNet:
     out: np.ndarray  # UNITS
     out_bias: float
     thresholds: np.ndarray = field(default_factory=lambda: np.zeros(len(LANGUAGES)))
+    seen: dict | None = None  # sums of squared slopes, while it is trained
 
     @classmethod
     def fresh(cls, seed: int = 3) -> ConvNet:
@@ -169,30 +174,38 @@ def train(ids: list[np.ndarray], labels: np.ndarray, epochs: int | None = None,
     """Adagrad on cross-entropy, both classes weighing the same; without ``epochs``, as many as make ``STEPS`` steps, 6 to 60."""
     epochs = epochs or min(60, max(6, STEPS * batch // max(len(ids), 1)))
     net, rng = ConvNet.fresh(), np.random.Generator(np.random.PCG64(seed))
-    weight = np.where(labels == 1, 0.5 / max(labels.mean(), 1e-9), 0.5 / max(1 - labels.mean(), 1e-9))
-    seen = {"tables": np.full((TABLES, BUCKETS), 1e-2, np.float32), "filters": [np.full(f.shape, 1e-2, np.float32) for f in net.filters], "bias": np.full(UNITS, 1e-2), "out": np.full(UNITS, 1e-2), "out_bias": 1e-2}
+    weight = class_weights(labels, labels.mean())
+    net.seen = {"tables": np.full((TABLES, BUCKETS), 1e-2, np.float32), "filters": [np.full(f.shape, 1e-2, np.float32) for f in net.filters], "bias": np.full(UNITS, 1e-2), "out": np.full(UNITS, 1e-2), "out_bias": 1e-2}
     for _ in range(epochs):
-        order = rng.permutation(len(ids))
-        for a in range(0, len(order), batch):
-            own = order[a : a + batch]
-            met = [ids[i][rng.random(len(ids[i])) >= LEFT_OUT] for i in own]
-            first, flat = np.concatenate([[0], np.cumsum([len(x) for x in met])]), np.concatenate(met)
-            g = gradients(net, flat, first, labels[own], weight[own] / len(own))
-            for c in range(TABLES):
-                buckets, inverse = np.unique(flat[g.words, c], return_inverse=True)
-                total = np.zeros((len(buckets), DIM), np.float32)
-                np.add.at(total, inverse, g.rows)
-                seen["tables"][c][buckets] += (total**2).mean(1)
-                net.tables[c][buckets] -= rate * total / np.sqrt(seen["tables"][c][buckets])[:, None]
-            for k, own_filter in enumerate(g.filters):
-                _step(net.filters[k], own_filter, seen["filters"][k], rate)
-            _step(net.bias, g.bias, seen["bias"], rate)
-            _step(net.out, g.out, seen["out"], rate)
-            seen["out_bias"] += g.out_bias**2
-            net.out_bias -= rate * g.out_bias / np.sqrt(seen["out_bias"])
+        _epoch(net, ids, labels, weight, rng.permutation(len(ids)), rng, batch, rate)
     return net
 
 
+def class_weights(labels: np.ndarray, share: float) -> np.ndarray:
+    return np.where(labels == 1, 0.5 / max(share, 1e-9), 0.5 / max(1 - share, 1e-9))
+
+
+def _epoch(net: ConvNet, ids: list[np.ndarray], labels: np.ndarray, weight: np.ndarray, order: np.ndarray, rng: np.random.Generator, batch: int = 32, rate: float = 0.15) -> None:
+    seen = net.seen
+    for a in range(0, len(order), batch):
+        own = order[a : a + batch]
+        met = [ids[i][rng.random(len(ids[i])) >= LEFT_OUT] for i in own]
+        first, flat = np.concatenate([[0], np.cumsum([len(x) for x in met])]), np.concatenate(met)
+        g = gradients(net, flat, first, labels[own], weight[own] / len(own))
+        for c in range(TABLES):
+            buckets, inverse = np.unique(flat[g.words, c], return_inverse=True)
+            total = np.zeros((len(buckets), DIM), np.float32)
+            np.add.at(total, inverse, g.rows)
+            seen["tables"][c][buckets] += (total**2).mean(1)
+            net.tables[c][buckets] -= rate * total / np.sqrt(seen["tables"][c][buckets])[:, None]
+        for k, own_filter in enumerate(g.filters):
+            _step(net.filters[k], own_filter, seen["filters"][k], rate)
+        _step(net.bias, g.bias, seen["bias"], rate)
+        _step(net.out, g.out, seen["out"], rate)
+        seen["out_bias"] += g.out_bias**2
+        net.out_bias -= rate * g.out_bias / np.sqrt(seen["out_bias"])
+
+
 def _step(value: np.ndarray, slope: np.ndarray, seen: np.ndarray, rate: float) -> None:
     seen += slope**2
     value -= (rate * slope / np.sqrt(seen)).astype(value.dtype)
@@ -257,6 +270,10 @@ def fit(docs: DataFrame, known: DataFrame, positives: int = POSITIVES, negatives
     if (labels[held] == 1).sum() < 400 or len(set(labels[held])) < 2 or len(set(labels[~held])) < 2:
         held[:] = False  # too few to spare: the threshold is then set on the rows trained on
     net = train([x for x, h in zip(ids, held, strict=True) if not h], labels[~held])
+    most = total.get(0, 0) + total.get(1, 0)
+    if len(ids) < most:
+        return _from_all(docs, known, net, total, bool(held.any()))
+    net.seen = None
     use = held if held.any() else ~held
     first = np.concatenate([[0], np.cumsum([len(x) for x, u in zip(ids, use, strict=True) if u])])
     logits = np.concatenate([net.logits(ids[i].astype(np.int32), np.array([0, len(ids[i])])) for i in np.flatnonzero(use)]) if len(first) > 1 else np.zeros(0)
@@ -270,6 +287,100 @@ def fit(docs: DataFrame, known: DataFrame, positives: int = POSITIVES, negatives
     return net
 
 
+def _small_parts(net: ConvNet) -> np.ndarray:
+    return np.concatenate([*[f.ravel() for f in net.filters], net.bias, net.out, [net.out_bias]]).astype(np.float64)
+
+
+def _refiner(model, share: float, spare: bool):
+    """What a replica moved: by slot of buckets its rows, the buckets and their moves; the last slot holds the other parameters."""
+
+    def kernel(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        net, start = received(model), received(model)
+        letters, rng, n = words.letter_words(), np.random.Generator(np.random.PCG64(7)), 0
+        for batch in batches:
+            for p in words.pieces(batch.column(0), letters, 1 << 18):
+                ids = [x.astype(np.uint16) for x in np.split(word_ids(p), p.first_word[1:-1])]
+                labels = batch.column(1).slice(p.first, p.n).to_numpy()
+                use = np.array([i for i, x in enumerate(ids) if not spare or hash_bytes(x) % 4], np.int64)
+                _epoch(net, ids, labels, class_weights(labels, share), use, rng)
+                n += len(use)
+        if not n:
+            return
+        moved = (net.tables - start.tables).reshape(-1, DIM)
+        at = np.flatnonzero(moved.any(1))
+        cuts = np.searchsorted(at, np.arange(SLOTS + 1) * (len(moved) // SLOTS))
+        rows = [(k, n, at[a:b].astype(np.int32).tobytes(), moved[at[a:b]].tobytes()) for k, (a, b) in enumerate(zip(cuts, cuts[1:], strict=False)) if b > a]
+        rows.append((SLOTS, n, b"", (_small_parts(net) - _small_parts(start)).tobytes()))
+        yield pa.RecordBatch.from_arrays([pa.array(c, k) for c, k in zip(zip(*rows, strict=True), (pa.int32(), pa.int64(), pa.binary(), pa.binary()), strict=True)], names=["slot", "n", "at", "moved"])
+
+    return kernel
+
+
+def _averaged(table: pa.Table) -> pa.Table:
+    """The moves of one slot, averaged by rows over the replicas that made any."""
+    slot, rows = table["slot"][0].as_py(), sorted((r["n"], r["at"], r["moved"]) for r in table.to_pylist())
+    if slot == SLOTS:
+        at, mean = b"", np.average([np.frombuffer(m) for _, _, m in rows], axis=0, weights=[n for n, _, _ in rows]).tobytes()
+    else:
+        spots = np.concatenate([np.frombuffer(a, np.int32) for _, a, _ in rows])
+        each = np.concatenate([np.frombuffer(m, np.float32).reshape(-1, DIM) for _, _, m in rows])
+        weight = np.repeat([float(n) for n, _, _ in rows], [len(a) // 4 for _, a, _ in rows])
+        found, back = np.unique(spots, return_inverse=True)
+        total = np.zeros((len(found), DIM))
+        np.add.at(total, back, each * weight[:, None])
+        at, mean = found.tobytes(), (total / np.bincount(back, weight)[:, None]).astype(np.float32).tobytes()
+    return pa.table({"slot": pa.array([slot], pa.int32()), "at": pa.array([at], pa.binary()), "moved": pa.array([mean], pa.binary())})
+
+
+def _counter(model, spare: bool):
+    """Rows by language, label and logit, of those that set thresholds."""
+
+    def kernel(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        net = received(model)
+        letters, langs = words.letter_words(), language_table()
+        for batch in batches:
+            for p in words.pieces(batch.column(0), letters, 1 << 18):
+                ids = word_ids(p)
+                use = np.array([not spare or hash_bytes(x.astype(np.uint16)) % 4 == 0 for x in np.split(ids, p.first_word[1:-1])])
+                z = np.round(np.clip(net.logits(ids, p.first_word), -1e6, 1e6) * STEP).astype(np.int64)
+                yield pa.RecordBatch.from_arrays([pa.array(language_of(p, langs)[use].astype(np.int32)), batch.column(1).slice(p.first, p.n).filter(pa.array(use)), pa.array(z[use])], names=["lang", "label", "z"])
+
+    return kernel
+
+
+def _from_all(docs: DataFrame, known: DataFrame, net: ConvNet, total: dict[int, int], spare: bool) -> ConvNet:
+    """``net`` after replicas of it have gone over all labelled texts, with thresholds from counts over all of them; ``spare``: but a quarter for the thresholds."""
+    spark, n = docs.sparkSession, sum(total.values())
+    named = broadcast_if_small(materialise(known.select("id", F.col("label").cast("int").alias("label")), "toxicity-labels"))
+    rows = docs.join(named, "id").select("text", "label", F.xxhash64("id", F.lit(11), "text").alias("key"))
+    dealt = rows.repartition(-(-n // REPLICA_ROWS), "key").sortWithinPartitions("key", "label").select("text", "label")
+    moved = materialise(dealt.mapInArrow(words.released(_refiner(shipped(spark, net), total.get(1, 0) / n, spare)), "slot int, n long, at binary, moved binary"), "toxicity-replicas")
+    flat = net.tables.reshape(-1, DIM)
+    small = np.zeros(0)
+    for r in moved.groupBy("slot").applyInArrow(_averaged, "slot int, at binary, moved binary").collect():  # as large as the network
+        if r["slot"] == SLOTS:
+            small = _small_parts(net) + np.frombuffer(r["moved"])
+        else:
+            flat[np.frombuffer(r["at"], np.int32)] += np.frombuffer(r["moved"], np.float32).reshape(-1, DIM)
+    if len(small):
+        parts = np.split(small, np.cumsum([*[f.size for f in net.filters], UNITS, UNITS]))
+        net.filters = [v.reshape(f.shape).astype(np.float32) for v, f in zip(parts, net.filters, strict=False)]
+        net.bias, net.out, net.out_bias = parts[-3].astype(np.float32), parts[-2].astype(np.float32), float(parts[-1][0])
+    net.seen = None
+    counts = rows.select("text", "label").mapInArrow(words.released(_counter(shipped(spark, net), spare)), "lang int, label int, z long")
+    got = materialise(counts.groupBy("lang", "label", "z").agg(F.count(F.lit(1)).alias("n")), "toxicity-counts").orderBy("z", "label", "lang").toArrow()  # by distinct logit
+    lang, label, z, times = (got[c].to_numpy() for c in ("lang", "label", "z", "n"))
+    z, times = z / STEP, times.astype(float)
+    if not len(z):
+        return net
+    common = best_threshold(z, label, times)
+    for k in range(len(LANGUAGES)):
+        own = lang == k
+        both = times[own].sum() >= 40 and len(set(label[own])) == 2
+        net.thresholds[k] = best_threshold(z[own], label[own], times[own]) if both else common
+    return net
+
+
 def hash_bytes(x: np.ndarray) -> int:
     import zlib
 

@@ -155,3 +155,18 @@ def test_network_learns_a_word():
     net = toxicity.train(ids, labels, epochs=6)
     z = np.concatenate([net.logits(x.astype(np.int32), np.array([0, 30])) for x in ids])
     assert ((z > toxicity.best_threshold(z, labels, np.ones(300))) == labels).mean() > 0.98
+
+
+def test_all_labelled_rows_are_learnt_from(spark, make_docs, monkeypatch):
+    """A word that only texts beyond the first lot tell the class by."""
+    rng = np.random.default_rng(8)
+    rows = [(i, " ".join(f"w{'abcdefghij'[rng.integers(10)]}{'klmnopqrst'[rng.integers(10)]}" for _ in range(30))) for i in range(1500)]
+    labels = spark.createDataFrame([(i, i % 2) for i in range(1500)], "doc_id long, toxic int")
+    first = {r["id"] for c in (0, 1) for r in labels.selectExpr("doc_id as id", "toxic").filter(f"toxic = {c} and crc32(cast(id as string)) % 5 <> 0").orderBy(toxicity.F.xxhash64("id", toxicity.F.lit(11)), "id").limit(40).collect()}
+    docs = make_docs([(i, t + ("" if i % 2 == 0 else " awful" if i in first else " dreadful")) for i, t in rows])
+    monkeypatch.setattr(toxicity, "REPLICA_ROWS", 500, raising=False)
+    got = [r for r in toxicity.toxicity_scores(docs, labels, positives=40, negatives=40).collect() if r["held_out"]]
+    assert len(got) > 200 and np.mean([r["predicted"] == r["doc_id"] % 2 for r in got]) > 0.9
+    again = toxicity.toxicity_scores(docs.repartition(7), labels.repartition(3), positives=40, negatives=40).collect()
+    after = {r["doc_id"]: r["score"] for r in again}
+    assert max(abs(r["score"] - after[r["doc_id"]]) for r in got) < 1e-3
